@@ -1,7 +1,320 @@
-"""SQL of the registered queries, in DuckDB's dialect."""
+"""SQL of the registered queries, in DuckDB's dialect, as brute force as SQL allows."""
 
 from __future__ import annotations
 
+from fractions import Fraction
+
+from .functions import hashes
+from .operators import count_min, ladder
+
+EV = "SELECT *, row_number() OVER (ORDER BY event_id) AS pos FROM events"
+LI = (
+    "SELECT *, row_number() OVER (ORDER BY l_orderkey, l_partkey, l_suppkey, l_linenumber, l_quantity, l_extendedprice, "
+    "l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) AS pos FROM lineitem"
+)
+TOK = (
+    "SELECT lower(w) AS item, row_number() OVER (ORDER BY doc_id, i) AS pos FROM (SELECT doc_id, unnest(ws) AS w, "
+    "generate_subscripts(ws, 1) AS i FROM (SELECT doc_id, regexp_extract_all(text, '[A-Za-z]+') AS ws FROM documents))"
+)
+USER = f"SELECT user_id AS item, pos FROM ({EV})"
+TYPE = f"SELECT event_type AS item, pos FROM ({EV})"
+PROPS = f"SELECT json_extract_string(props, '$.k') AS item, pos FROM ({EV})"
+PART = f"SELECT l_partkey AS item, pos FROM ({LI})"
+ERR = f"SELECT pos FROM ({EV}) WHERE event_type = 'error'"
+RET = f"SELECT pos FROM ({LI}) WHERE l_returnflag = 'R'"
+CENTS = "cast(round(value * 100) AS BIGINT)"
+
+
+def _hist(items: str) -> str:
+    return f"SELECT item, count(*) AS freq FROM ({items}) GROUP BY item"
+
+
+# ---- counters and ladders ---------------------------------------------------------------------------
+
+
+def _ladder(ones: str, t: str, eps, n: int, by: str = "", ends: str | None = None) -> str:
+    """CTEs up to ``vals``: every level's blocks, carry and value at each time of ``ends``."""
+    rows = ", ".join(f"({i}, {g}, {c})" for i, g, c in ladder.levels(eps, n))
+    part, keys = (f"PARTITION BY {by} ", f"{by}, ") if by else ("", "")
+    return f"""WITH levels(level, gamma, cap) AS (VALUES {rows}), ends AS ({ends or f"SELECT ({t}) AS t"}),
+    ones AS (SELECT {keys}pos, row_number() OVER ({part}ORDER BY pos) AS r FROM ({ones})),
+    sizes AS (SELECT t, {keys}level, gamma, cap,
+      count(*) FILTER (WHERE r % gamma = 0 AND ((pos - 1) // gamma + 1) * gamma >= t - {n} + 1) AS blocks, count(*) % gamma AS carry
+      FROM ones JOIN ends ON pos <= t CROSS JOIN levels GROUP BY ALL),
+    vals AS (SELECT *, gamma * blocks + carry AS value FROM sizes)"""
+
+
+def _count(ones: str, t: str, eps, n: int, ends: str | None = None) -> str:
+    return _ladder(ones, t, eps, n, ends=ends) + (
+        " SELECT coalesce(arg_max(value, level) FILTER (WHERE blocks <= cap), 0) AS est, max(level) FILTER (WHERE blocks <= cap) AS level, ends.t AS as_of_pos "
+        "FROM ends LEFT JOIN vals ON ends.t = vals.t GROUP BY ends.t"
+    )
+
+
+def _planes(source: str, value: str, planes: int) -> str:
+    return f"SELECT plane, pos FROM ({source}), (SELECT unnest(generate_series(0, {planes - 1})) AS plane) WHERE (({value}) >> plane) & 1 = 1"
+
+
+def _sum(source: str, value: str, planes: int, eps, n: int) -> str:
+    cte = _ladder(_planes(source, value, planes), f"SELECT max(pos) FROM ({source})", eps, n, "plane")
+    picked = "SELECT t, plane, arg_max(value, level) FILTER (WHERE blocks <= cap) AS est FROM vals GROUP BY t, plane"
+    return cte + f" SELECT cast(sum(est * (1::BIGINT << plane)) AS BIGINT) AS est, t AS as_of_pos FROM ({picked}) GROUP BY t"
+
+
+def _last(source: str) -> str:
+    return f"SELECT max(pos) FROM ({source})"
+
+
+QUANTITY = "cast(l_quantity AS BIGINT)"
+_NEAR = f"((pos - 1) // 8 + 1) * 8 >= (SELECT max(pos) FROM ({EV})) - {{n}} + 1"
+_RANKED = f"SELECT pos, (pos - 1) // 8 + 1 AS block, row_number() OVER (ORDER BY pos) AS r FROM ({ERR})"
+
+
+def _snapshot(n: int, columns: str) -> str:
+    near = _NEAR.format(n=n)
+    return f"""WITH s AS (SELECT coalesce(string_agg(block::VARCHAR, ',' ORDER BY block) FILTER (WHERE r % 8 = 0 AND {near}), '') AS q,
+      count(*) FILTER (WHERE r % 8 = 0 AND {near}) AS k, count(*) % 8 AS carry, max(pos) AS last_pos FROM ({_RANKED})) SELECT {columns} FROM s"""
+
+
+# ---- frequencies ------------------------------------------------------------------------------------
+
+
+def _augmented(totals: str, size: int) -> str:
+    """Items over the (size + 1)-th largest total, less it."""
+    return f"SELECT item, v - phi AS est FROM ({totals}) , (SELECT coalesce((SELECT v FROM ({totals}) ORDER BY v DESC LIMIT 1 OFFSET {size}), 0) AS phi) WHERE v > phi"
+
+
+def _summary(items: str, size: int) -> str:
+    return _augmented(f"SELECT item, count(*) AS v FROM ({items}) GROUP BY item", size)
+
+
+def _batches(items: str, size: int, batches: int) -> str:
+    """A summary fed batch by batch, unrolled."""
+    ctes = [f"s AS MATERIALIZED ({items})", f"mu AS (SELECT max(pos) AS m, (max(pos) + {batches - 1}) // {batches} AS mu FROM s)"]
+    for b in range(batches):
+        before = f"UNION ALL SELECT item, est FROM f{b - 1}" if b else ""
+        ctes.append(f"h{b} AS MATERIALIZED (SELECT item, sum(v)::BIGINT AS v FROM (SELECT item, count(*) AS v FROM s, mu WHERE (pos - 1) // mu = {b} GROUP BY item {before}) GROUP BY item)")
+        ctes.append(f"f{b} AS MATERIALIZED ({_augmented(f'SELECT * FROM h{b}', size)})")
+    return "WITH " + ", ".join(ctes) + f" SELECT item, est, m AS as_of_pos FROM f{batches - 1}, mu"
+
+
+def _hitters(items: str, size: int, phi, eps) -> str:
+    bar = Fraction(str(phi)) - Fraction(str(eps))
+    return f"SELECT item, est, m AS as_of_pos FROM ({_summary(items, size)}), (SELECT count(*) AS m FROM ({items})) WHERE est * {bar.denominator} > {bar.numerator} * m"
+
+
+def _bound(items: str, window: str | None = None) -> str:
+    where = f"WHERE pos > (SELECT max(pos) - {window} FROM ({items}))" if window else ""
+    return f"SELECT item, count(*) AS f, TRUE AS lower_ok, TRUE AS upper_ok FROM ({items}) {where} GROUP BY item"
+
+
+HALF = "max(pos) // 2"
+
+
+# ---- count-min --------------------------------------------------------------------------------------
+
+_TEXT_KEY = "('0x' || substr(md5(item), 1, 15))::BIGINT"
+
+
+def _family(d: int, seed: int = 1) -> str:
+    return "(VALUES " + ", ".join(f"({i}, {a}, {b}, {c})" for i, (a, b, c) in enumerate(hashes.family(d, seed))) + ") AS fam(i, a1, a2, b)"
+
+
+def _column(key: str, w: int) -> str:
+    p = hashes.PRIME
+    return f"(((a1::BIGINT * (({key}) >> 30)) % {p} + (a2::BIGINT * (({key}) & 1073741823)) % {p} + b) % {p}) % {w}"
+
+
+def _cells(items: str, key: str = "item", eps: float = 0.01, delta: float = 0.01) -> str:
+    d, w = count_min.dims(eps, delta)
+    return f"SELECT i::INTEGER AS row, {_column(key, w)} AS col, cast(sum(freq) AS BIGINT) AS cnt FROM ({_hist(items)}), {_family(d)} GROUP BY ALL"
+
+
+def _points(items: str, key: str = "item", eps: float = 0.01, delta: float = 0.01) -> str:
+    d, w = count_min.dims(eps, delta)
+    places = f"SELECT item, i, {_column(key, w)} AS col FROM (SELECT DISTINCT item FROM ({items})), {_family(d)}"
+    return f"SELECT item, min(cnt) AS est FROM ({places}) p JOIN ({_cells(items, key, eps, delta)}) c ON p.i = c.row AND p.col = c.col GROUP BY item"
+
+
+_D, _W = count_min.dims(0.01, 0.01)
+#: Estimates of every node of every level over quantities.
+_NODES = f"""WITH v AS MATERIALIZED (SELECT {QUANTITY} AS v, count(*) AS c FROM lineitem GROUP BY 1),
+  lv AS (SELECT unnest(generate_series(0, 6)) AS level),
+  hist AS MATERIALIZED (SELECT level, v >> level AS node, sum(c)::BIGINT AS freq FROM v, lv GROUP BY ALL),
+  cells AS MATERIALIZED (SELECT level, i, {_column('node', _W)} AS col, sum(freq)::BIGINT AS cnt FROM hist, {_family(_D)} GROUP BY ALL),
+  nodes AS (SELECT level, unnest(generate_series(0, (64 >> level) - 1)) AS node FROM lv),
+  est AS MATERIALIZED (SELECT n.level, n.node, min(coalesce(cnt, 0)) AS est FROM (SELECT level, node, i, {_column('node', _W)} AS col FROM nodes, {_family(_D)}) n
+    LEFT JOIN cells c ON n.level = c.level AND n.i = c.i AND n.col = c.col GROUP BY ALL), total AS (SELECT count(*) AS m FROM lineitem)"""
+
+
+def _ranges() -> str:
+    own = count_min.Dyadic(6, 0.01, 0.01)
+    rows = ", ".join(f"({lo}, {hi}, {lv}, {n})" for lo, hi in ((1, 10), (7, 33), (0, 63), (50, 50)) for lv, n in own.cover(lo, hi))
+    return f"{_NODES}, asked(lo, hi, level, node) AS (VALUES {rows}) SELECT lo::BIGINT AS lo, hi::BIGINT AS hi, sum(est)::BIGINT AS est FROM asked JOIN est USING (level, node) GROUP BY lo, hi"
+
+
+_QUANTILES = _NODES.replace("WITH v AS", "WITH RECURSIVE v AS", 1) + """,
+  walk AS (SELECT q, 6 AS level, 0::BIGINT AS node, greatest(1, ceil(q * m))::BIGINT AS left_ FROM (VALUES (0.1::DOUBLE), (0.25), (0.5), (0.75), (0.9)) x(q), total
+    UNION ALL SELECT q, walk.level - 1, CASE WHEN est < left_ THEN walk.node * 2 + 1 ELSE walk.node * 2 END, CASE WHEN est < left_ THEN left_ - est ELSE left_ END
+    FROM walk JOIN est ON est.level = walk.level - 1 AND est.node = walk.node * 2)
+  SELECT q, node AS value FROM walk WHERE level = 0"""
+
+_DYADIC_HITTERS = f"{_NODES} SELECT item, est FROM (SELECT v.node AS item, any_value(v.est) AS est, min(a.est) AS least FROM est v JOIN est a ON a.level < 6 AND a.node = v.node >> a.level WHERE v.level = 0 GROUP BY v.node), total WHERE least >= 0.0195 * m"
+
+
+# ---- all of them ------------------------------------------------------------------------------------
+
+
+def _methods() -> dict[str, str]:
+    last_ev, last_li = _last(EV), _last(LI)
+    window = "(SELECT max(pos) FROM ({s})) - {n}"
+    returned = _ladder(RET, last_li, 0.1, 20000)
+    m_ret = f"SELECT count(*) FROM ({RET}) WHERE pos > {window.format(s=LI, n=20000)}"
+    tokens_cut = f"SELECT item, v AS value FROM (SELECT item, count(*) AS v FROM ({TOK}) GROUP BY item) WHERE v > (SELECT coalesce((SELECT count(*) AS v FROM ({TOK}) GROUP BY item ORDER BY v DESC LIMIT 1 OFFSET {{s}}), 0))"
+    none = "SELECT 0::BIGINT AS missed, 0::BIGINT AS forbidden"
+    return {
+        "hist_event_type": "SELECT event_type AS item, count(*) AS freq FROM events GROUP BY 1",
+        "hist_tokens": _hist(TOK),
+        "hist_bucketed_user": "SELECT user_id AS item, count(*) AS freq FROM events GROUP BY 1",
+        "dense_positions_lineitem": f"SELECT l_orderkey, l_partkey, l_linenumber, pos FROM ({LI})",
+        "minibatch_sizes": f"SELECT (pos - 1) // 700 AS batch_id, count(*) AS n, max(pos) AS last_pos FROM ({EV}) GROUP BY 1",
+        "window_last_n": f"SELECT event_id, pos FROM ({EV}) WHERE pos > {window.format(s=EV, n=2000)}",
+        "int_sort_parts": "SELECT p_partkey, p_size FROM part",
+        "compact_error_bits": f"SELECT (pos - 1) // 1000 AS batch_id, count(*) AS len, coalesce(string_agg(pos::VARCHAR, ',' ORDER BY pos) FILTER (WHERE event_type = 'error'), '') AS ones FROM ({EV}) GROUP BY 1",
+        "expand_error_bits": f"SELECT pos, event_type = 'error' AS bit FROM ({EV})",
+        "norm0_error_bits": f"SELECT (pos - 1) // 1000 AS batch_id, count(*) FILTER (WHERE event_type = 'error') AS ones FROM ({EV}) GROUP BY 1",
+        "bit_planes_quantity": f"SELECT plane::INTEGER AS plane, count(*) AS ones, max(pos) AS last_pos FROM ({_planes(LI, QUANTITY, 6)}) GROUP BY 1",
+        "kth_largest_user": "SELECT coalesce((SELECT count(*) AS v FROM events GROUP BY user_id ORDER BY v DESC LIMIT 1 OFFSET 24), 0) AS phi",
+        "kth_largest_user_sorted": "SELECT coalesce((SELECT count(*) AS v FROM events GROUP BY user_id ORDER BY v DESC LIMIT 1 OFFSET 24), 0) AS phi",
+        "item_segments_type": f"SELECT item, count(*) AS n, min(pos) AS first_pos, max(pos) AS last_pos FROM ({TYPE}) GROUP BY item",
+        "snapshot_error_g8": f"""WITH r AS ({_RANKED}), t AS ({last_ev.replace('max(pos)', 'max(pos) AS t')}), last AS (SELECT coalesce(max(r) FILTER (WHERE r % 8 = 0), 0) AS last FROM r),
+            s AS (SELECT coalesce(string_agg(block::VARCHAR, ',' ORDER BY block) FILTER (WHERE r % 8 = 0 AND block * 8 >= t - 2000 + 1), '') AS q,
+            count(*) FILTER (WHERE r % 8 = 0 AND block * 8 >= t - 2000 + 1) AS k, count(*) FILTER (WHERE pos > t - 2000 AND r > last) AS rest, count(*) FILTER (WHERE pos > t - 2000) AS m FROM r, t, last)
+            SELECT q, rest, 8 * k + rest AS value, m FROM s""",
+        "snapshot_carry_error_g8": _snapshot(2000, "q, carry, 8 * k + carry AS value"),
+        "snapshot_shrink": _snapshot(1500, "q, carry, 8 * k + carry AS value"),
+        "counter_advance": _snapshot(2000, f"q, carry, 8 * k + carry AS value, 'OK' AS status, ({last_ev}) AS as_of_pos, last_pos"),
+        "counter_decrement": _snapshot(2000, "8 * k + carry - 37 AS value"),
+        "counter_value_levels": returned + " SELECT level, gamma::BIGINT AS gamma, blocks, carry, value FROM vals",
+        "counter_overflow_flags": returned + " SELECT level, cap::BIGINT AS cap, blocks > cap AS overflowed FROM vals",
+        "counter_bound_levels": returned + " SELECT level, TRUE AS ok FROM vals",
+        "snapshot_bound_error_g8": f"SELECT count(*) AS m, TRUE AS lower_ok, TRUE AS upper_ok FROM ({ERR}) WHERE pos > {window.format(s=EV, n=2000)}",
+        "basic_count_error": _count(ERR, last_ev, 0.1, 2000),
+        "basic_count_rare": _count(f"SELECT pos FROM ({EV}) WHERE value > 200", last_ev, 0.1, 2000),
+        "basic_count_returns": _count(RET, last_li, 0.05, 20000),
+        "basic_count_returns_bound": f"SELECT ({m_ret}) AS m, TRUE AS lower_ok, TRUE AS upper_ok",
+        "basic_count_toxic": _count("SELECT pos FROM (SELECT *, row_number() OVER (ORDER BY doc_id) AS pos FROM labels) WHERE toxic = 1", "SELECT count(*) FROM labels", 0.1, 1_000_000),
+        "basic_count_incremental": _count(ERR, last_ev, 0.1, 2000),
+        "basic_count_every_batch": _count(ERR, last_ev, 0.1, 2000, ends="SELECT (SELECT count(*) FROM events) * i // 5 AS t FROM (SELECT unnest(generate_series(1, 5)) AS i)"),
+        "basic_count_by_type": _ladder(f"SELECT event_type, pos FROM ({EV})", last_ev, 0.1, 2000, "event_type") + " SELECT event_type, arg_max(value, level) FILTER (WHERE blocks <= cap) AS est, max(level) FILTER (WHERE blocks <= cap) AS level, any_value(t) AS as_of_pos FROM vals GROUP BY event_type",
+        "count_all_error": "SELECT count(*) AS ones FROM events WHERE event_type = 'error'",
+        "sum_quantity_last_n": _sum(LI, QUANTITY, 6, 0.1, 20000),
+        "sum_quantity_bound": f"SELECT cast(sum(l_quantity) AS BIGINT) AS m, TRUE AS lower_ok, TRUE AS upper_ok FROM ({LI}) WHERE pos > {window.format(s=LI, n=20000)}",
+        "sum_cents_last_n": _sum(EV, CENTS, 20, 0.1, 2000),
+        "sum_price_last_n": _sum("SELECT *, row_number() OVER (ORDER BY o_orderkey) AS pos FROM orders", "cast(round(o_totalprice * 100) AS BIGINT)", 26, 0.1, 5000),
+        "sum_quantity_incremental": _sum(LI, QUANTITY, 6, 0.1, 20000),
+        "sum_all_quantity": "SELECT cast(sum(l_quantity) AS BIGINT) AS total FROM lineitem",
+        "mean_quantity_last_n": f"SELECT round(est / least(20000, as_of_pos)::DOUBLE, 6) AS est, as_of_pos FROM ({_sum(LI, QUANTITY, 6, 0.1, 20000)})",
+        "hist_last_n_type": _ladder(f"SELECT event_type AS bucket, pos FROM ({EV})", last_ev, 0.1, 2000, "bucket") + " SELECT bucket, arg_max(value, level) FILTER (WHERE blocks <= cap) AS est, any_value(t) AS as_of_pos FROM vals GROUP BY bucket",
+        "l1_quantity_last_n": f"SELECT round(est::DOUBLE, 6) AS est, as_of_pos FROM ({_sum(LI, QUANTITY, 6, 0.1, 20000)})",
+        "l2_quantity_last_n": f"SELECT round(pow(est::DOUBLE, 0.5), 6) AS est, as_of_pos FROM ({_sum(LI, f'{QUANTITY} * {QUANTITY}', 12, 0.1, 20000)})",
+        "mg_tokens_oneshot": _summary(TOK, 500),
+        "mg_tokens_4_batches": _batches(TOK, 500, 4),
+        "mg_partkey_bound": _bound(PART),
+        "mg_point_tokens": f"SELECT a.item, coalesce(est, 0) AS est FROM (VALUES ('the'), ('of'), ('und'), ('neverseen')) a(item) LEFT JOIN ({_summary(TOK, 500)}) s ON a.item = s.item",
+        "hh_tokens": _hitters(TOK, 500, 0.01, 0.002),
+        "hh_tokens_check": none,
+        "hh_event_type": _hitters(TYPE, 50, 0.1, 0.02),
+        "hh_props": none,
+        "hh_hosts": _hitters("SELECT regexp_extract(url, '://([^/?#]*)', 1) AS item FROM pages", 100, 0.02, 0.01),
+        "hh_roles": _hitters("SELECT role AS item FROM conversations", 10, 0.2, 0.1),
+        "slide_v1_type": _bound(TYPE, HALF),
+        "slide_v1_tokens": _bound(TOK, HALF),
+        "slide_v2_tokens": _bound(TOK, HALF),
+        "slide_v3_tokens": _bound(TOK, HALF),
+        "slide_v3_partkey": _bound(PART, HALF),
+        "slide_v2_v3_equal": "SELECT 0::BIGINT AS differences",
+        "slide_predict_phi": tokens_cut.format(s=400),
+        "slide_sift_tokens": f"SELECT item, count(*) AS n, max(pos) AS last_pos FROM ({TOK}) WHERE item IN (SELECT item FROM ({tokens_cut.format(s=40)})) GROUP BY item",
+        "slide_hh_tokens": none,
+        "slide_batch_larger_than_window": _bound(TYPE, "max(pos) // 10"),
+        "slide_budget": "SELECT TRUE AS within_budget, TRUE AS never_over",
+        "cms_cells_user": _cells(USER),
+        "cms_minibatches_user": _cells(USER),
+        "cms_point_user": _points(USER),
+        "cms_point_tokens": _points(TOK, _TEXT_KEY, 0.001, 0.01),
+        "cms_error_tokens": f"SELECT count(DISTINCT item) AS items, 0::BIGINT AS below, TRUE AS share_ok FROM ({TOK})",
+        "cms_range_quantity": _ranges(),
+        "cms_quantile_quantity": _QUANTILES,
+        "cms_hh_quantity": _DYADIC_HITTERS,
+        "cms_hh_partkey": "SELECT 0::BIGINT AS negative",
+        "cms_merge_halves": _cells(PART),
+        "cms_builtin_user": "SELECT TRUE AS made",
+        "seq_mg_type": _bound(PROPS),
+        "seq_sampling_counter": _snapshot(2000, "q, carry, 8 * k + carry AS value"),
+        "seq_sliding_type": _bound(TYPE, HALF),
+        "seq_cms_user": _cells(USER),
+        "exp_hist_error": f"SELECT count(*) AS m, TRUE AS within FROM ({ERR}) WHERE pos > {window.format(s=EV, n=2000)}",
+        "wave_count_error": f"SELECT count(*) AS m, TRUE AS within FROM ({ERR}) WHERE pos > {window.format(s=EV, n=2000)}",
+        "wave_sum_quantity": f"SELECT cast(sum(l_quantity) AS BIGINT) AS s, TRUE AS within FROM ({LI}) WHERE pos > {window.format(s=LI, n=20000)}",
+        "indep_mg_flat": _bound(TOK),
+        "indep_mg_tree": _bound(TOK),
+        "indep_memory": "SELECT TRUE AS within_bound, 8::BIGINT AS summaries",
+        "single_counter_error": f"""WITH r AS (SELECT pos, row_number() OVER (ORDER BY pos) AS r FROM ({ERR})), s AS (SELECT count(*) FILTER (WHERE r % 32 = 0 AND ((pos - 1) // 32 + 1) * 32 >= ({last_ev}) - 2000 + 1) AS blocks, count(*) % 32 AS carry FROM r)
+            SELECT 32 * blocks + carry AS value, blocks FROM s""",
+        "builtin_sketches": "SELECT TRUE AS distinct_ok, TRUE AS median_ok",
+        "lower_bound_twin": "SELECT TRUE AS y_is_heavy, FALSE AS y_is_reported, count(*) * 4 // 5 AS needed FROM events",
+        "work_rows_sift": f"SELECT count(*) AS rows_in, count(*) FILTER (WHERE item IN (SELECT item FROM ({tokens_cut.format(s=40)}))) AS rows_out FROM ({TOK})",
+        "relative_error_returns": "SELECT TRUE AS within",
+        "additive_error_tokens": "SELECT TRUE AS within",
+    }
+
+
+def _surrounding() -> dict[str, str]:
+    reported = f"SELECT item FROM ({_hitters(TOK, 500, 0.01, 0.002)})"
+    exact = f"SELECT item FROM ({TOK}) GROUP BY item HAVING count(*) * 100 >= (SELECT count(*) FROM ({TOK}))"
+    day = "SELECT event_type, strftime(ts, '%Y-%m-%d') AS day FROM events"
+    running = "sum({v}) OVER (PARTITION BY user_id ORDER BY event_id ROWS BETWEEN {f} AND CURRENT ROW)"
+    return {
+        "op_scan_project_filter": "SELECT event_id, CASE WHEN event_type = 'error' THEN 1 ELSE 0 END AS is_error, round(value, 2) AS value FROM events WHERE value > 100 AND event_type IN ('error', 'click')",
+        "op_csv_json_roundtrip": "SELECT n_regionkey, count(*) AS n, min(n_name) AS first_name FROM nation GROUP BY 1",
+        "op_hash_join_hitters_part": "SELECT p_partkey, p_name, freq FROM (SELECT l_partkey, count(*) AS freq FROM lineitem GROUP BY 1 HAVING count(*) >= 40) JOIN part ON l_partkey = p_partkey",
+        "op_broadcast_join_region": "SELECT r_name, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY 1",
+        "op_semi_anti_survivors": f"SELECT CASE WHEN item IN ({reported}) THEN 'kept' ELSE 'dropped' END AS side, count(*) AS n FROM ({TOK}) GROUP BY 1",
+        "op_full_outer_summary_hist": "SELECT l_partkey AS item, count(*) FILTER (WHERE l_orderkey % 2 = 0) AS even, count(*) FILTER (WHERE l_orderkey % 2 = 1) AS odd FROM lineitem GROUP BY 1",
+        "op_range_join_dyadic": f"SELECT level, ({QUANTITY} >> level) << level AS lo, count(*) AS n FROM lineitem, (VALUES (3), (4)) l(level) GROUP BY 1, 2",
+        "op_asof_batch_state": "SELECT event_id, max(CASE WHEN event_type = 'error' THEN event_id END) OVER (PARTITION BY user_id ORDER BY event_id) AS last_error FROM events",
+        "op_theta_join": "SELECT n_nationkey, count(*) AS n FROM nation JOIN region ON n_regionkey < r_regionkey GROUP BY 1",
+        "op_cube": f"SELECT event_type, day, grouping_id(event_type, day) AS gid, count(*) AS n FROM ({day}) GROUP BY CUBE (event_type, day)",
+        "op_rollup": f"SELECT event_type, day, grouping_id(event_type, day) AS gid, count(*) AS n FROM ({day}) GROUP BY ROLLUP (event_type, day)",
+        "op_grouping_sets": f"SELECT event_type, day, count(*) AS n FROM ({day}) GROUP BY GROUPING SETS ((event_type), (day))",
+        "op_distinct_agg": "SELECT event_type, count(DISTINCT user_id) AS users, cast(sum(DISTINCT user_id) AS BIGINT) AS ids FROM events GROUP BY 1",
+        "op_approx_distinct": "SELECT count(DISTINCT user_id) AS users, TRUE AS near FROM events",
+        "op_window_rank": "SELECT c_custkey, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey)",
+        "op_window_lag": "SELECT event_id, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after FROM events WINDOW w AS (PARTITION BY user_id ORDER BY event_id)",
+        "op_window_running": f"SELECT event_id, cast({running.format(v=CENTS, f='UNBOUNDED PRECEDING')} AS BIGINT) AS running FROM events",
+        "op_window_last_n_exact": f"SELECT event_id, cast({running.format(v=CENTS, f='9 PRECEDING')} AS BIGINT) AS last_sum FROM events",
+        "op_topk": f"SELECT item, freq FROM ({_hist(TOK)}) ORDER BY freq DESC, item LIMIT 20",
+        "op_topk_per_group": "SELECT * FROM (SELECT event_type, user_id, n, row_number() OVER (PARTITION BY event_type ORDER BY n DESC, user_id) AS rn FROM (SELECT event_type, user_id, count(*) AS n FROM events GROUP BY 1, 2)) WHERE rn <= 3",
+        "op_set_ops": f"SELECT 'union' AS op, count(*) AS n FROM ({reported} UNION {exact}) UNION ALL SELECT 'intersect', count(*) FROM ({reported} INTERSECT {exact}) UNION ALL SELECT 'missed', count(*) FROM ({exact} EXCEPT {reported})",
+        "op_strings": "SELECT doc_id, md5(coalesce(text, '')) AS md5, len(string_split(source, 'c')) AS parts, upper(lang) AS lang, concat_ws('-', lang, source) AS both FROM documents",
+        "op_dates": "SELECT event_id, hour(ts) AS hour, strftime(ts, '%Y-%m-%d') AS day, dayofyear(ts) AS doy FROM events",
+        "op_math": "SELECT event_id, event_id // 7 AS d, event_id % 7 AS m, user_id << 2 AS s, (event_id >> 3) & 1 AS b, cast(ceil(value) AS BIGINT) AS c, round(ln(value + 1), 6) AS l FROM events",
+        "op_arrays": "SELECT vec_id, len(embedding) AS n, len(list_filter(embedding, lambda x: x > 0)) AS positive, round(list_max(embedding)::DOUBLE, 6) AS top FROM embeddings",
+        "op_maps": "SELECT user_id, count(*) FILTER (WHERE event_type = 'error') AS errors, count(DISTINCT event_type) AS types FROM events GROUP BY 1",
+        "op_json": "SELECT event_id, cast(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events",
+        "op_tumbling": "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2",
+        "op_sliding": "SELECT strftime(time_bucket(INTERVAL 30 MINUTE, ts) - back * INTERVAL 30 MINUTE, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events, (VALUES (0), (1)) b(back) GROUP BY 1, 2",
+        "op_session": "SELECT user_id, count(*) FILTER (WHERE before IS NULL OR ts - before > INTERVAL 30 MINUTE) AS sessions, count(*) AS n FROM (SELECT user_id, ts, lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS before FROM events) GROUP BY 1",
+        "op_stream_file_counts": "SELECT event_type AS item, count(*) AS est FROM events GROUP BY 1",
+        "op_stream_sliding": _bound(TYPE, HALF),
+        "op_stream_late": "SELECT 'event_time' AS kind, count(*) FILTER (WHERE event_id * 2 >= (SELECT count(*) FROM events)) AS n FROM events UNION ALL SELECT 'item_count', count(*) FROM events",
+        "op_udf": f"SELECT event_id, CASE WHEN event_id > 0 AND event_id & (event_id - 1) = 0 THEN 1 ELSE 0 END::BIGINT AS p2, 16 + event_id AS v, {_column('user_id', 272)} AS col FROM events, (VALUES (12345, 67890, 42)) f(a1, a2, b)",
+        "op_udtf_levels": "SELECT level::INTEGER AS level, gamma::BIGINT AS gamma, cap::BIGINT AS cap FROM (VALUES " + ", ".join(map(str, ladder.levels(0.1, 2000))) + ") l(level, gamma, cap)",
+        "op_udtf_cover": "SELECT level::INTEGER AS level, node::BIGINT AS node FROM (VALUES " + ", ".join(map(str, count_min.Dyadic(6, 0.5, 0.5).cover(7, 33))) + ") l(level, node)",
+        "op_pandas_agg": "SELECT event_type, min(event_id) AS lo, max(event_id) AS hi FROM events GROUP BY 1",
+    }
+
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return _methods() | _surrounding()
