@@ -177,7 +177,7 @@ class Wave:
     """
 
     def __init__(self, eps, n: int, bound: int = 1):
-        self.cap = ceil(1 / Fraction(str(eps))) + 1
+        self.cap = ceil(2 / Fraction(str(eps))) + 1
         self.n, self.total, self.t = n, 0, 0
         top = max(1, (n * bound).bit_length())
         self.levels = [deque(maxlen=self.cap + 1) for _ in range(top + 1)]

@@ -39,9 +39,9 @@ def _ladder(ones: str, t: str, eps, n: int, by: str = "", ends: str | None = Non
     return f"""WITH levels(level, gamma, cap) AS (VALUES {rows}), ends AS ({ends or f"SELECT ({t}) AS t"}),
     ones AS (SELECT {keys}pos, row_number() OVER ({part}ORDER BY pos) AS r FROM ({ones})),
     sizes AS (SELECT t, {keys}level, gamma, cap,
-      count(*) FILTER (WHERE r % gamma = 0 AND ((pos - 1) // gamma + 1) * gamma >= t - {n} + 1) AS blocks, count(*) % gamma AS carry
-      FROM ones JOIN ends ON pos <= t CROSS JOIN levels GROUP BY ALL),
-    vals AS (SELECT *, gamma * blocks + carry AS value FROM sizes)"""
+      count(*) FILTER (WHERE r % gamma = 0 AND ((pos - 1) // gamma + 1) * gamma >= t - {n} + 1) AS blocks, count(*) AS total
+      FROM ones JOIN ends ON pos <= t CROSS JOIN levels GROUP BY {keys}t, level, gamma, cap),
+    vals AS (SELECT *, total % gamma AS carry, gamma * blocks + total % gamma AS value FROM sizes)"""
 
 
 def _count(ones: str, t: str, eps, n: int, ends: str | None = None) -> str:

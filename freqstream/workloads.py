@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from .functions import sql as sql_functions
 from .operators import baselines, count_min, counters, frequencies, ladder, measures, segments
 from .plans import ordinal
-from .session import scratch_dir, table
+from .session import materialize, scratch_dir, table
 from .sources import files, streams
 from .streaming import minibatches
 
@@ -152,7 +152,7 @@ def _advanced(spark, sf, gamma: int, n: int, mu_parts: int = 4):
     for start in range(0, t, mu):
         stop = min(t, start + mu)
         ranked, counted = counters.batch_ones(ones.where(F.col("pos").between(start + 1, stop)), [])
-        state = counters.advance(state, ranked, counted, ["level"], [], stop - start)
+        state, _ = materialize(counters.advance(state, ranked, counted, ["level"], [], stop - start), "counter")
     return state
 
 
