@@ -62,8 +62,12 @@ def _sketches(texts: list[str]) -> np.ndarray:
     opens[1:] |= points[:-1] == 10
     begin = np.maximum.accumulate(np.where(opens, place, 0))
     inside = place - begin
-    piece = np.flatnonzero(inside % PIECE == 0)
-    hashed = np.add.reduceat(_mix((points + np.uint64(1)) * _ODD + (inside % PIECE).astype(np.uint64)), piece)
+    # Line ends part paragraphs and belong to none.
+    text_point = points != 10
+    piece = np.flatnonzero((inside % PIECE == 0) & text_point)
+    if not len(piece):
+        return sketch
+    hashed = np.add.reduceat(_mix((points + np.uint64(1)) * _ODD + (inside % PIECE).astype(np.uint64)) * text_point, piece)
     owner = np.searchsorted(ends, piece, "right")
     for at in range(0, len(piece), 1 << 17):
         part = hashed[at : at + (1 << 17)]
