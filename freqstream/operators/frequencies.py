@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions import snapshots
 from ..plans import ordinal
-from ..session import materialize
+from ..session import discard, materialize
 from . import counters, segments
 
 
@@ -212,14 +212,15 @@ class SlidingEfficient(Sliding):
         hist = segments.histogram(batch)
         survivors, phi = predict(self.state, hist, self.gamma, self.n, self.t, mu, self.size)
         survivors, cut_path = materialize(survivors.crossJoin(F.broadcast(phi)), "survivors")
-        ranked, counted = counters.batch_ones(sift(batch, survivors, self.size), ["item"])
+        # Ranks, chunk counts and totals all read the sifted rows: written once, not sifted three times.
+        sifted, sifted_path = materialize(sift(batch, survivors, self.size), "sifted")
+        ranked, counted = counters.batch_ones(sifted, ["item"])
         known = self._with_new(survivors.select("item")).join(F.broadcast(survivors.select("item", "phi")), "item")
         moved = counters.advance(known.drop("phi"), ranked, counted, ["item"], ["item"], mu)
         lowered = counters.decrement(moved.join(F.broadcast(survivors.select("item", "phi")), "item"), F.col("phi")).drop("phi")
         self._keep(lowered, mu)
-        from ..session import discard
-
         discard(self.spark, cut_path)
+        discard(self.spark, sifted_path)
 
 
 def run(method: Sliding, stream: DataFrame, mu: int, t: int | None = None) -> Sliding:

@@ -13,7 +13,7 @@ from ..session import materialize
 CHUNK = 1 << 20
 
 
-def assign(df: DataFrame, order_by: list, after: Callable[[DataFrame], DataFrame] | None = None, start: int = 0, parts: int | None = None) -> DataFrame:
+def assign(df: DataFrame, order_by: list, after: Callable[[DataFrame], DataFrame] | None = None, start: int = 0) -> DataFrame:
     """``df`` with ``pos``, the 1-based dense position under the total order ``order_by``.
 
     Rows are range-partitioned and sorted; ``after`` may then expand rows in place (it must keep their order,
@@ -23,8 +23,8 @@ def assign(df: DataFrame, order_by: list, after: Callable[[DataFrame], DataFrame
     before this table.
     """
     spark = df.sparkSession
-    parts = parts or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    ranged = df.repartitionByRange(parts, *order_by).sortWithinPartitions(*order_by)
+    # No partition count is given, so small inputs are coalesced at run time.
+    ranged = df.repartitionByRange(*order_by).sortWithinPartitions(*order_by)
     ranged = after(ranged) if after else ranged
     at = F.monotonically_increasing_id()
     written, _ = materialize(ranged.withColumn("_at", at), "positions")
