@@ -9,7 +9,7 @@ import pyarrow as pa
 import pyarrow.compute  # noqa: F401
 
 #: Most UTF-8 bytes and rows that one step of an operator handles at once.
-STEP_BYTES, STEP_ROWS = 4 << 20, 2048
+STEP_BYTES, STEP_ROWS = 2 << 20, 1024
 
 
 def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
