@@ -148,7 +148,7 @@ def in_reading_order(df: DataFrame, doc: str = "doc_id", text: str = "text") ->
 
     spread = placed.select("doc_id", "text", "_key", F.explode(targets("_key", "_range")).alias("_to"))
     spread = spread.select("doc_id", "text", "_key", F.expr("_to div 2").cast("int").alias("_range"), F.expr("_to % 2").cast("int").alias("_tail"))
-    return spread.repartition(ranges, "_range").sortWithinPartitions("_range", "_tail", F.desc("_key"), "text")
+    return spread.repartitionById(ranges, "_range").sortWithinPartitions("_range", "_tail", F.desc("_key"), "text")
 
 
 def compare_with_edits(df: DataFrame, doc: str = "doc_id", text: str = "text") -> DataFrame:
