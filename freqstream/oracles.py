@@ -316,5 +316,23 @@ def _surrounding() -> dict[str, str]:
     }
 
 
+def _experiments() -> dict[str, str]:
+    m = f"SELECT count(*) FROM ({RET}) WHERE pos > (SELECT max(pos) FROM ({LI})) - 20000"
+    ladders = []
+    for eps in (0.4, 0.2, 0.1, 0.05):
+        cte = _ladder(RET, _last(LI), eps, 20000)
+        ladders.append(f"SELECT {eps}::DOUBLE AS eps, levels, blocks, ({m}) AS m, TRUE AS within FROM ({cte} SELECT count(*) AS levels, cast(sum(least(blocks, cap)) AS BIGINT) AS blocks FROM vals)")
+    space = [(e, n, len(ladder.levels(e, n)), sum(c for _, _, c in ladder.levels(e, n))) for e in (0.2, 0.1, 0.05) for n in (1000, 1_000_000, 1_000_000_000)]
+    sketches = [(e, count_min.dims(e, 0.01)) for e in (0.02, 0.005, 0.001)]
+    return {
+        "sweep_ladder_error": " UNION ALL ".join(ladders),
+        "sweep_ladder_space": "SELECT eps::DOUBLE AS eps, n::BIGINT AS n, levels::INTEGER AS levels, words::BIGINT AS words FROM (VALUES " + ", ".join(map(str, space)) + ") s(eps, n, levels, words)",
+        "sweep_summary_error": "SELECT eps::DOUBLE AS eps, TRUE AS bounded, TRUE AS within, TRUE AS never_over FROM (VALUES (0.02), (0.01), (0.005), (0.002)) s(eps)",
+        "sweep_sketch_error": "SELECT eps::DOUBLE AS eps, words::INTEGER AS words, 0::BIGINT AS below, TRUE AS share_ok FROM (VALUES " + ", ".join(f"({e}, {d * w})" for e, (d, w) in sketches) + ") s(eps, words)",
+        "sweep_sliding_state": "SELECT eps::DOUBLE AS eps, TRUE AS basic_is_larger, TRUE AS bounded FROM (VALUES (0.2), (0.05)) s(eps)",
+        "sweep_independent_memory": "SELECT p::INTEGER AS p, TRUE AS bounded, TRUE AS over_half_of_p_times, TRUE AS shared_ok FROM (VALUES (2), (8)) s(p)",
+    }
+
+
 def oracle_sql() -> dict[str, str]:
-    return _methods() | _surrounding()
+    return _methods() | _surrounding() | _experiments()

@@ -1043,3 +1043,79 @@ def op_pandas_agg(spark, sf):
         return pa.Table.from_pydict({"event_type": [d["event_type"][0]], "lo": [min(d["event_id"])], "hi": [max(d["event_id"])]})
 
     return table(spark, sf, "events").select("event_type", "event_id").groupBy("event_type").applyInArrow(spread, "event_type string, lo long, hi long")
+
+
+# ---- experiments: how each measure moves with its parameters ------------------------------------------
+
+
+@query
+def sweep_ladder_error(spark, sf):
+    """Smaller eps: more levels and blocks, errors within eps at every setting."""
+    li = streams.lineitem(spark, sf)
+    bit, t = F.col("l_returnflag") == "R", ordinal.length(li)
+    ones, out = segments.compact(li, bit), None
+    exact = baselines.exact_count(li, bit, 20000, t)
+    for eps in (0.4, 0.2, 0.1, 0.05):
+        values = counters.closed_form(ones, ladder.level_table(spark, eps, 20000), 20000, t)
+        row = ladder.pick(values).crossJoin(F.broadcast(exact)).crossJoin(values.agg(F.count(F.lit(1)).alias("levels"), F.sum(F.least("blocks", "cap")).alias("blocks")))
+        part = row.select(F.lit(eps).alias("eps"), "levels", "blocks", F.col("ones").alias("m"), measures.relative(F.col("est"), F.col("ones")).between(0, eps).alias("within"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query
+def sweep_ladder_space(spark, sf):
+    """Blocks that a full ladder may hold: they grow with 1/eps and with the logarithm of n."""
+    rows = [(eps, n, len(ladder.levels(eps, n)), sum(c for _, _, c in ladder.levels(eps, n))) for eps in (0.2, 0.1, 0.05) for n in (1000, 1_000_000, 1_000_000_000)]
+    return spark.createDataFrame(rows, "eps double, n long, levels int, words long")
+
+
+@query
+def sweep_summary_error(spark, sf):
+    """Smaller eps: more rows, smaller largest error, always within eps m."""
+    tok = streams.tokens(spark, sf)
+    m, hist, out = ordinal.length(tok), segments.histogram(tok), None
+    for eps in (0.02, 0.01, 0.005, 0.002):
+        met = hist.join(frequencies.summarize(tok, eps), "item", "left")
+        error = F.col("freq") - F.coalesce("est", F.lit(0))
+        part = met.agg(F.lit(eps).alias("eps"), (F.count("est") <= frequencies.summary_size(eps)).alias("bounded"), (F.max(error) <= eps * m).alias("within"), (F.min(error) >= 0).alias("never_over"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query
+def sweep_sketch_error(spark, sf):
+    """Smaller eps: wider sketches; never below, and few items over f + eps m."""
+    tok = streams.tokens(spark, sf)
+    m, hist, out = ordinal.length(tok), segments.histogram(tok), None
+    for eps in (0.02, 0.005, 0.001):
+        own = count_min.CountMin(eps, 0.01)
+        error = measures.sketch_error(own.point(tok, own.cells(tok)), hist, eps, m)
+        part = error.select(F.lit(eps).alias("eps"), F.lit(measures.sketch_words(own.d, own.w)).alias("words"), "below", (F.col("over_share") <= 0.01).alias("share_ok"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query
+def sweep_sliding_state(spark, sf):
+    """Counters after the stream: version 1 follows the window's items, version 3 stays under ceil(8 / eps)."""
+    tok = streams.tokens(spark, sf)
+    rows = []
+    for eps in (0.2, 0.05):
+        v1, v3 = (_slid(k, tok, eps, 3) for k in (frequencies.SlidingBasic, frequencies.SlidingEfficient))
+        rows.append((eps, v1.state.count() > v3.state.count(), v3.state.count() <= v3.size))
+    return spark.createDataFrame(rows, "eps double, basic_is_larger boolean, bounded boolean")
+
+
+@query
+def sweep_independent_memory(spark, sf):
+    """Rows that p separate summaries hold, against one shared summary of as many."""
+    tok = streams.tokens(spark, sf)
+    t, size = ordinal.length(tok), 200
+    shared = frequencies.augment(None, segments.histogram(tok), size).agg((F.count(F.lit(1)) <= size).alias("shared_ok"))
+    out = None
+    for p in (2, 8):
+        parts = baselines.independent(tok, size, p, t)
+        rows = parts.agg(F.lit(p).alias("p"), (F.count(F.lit(1)) <= p * size).alias("bounded"), (F.count(F.lit(1)) > p * size / 2).alias("over_half_of_p_times")).crossJoin(F.broadcast(shared))
+        out = rows if out is None else out.unionByName(rows)
+    return out

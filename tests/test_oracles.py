@@ -8,7 +8,7 @@ from freqstream import oracles, workloads
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 # Iterated queries that other tests cover in smaller form.
-SLOW = {"slide_v2_v3_equal", "slide_budget", "slide_v3_partkey", "slide_v1_tokens", "slide_hh_tokens", "op_stream_sliding", "cost_words_table"}
+SLOW = {"slide_v2_v3_equal", "slide_budget", "slide_v3_partkey", "slide_v1_tokens", "slide_hh_tokens", "op_stream_sliding", "cost_words_table", "sweep_sliding_state"}
 
 
 @pytest.fixture(scope="module")
