@@ -14,10 +14,14 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ordinal.assign(table(spark, sf_dir, "events"), ["event_id"])
 
 
-def lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """lineitem by all columns (its keys repeat), with ``pos``."""
+#: What the methods read of lineitem; its other columns only order it.
+LINEITEM = ("l_orderkey", "l_partkey", "l_linenumber", "l_quantity", "l_returnflag")
+
+
+def lineitem(spark: SparkSession, sf_dir: str, keep: tuple[str, ...] = LINEITEM) -> DataFrame:
+    """lineitem by all columns (its keys repeat), with ``pos``; only ``keep`` is written with the positions."""
     df = table(spark, sf_dir, "lineitem")
-    return ordinal.assign(df, df.columns)
+    return ordinal.assign(df, df.columns, after=lambda d: d.select(*keep))
 
 
 def orders(spark: SparkSession, sf_dir: str) -> DataFrame:
