@@ -1,38 +1,50 @@
 """Token counts without ids: pieces are counted once per distinct pre-token.
 
-A text is split into pre-tokens, its pre-token frequencies are formed, the pieces of each distinct
-pre-token are counted once, both are joined on the pre-token, and the products are summed by document.
+``count_tokens`` works over the whole corpus.  Texts are split into pre-tokens and written once as posting
+lists: for each block of documents, one row per distinct pre-token with its (document, frequency) entries
+packed into three bytes each, in rows of at most ``ROW`` entries.  The pieces of each distinct pre-token of
+the corpus are counted once, the counts are joined to the postings on the pre-token, and each task adds up
+frequency times pieces by document before the sums are exchanged.  A pre-token that stands in every document
+has one row for each ``ROW`` of them, and the join's exchanges are such that skewed ones are split.
 
-``count_tokens`` does this within each task: the distinct pre-tokens of a step are looked up in (joined
-to) a dictionary that the Python worker keeps for all its steps, of at most ``KEEP`` entries.  No row
-leaves its task, so nothing is shuffled.  ``count_tokens_by_join`` is the same as one relational plan
-over the corpus: each distinct pre-token of all documents is counted once, at the price of shuffling
-(document, pre-token, frequency) rows, about as large as the corpus itself.
+``count_tokens_in_tasks`` does the same within each task, with a dictionary of at most ``KEEP`` entries that
+the Python worker keeps; nothing is shuffled, and a pre-token is counted once in each task.
 
 Defined cases: null text counts as empty and has 0 tokens; special strings inside a text are one token
-each, as the library reads them; repeated rows are counted alike; long texts are handled whole.
+each, as the library reads them; repeated rows are counted apart and alike; an empty table gives an empty
+result; long texts are handled whole; other columns pass through, whatever their names, but for the two
+that are added.
 """
 
 from __future__ import annotations
 
 import functools
+import itertools
 import os
-from collections import Counter
+from collections import Counter, defaultdict
 from collections.abc import Iterator
 from operator import mul
 
+import numpy as np
 from freqstream import _tokenizer_assets
 import pyarrow as pa
 import regex
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..session import materialize
 from .arrow import add_columns, per_batch, steps
 from .bpe import _path, _schema, byte_characters
 
 #: Entries of a worker's dictionary of piece counts; a full dictionary starts anew.
 KEEP = 400_000
+#: Entries and documents of a block of posting lists, and entries of one row.
+BLOCK_ENTRIES, BLOCK_DOCS, ROW = 1_000_000, 1 << 16, 1024
+#: One entry: the document's place in its block and a frequency; larger frequencies take several entries.
+ENTRY = np.dtype([("at", "<u2"), ("times", "u1")])
+MOST = 255
 #: Characters whose classes all Unicode versions since 9 agree on.  Texts with others are split by the library.
 AGREED = regex.compile(r"[\x00-՗Ḁ-⁰₠-₿℀-↋←-⏿─-⯿　-龥가-힣！-￮\U0001F300-\U0001F64F]*+")
 
@@ -94,7 +106,7 @@ def counter(file: str) -> PieceCounter:
     return PieceCounter(file)
 
 
-def count_tokens(df: DataFrame, text: str = "text", file: str = "byte_bpe_50k.json", out: str = "n_tokens") -> DataFrame:
+def count_tokens_in_tasks(df: DataFrame, text: str = "text", file: str = "byte_bpe_50k.json", out: str = "n_tokens") -> DataFrame:
     """Replace ``text`` by ``n_bytes`` and ``out``, its number of tokens."""
 
     def step(batch: pa.RecordBatch) -> pa.RecordBatch:
@@ -105,26 +117,141 @@ def count_tokens(df: DataFrame, text: str = "text", file: str = "byte_bpe_50k.js
     return df.mapInArrow(per_batch(step, text), _schema(df, {text}, {"n_bytes": T.LongType(), out: T.LongType()}))
 
 
-def count_tokens_by_join(df: DataFrame, doc: str = "doc_id", text: str = "text", file: str = "byte_bpe_50k.json") -> DataFrame:
-    """``(doc, n_tokens)`` by one join over the corpus; rows with the same ``doc`` are summed together."""
+class Block:
+    """Posting lists of the documents of one block, while they are gathered."""
+
+    def __init__(self):
+        self.ids: defaultdict[str, int] = defaultdict(itertools.count().__next__)
+        self.kinds: list[np.ndarray] = []
+        self.times: list[np.ndarray] = []
+        self.docs = self.entries = 0
+
+    def add(self, frequencies: Counter) -> None:
+        self.kinds.append(np.fromiter(map(self.ids.__getitem__, frequencies), np.int32, len(frequencies)))
+        self.times.append(np.fromiter(frequencies.values(), np.int64, len(frequencies)))
+        self.docs += 1
+        self.entries += len(frequencies)
+
+    def full(self) -> bool:
+        return self.entries >= BLOCK_ENTRIES or self.docs >= BLOCK_DOCS
+
+    def rows(self) -> tuple[pa.Array, pa.Array]:
+        """Pre-tokens and packed entries."""
+        sizes = [len(k) for k in self.kinds]
+        kind, times, at = np.concatenate(self.kinds), np.concatenate(self.times), np.repeat(np.arange(self.docs), sizes)
+        copies = np.maximum((times + MOST - 1) // MOST, 1)
+        if (copies > 1).any():
+            last = np.cumsum(copies) - 1
+            left = times - MOST * (copies - 1)
+            kind, at, times = np.repeat(kind, copies), np.repeat(at, copies), np.full(int(copies.sum()), MOST)
+            times[last] = left
+        order = np.argsort(kind, kind="stable")
+        kind = kind[order]
+        packed = np.empty(len(kind), ENTRY)
+        packed["at"], packed["times"] = at[order], times[order]
+        place = np.arange(len(kind)) - np.searchsorted(kind, kind, "left")
+        starts = np.flatnonzero(place % ROW == 0)
+        offsets = (np.append(starts, len(kind)) * ENTRY.itemsize).astype(np.int32)
+        entries = pa.Array.from_buffers(pa.binary(), len(starts), [None, pa.py_buffer(offsets), pa.py_buffer(packed.tobytes())])
+        return pa.array(list(self.ids), pa.string()).take(pa.array(kind[starts])), entries
+
+
+def postings(df: DataFrame, text: str = "text", file: str = "byte_bpe_50k.json", n_bytes: str = "n_bytes") -> DataFrame:
+    """Rows of two kinds: ``(block, at, doc)`` of each document and ``(block, pre_token, entries)``."""
+    others = [f for f in df.schema.fields if f.name not in (text, n_bytes)]
+    own = T.StructType([*others, T.StructField(n_bytes, T.LongType())])
+    schema = T.StructType([T.StructField("block", T.LongType()), T.StructField("at", T.IntegerType()), T.StructField("doc", own), T.StructField("pre_token", T.StringType()), T.StructField("entries", T.BinaryType())])
+    names = [f.name for f in others]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        number = TaskContext.get().partitionId() << 32
+        gathered, kind = Block(), None
+        split = counter(_path(file)).pre_tokens
+
+        def flush() -> Iterator[pa.RecordBatch]:
+            if not gathered.entries:
+                return
+            tokens, entries = gathered.rows()
+            for a in range(0, len(tokens), 20_000):
+                n = len(part := tokens.slice(a, 20_000))
+                columns = {"block": pa.array(np.full(n, number)), "at": pa.nulls(n, pa.int32()), "doc": pa.nulls(n, kind), "pre_token": part, "entries": entries.slice(a, 20_000)}
+                yield pa.RecordBatch.from_pydict(columns)
 
-    def explode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in steps(batches, text):
-            own = counter(_path(file))
-            for key, t in zip(batch.column(doc).to_pylist(), batch.column(text).to_pylist(), strict=True):
-                f = Counter(own.pre_tokens(t or ""))
-                yield pa.RecordBatch.from_pydict({doc: pa.array([key] * len(f), batch.schema.field(doc).type), "pre_token": pa.array(list(f), pa.string()), "frequency": pa.array(list(f.values()), pa.int64())})
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in steps(batches, "pre_token"):
-            own = counter(_path(file))
-            some = batch.column("pre_token").to_pylist()
-            own.learn(set(some))
-            yield pa.RecordBatch.from_pydict({"pre_token": batch.column("pre_token"), "pieces": pa.array([own.known[p] for p in some], pa.int64())})
-
-    kind = df.schema[doc].dataType.simpleString()
-    frequencies = df.select(doc, text).mapInArrow(explode, f"`{doc}` {kind}, pre_token string, frequency long")
-    pieces = frequencies.select("pre_token").distinct().mapInArrow(count, "pre_token string, pieces long")
-    sums = frequencies.join(pieces, "pre_token").groupBy(doc).agg(F.sum(F.col("frequency") * F.col("pieces")).alias("n_tokens"))
-    ids = df.select(doc).distinct()
-    return ids.join(sums, ids[doc].eqNullSafe(sums[doc]), "left").select(ids[doc], F.coalesce("n_tokens", F.lit(0)).alias("n_tokens"))
+            column = batch.column(text).fill_null("")
+            sizes = pa.compute.binary_length(column).cast(pa.int64())
+            doc = pa.StructArray.from_arrays([*(batch.column(n) for n in names), sizes], [*names, n_bytes])
+            kind = doc.type
+            start = 0
+            for i, t in enumerate(column.to_pylist()):
+                gathered.add(Counter(split(t)))
+                if gathered.full() or i + 1 == batch.num_rows:
+                    n = i + 1 - start
+                    at = np.arange(gathered.docs - n, gathered.docs, dtype=np.int32)
+                    yield pa.RecordBatch.from_pydict({"block": pa.array(np.full(n, number)), "at": pa.array(at), "doc": doc.slice(start, n), "pre_token": pa.nulls(n, pa.string()), "entries": pa.nulls(n, pa.binary())})
+                    start = i + 1
+                if gathered.full():
+                    yield from flush()
+                    gathered, number = Block(), number + 1
+        yield from flush()
+
+    return df.select(*[F.col(f"`{n}`") for n in [*names, text]]).mapInArrow(run, schema)
+
+
+def pieces_of(tokens: DataFrame, file: str) -> DataFrame:
+    """``(pre_token, pieces)`` of distinct pre-tokens."""
+
+    def count(batch: pa.RecordBatch) -> pa.RecordBatch:
+        own, some = counter(_path(file)), batch.column("pre_token").to_pylist()
+        found = own.tokenizer.encode_batch_fast(some, add_special_tokens=False)
+        return add_columns(batch, set(), {"pieces": pa.array(list(map(len, found)), pa.int64())})
+
+    return tokens.mapInArrow(per_batch(count, "pre_token"), "pre_token string, pieces long")
+
+
+def _sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Frequency times pieces of ``(block, entries, pieces)`` rows, added up by document as far as memory is kept."""
+    held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+    size = 0
+
+    def combine() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        block, at, n = (np.concatenate(x) for x in zip(*held, strict=True))
+        order = np.lexsort((at, block))
+        block, at, n = block[order], at[order], n[order]
+        first = np.flatnonzero(np.append(True, (block[1:] != block[:-1]) | (at[1:] != at[:-1])))
+        return block[first], at[first], np.add.reduceat(n, first)
+
+    def out(block: np.ndarray, at: np.ndarray, n: np.ndarray) -> Iterator[pa.RecordBatch]:
+        for a in range(0, len(block), 20_000):
+            yield pa.RecordBatch.from_pydict({"block": pa.array(block[a : a + 20_000]), "at": pa.array(at[a : a + 20_000]), "n": pa.array(n[a : a + 20_000])})
+
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        lists = batch.column("entries")
+        offsets = np.frombuffer(lists.buffers()[1], np.int32)[lists.offset : lists.offset + len(lists) + 1]
+        packed = np.frombuffer(lists.buffers()[2], np.uint8)[offsets[0] : offsets[-1]].view(ENTRY)
+        sizes = np.diff(offsets) // ENTRY.itemsize
+        pieces = np.repeat(batch.column("pieces").to_numpy(), sizes)
+        held.append((np.repeat(batch.column("block").to_numpy(), sizes), packed["at"].astype(np.int32), packed["times"] * pieces))
+        size += len(packed)
+        if size > 1_500_000:
+            held = [combine()]
+            size = len(held[0][0])
+            if size > 1_000_000:
+                yield from out(*held[0])
+                held, size = [], 0
+    if held:
+        yield from out(*combine())
+
+
+def count_tokens(df: DataFrame, text: str = "text", file: str = "byte_bpe_50k.json", out: str = "n_tokens", n_bytes: str = "n_bytes") -> DataFrame:
+    """Replace ``text`` by ``n_bytes`` and ``out``, its number of tokens, by one join over the corpus."""
+    rows, _ = materialize(postings(df, text, file, n_bytes), "postings")
+    lists = rows.where("pre_token is not null").select("pre_token", "block", "entries")
+    pieces = pieces_of(lists.select("pre_token").distinct(), file)
+    parts = lists.join(pieces, "pre_token").select("block", "entries", "pieces").mapInArrow(_sums, "block long, at int, n long")
+    sums = parts.groupBy("block", "at").agg(F.sum("n").alias("n"))
+    docs = rows.where("pre_token is null").select("block", "at", "doc").join(sums, ["block", "at"], "left")
+    names = [c for c in df.columns if c not in (text, n_bytes, out)]
+    return docs.select(*[F.col("doc").getField(c).alias(c) for c in [*names, n_bytes]], F.coalesce("n", F.lit(0)).alias(out))

@@ -6,6 +6,7 @@ import itertools
 import random
 import re
 import zlib
+from collections import Counter
 
 import duckdb
 import numpy as np
@@ -90,8 +91,28 @@ def test_token_counts_odd_texts(spark):
     own = token_counts.counter(bpe._path("byte_bpe_50k.json"))
     assert own.counts(ODD_TEXTS) == [len(plain.encode(t, add_special_tokens=False).ids) for t in ODD_TEXTS]
     df = spark.createDataFrame(list(enumerate(ODD_TEXTS)), "doc_id long, text string")
-    joined = {r["doc_id"]: r["n_tokens"] for r in token_counts.count_tokens_by_join(df).collect()}
-    assert joined == dict(enumerate(own.counts(ODD_TEXTS)))
+    expected = dict(enumerate(own.counts(ODD_TEXTS)))
+    for count in (token_counts.count_tokens, token_counts.count_tokens_in_tasks):
+        assert {r["doc_id"]: r["n_tokens"] for r in count(df).collect()} == expected
+
+
+def test_posting_lists_split_blocks_rows_and_frequencies(monkeypatch):
+    """Frequencies over one entry's, pre-tokens over one row's and blocks over their size lose nothing."""
+    monkeypatch.setattr(token_counts, "ROW", 2)
+    texts = [Counter({"a": 255, "b": 256}), Counter({"b": 1}), Counter(), Counter({"c": 1000, "b": 510})]
+    block = token_counts.Block()
+    for t in texts:
+        block.add(t)
+    found = [Counter() for _ in texts]
+    for token, packed in zip(*(x.to_pylist() for x in block.rows()), strict=True):
+        entries = np.frombuffer(packed, token_counts.ENTRY)
+        assert 0 < len(entries) <= 2
+        for at, times in entries.tolist():
+            found[at][token] += times
+    assert found == texts
+    empty = token_counts.Block()
+    empty.add(Counter())
+    assert not empty.entries and not empty.full()
 
 
 def test_agreed_characters_split_alike():
