@@ -1,11 +1,13 @@
 """Token counts without ids: pieces are counted once per distinct pre-token.
 
-``count_tokens`` works over the whole corpus.  Texts are split into pre-tokens and written once as posting
-lists: for each block of documents, one row per distinct pre-token with its (document, frequency) entries
-packed into three bytes each, in rows of at most ``ROW`` entries.  The pieces of each distinct pre-token of
-the corpus are counted once, the counts are joined to the postings on the pre-token, and each task adds up
-frequency times pieces by document before the sums are exchanged.  A pre-token that stands in every document
-has one row for each ``ROW`` of them, and the join's exchanges are such that skewed ones are split.
+``count_tokens`` works over the whole corpus with one exchange of texts' contents.  Each task gathers
+posting lists: for a block of documents, one row per distinct pre-token with its (document, frequency)
+entries packed into three bytes each, in rows of at most ``ROW`` entries.  The rows go to the partition of
+their pre-token and are sorted there, so the pieces of a pre-token are counted once, at the head of its run,
+and meet all its frequencies; the products are added up by document before they are exchanged.  A pre-token
+with full rows is a frequent one: its rows are dealt over ``SALTS`` parts by block and it is counted once in
+each.  Documents are known by their place in the input's partition, which a scan gives again after a loss;
+an input whose partitions may come back in another order should be written first.
 
 ``count_tokens_in_tasks`` does the same within each task, with a dictionary of at most ``KEEP`` entries that
 the Python worker keeps; nothing is shuffled, and a pre-token is counted once in each task.
@@ -29,19 +31,21 @@ import numpy as np
 from freqstream import _tokenizer_assets
 import pyarrow as pa
 import regex
+import xxhash
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..session import materialize
 from .arrow import add_columns, per_batch, steps
 from .bpe import _path, _schema, byte_characters
 
 #: Entries of a worker's dictionary of piece counts; a full dictionary starts anew.
 KEEP = 400_000
 #: Entries and documents of a block of posting lists, and entries of one row.
-BLOCK_ENTRIES, BLOCK_DOCS, ROW = 1_000_000, 1 << 16, 1024
+BLOCK_ENTRIES, BLOCK_DOCS, ROW = 4_000_000, 1 << 16, 1024
+#: Parts of a frequent pre-token's rows.
+SALTS = 64
 #: One entry: the document's place in its block and a frequency; larger frequencies take several entries.
 ENTRY = np.dtype([("at", "<u2"), ("times", "u1")])
 MOST = 255
@@ -128,7 +132,7 @@ class Block:
 
     def add(self, frequencies: Counter) -> None:
         self.kinds.append(np.fromiter(map(self.ids.__getitem__, frequencies), np.int32, len(frequencies)))
-        self.times.append(np.fromiter(frequencies.values(), np.int64, len(frequencies)))
+        self.times.append(np.fromiter(frequencies.values(), np.int32, len(frequencies)))
         self.docs += 1
         self.entries += len(frequencies)
 
@@ -136,31 +140,35 @@ class Block:
         return self.entries >= BLOCK_ENTRIES or self.docs >= BLOCK_DOCS
 
     def rows(self) -> tuple[pa.Array, pa.Array]:
-        """Pre-tokens and packed entries."""
+        """Pre-tokens and packed entries; the lists that were gathered are gone then."""
         sizes = [len(k) for k in self.kinds]
-        kind, times, at = np.concatenate(self.kinds), np.concatenate(self.times), np.repeat(np.arange(self.docs), sizes)
+        kind, times, at = np.concatenate(self.kinds), np.concatenate(self.times), np.repeat(np.arange(self.docs, dtype=np.int32), sizes)
+        self.kinds, self.times = [], []
         copies = np.maximum((times + MOST - 1) // MOST, 1)
         if (copies > 1).any():
             last = np.cumsum(copies) - 1
             left = times - MOST * (copies - 1)
-            kind, at, times = np.repeat(kind, copies), np.repeat(at, copies), np.full(int(copies.sum()), MOST)
+            kind, at, times = np.repeat(kind, copies), np.repeat(at, copies), np.full(int(copies.sum()), MOST, np.int32)
             times[last] = left
         order = np.argsort(kind, kind="stable")
         kind = kind[order]
         packed = np.empty(len(kind), ENTRY)
         packed["at"], packed["times"] = at[order], times[order]
-        place = np.arange(len(kind)) - np.searchsorted(kind, kind, "left")
-        starts = np.flatnonzero(place % ROW == 0)
+        heads = np.flatnonzero(np.append(True, kind[1:] != kind[:-1]))
+        lengths = np.diff(np.append(heads, len(kind)))
+        rows = (lengths + ROW - 1) // ROW
+        within = np.arange(int(rows.sum())) - np.repeat(np.cumsum(rows) - rows, rows)
+        starts = np.repeat(heads, rows) + within * ROW
         offsets = (np.append(starts, len(kind)) * ENTRY.itemsize).astype(np.int32)
         entries = pa.Array.from_buffers(pa.binary(), len(starts), [None, pa.py_buffer(offsets), pa.py_buffer(packed.tobytes())])
         return pa.array(list(self.ids), pa.string()).take(pa.array(kind[starts])), entries
 
 
 def postings(df: DataFrame, text: str = "text", file: str = "byte_bpe_50k.json", n_bytes: str = "n_bytes") -> DataFrame:
-    """Rows of two kinds: ``(block, at, doc)`` of each document and ``(block, pre_token, entries)``."""
+    """Rows of two kinds: ``(block, at, doc)`` of each document and ``(block, pre_token, entries)``; both with a salt."""
     others = [f for f in df.schema.fields if f.name not in (text, n_bytes)]
     own = T.StructType([*others, T.StructField(n_bytes, T.LongType())])
-    schema = T.StructType([T.StructField("block", T.LongType()), T.StructField("at", T.IntegerType()), T.StructField("doc", own), T.StructField("pre_token", T.StringType()), T.StructField("entries", T.BinaryType())])
+    schema = T.StructType([T.StructField("block", T.LongType()), T.StructField("at", T.IntegerType()), T.StructField("doc", own), T.StructField("pre_token", T.StringType()), T.StructField("salt", T.IntegerType()), T.StructField("entries", T.BinaryType())])
     names = [f.name for f in others]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -172,9 +180,12 @@ def postings(df: DataFrame, text: str = "text", file: str = "byte_bpe_50k.json",
             if not gathered.entries:
                 return
             tokens, entries = gathered.rows()
+            common = pa.compute.greater_equal(pa.compute.binary_length(entries), ROW * ENTRY.itemsize)
+            salt = 1 + xxhash.xxh32_intdigest(str(number)) % SALTS
+            salts = pa.compute.if_else(common, pa.scalar(salt, pa.int32()), pa.scalar(0, pa.int32()))
             for a in range(0, len(tokens), 20_000):
                 n = len(part := tokens.slice(a, 20_000))
-                columns = {"block": pa.array(np.full(n, number)), "at": pa.nulls(n, pa.int32()), "doc": pa.nulls(n, kind), "pre_token": part, "entries": entries.slice(a, 20_000)}
+                columns = {"block": pa.array(np.full(n, number)), "at": pa.nulls(n, pa.int32()), "doc": pa.nulls(n, kind), "pre_token": part, "salt": salts.slice(a, 20_000), "entries": entries.slice(a, 20_000)}
                 yield pa.RecordBatch.from_pydict(columns)
 
         for batch in steps(batches, text):
@@ -188,7 +199,7 @@ def postings(df: DataFrame, text: str = "text", file: str = "byte_bpe_50k.json",
                 if gathered.full() or i + 1 == batch.num_rows:
                     n = i + 1 - start
                     at = np.arange(gathered.docs - n, gathered.docs, dtype=np.int32)
-                    yield pa.RecordBatch.from_pydict({"block": pa.array(np.full(n, number)), "at": pa.array(at), "doc": doc.slice(start, n), "pre_token": pa.nulls(n, pa.string()), "entries": pa.nulls(n, pa.binary())})
+                    yield pa.RecordBatch.from_pydict({"block": pa.array(np.full(n, number)), "at": pa.array(at), "doc": doc.slice(start, n), "pre_token": pa.nulls(n, pa.string()), "salt": pa.array(at), "entries": pa.nulls(n, pa.binary())})
                     start = i + 1
                 if gathered.full():
                     yield from flush()
@@ -198,60 +209,67 @@ def postings(df: DataFrame, text: str = "text", file: str = "byte_bpe_50k.json",
     return df.select(*[F.col(f"`{n}`") for n in [*names, text]]).mapInArrow(run, schema)
 
 
-def pieces_of(tokens: DataFrame, file: str) -> DataFrame:
-    """``(pre_token, pieces)`` of distinct pre-tokens."""
-
-    def count(batch: pa.RecordBatch) -> pa.RecordBatch:
-        own, some = counter(_path(file)), batch.column("pre_token").to_pylist()
-        found = own.tokenizer.encode_batch_fast(some, add_special_tokens=False)
-        return add_columns(batch, set(), {"pieces": pa.array(list(map(len, found)), pa.int64())})
-
-    return tokens.mapInArrow(per_batch(count, "pre_token"), "pre_token string, pieces long")
-
-
-def _sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Frequency times pieces of ``(block, entries, pieces)`` rows, added up by document as far as memory is kept."""
-    held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
-    size = 0
-
-    def combine() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        block, at, n = (np.concatenate(x) for x in zip(*held, strict=True))
-        order = np.lexsort((at, block))
-        block, at, n = block[order], at[order], n[order]
-        first = np.flatnonzero(np.append(True, (block[1:] != block[:-1]) | (at[1:] != at[:-1])))
-        return block[first], at[first], np.add.reduceat(n, first)
-
-    def out(block: np.ndarray, at: np.ndarray, n: np.ndarray) -> Iterator[pa.RecordBatch]:
-        for a in range(0, len(block), 20_000):
-            yield pa.RecordBatch.from_pydict({"block": pa.array(block[a : a + 20_000]), "at": pa.array(at[a : a + 20_000]), "n": pa.array(n[a : a + 20_000])})
-
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        lists = batch.column("entries")
-        offsets = np.frombuffer(lists.buffers()[1], np.int32)[lists.offset : lists.offset + len(lists) + 1]
-        packed = np.frombuffer(lists.buffers()[2], np.uint8)[offsets[0] : offsets[-1]].view(ENTRY)
-        sizes = np.diff(offsets) // ENTRY.itemsize
-        pieces = np.repeat(batch.column("pieces").to_numpy(), sizes)
-        held.append((np.repeat(batch.column("block").to_numpy(), sizes), packed["at"].astype(np.int32), packed["times"] * pieces))
-        size += len(packed)
-        if size > 1_500_000:
-            held = [combine()]
-            size = len(held[0][0])
-            if size > 1_000_000:
-                yield from out(*held[0])
-                held, size = [], 0
-    if held:
-        yield from out(*combine())
+def _added_up(held: list[tuple[np.ndarray, ...]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """``(block, at, n)`` parts with one sum for each document."""
+    block, at, n = (np.concatenate(x) for x in zip(*held, strict=True))
+    order = np.lexsort((at, block))
+    block, at, n = block[order], at[order], n[order]
+    first = np.flatnonzero(np.append(True, (block[1:] != block[:-1]) | (at[1:] != at[:-1])))
+    return block[first], at[first], np.add.reduceat(n, first)
+
+
+def _products(file: str):
+    """Of postings sorted by pre-token: frequency times pieces, added up by document as far as memory is kept."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tokenizer = counter(_path(file)).tokenizer
+        last: dict[str, int] = {}
+        held: list[tuple[np.ndarray, ...]] = []
+        size, kind = 0, None
+
+        def out(block: np.ndarray, at: np.ndarray, n: np.ndarray) -> Iterator[pa.RecordBatch]:
+            for a in range(0, len(block), 20_000):
+                part = [pa.array(x[a : a + 20_000]) for x in (block, at, n)]
+                yield pa.RecordBatch.from_pydict({"block": part[0], "at": part[1], "doc": pa.nulls(len(part[0]), kind), "n": part[2]})
+
+        for batch in batches:
+            kind = batch.schema.field("doc").type
+            named = batch.column("pre_token").is_valid()
+            docs = batch.filter(pa.compute.invert(named))
+            if docs.num_rows:
+                yield pa.RecordBatch.from_pydict({"block": docs.column("block"), "at": docs.column("at"), "doc": docs.column("doc"), "n": pa.array(np.zeros(docs.num_rows, np.int64))})
+            batch = batch.filter(named)
+            if not batch.num_rows:
+                continue
+            coded = batch.column("pre_token").dictionary_encode()
+            tokens = coded.dictionary.to_pylist()
+            new = [t for t in tokens if t not in last]
+            last.update(zip(new, map(len, tokenizer.encode_batch_fast(new, add_special_tokens=False)), strict=True))
+            pieces = np.array([last[t] for t in tokens], np.int64)[coded.indices.to_numpy()]
+            last = {tokens[-1]: last[tokens[-1]]}
+            lists = batch.column("entries")
+            offsets = np.frombuffer(lists.buffers()[1], np.int32)[lists.offset : lists.offset + len(lists) + 1]
+            packed = np.frombuffer(lists.buffers()[2], np.uint8)[offsets[0] : offsets[-1]].view(ENTRY)
+            sizes = np.diff(offsets) // ENTRY.itemsize
+            held.append((np.repeat(batch.column("block").to_numpy(), sizes), packed["at"].astype(np.int32), packed["times"] * np.repeat(pieces, sizes)))
+            size += len(packed)
+            if size > 1_500_000:
+                held = [_added_up(held)]
+                size = len(held[0][0])
+                if size > 1_000_000:
+                    yield from out(*held[0])
+                    held, size = [], 0
+        if held:
+            yield from out(*_added_up(held))
+
+    return run
 
 
 def count_tokens(df: DataFrame, text: str = "text", file: str = "byte_bpe_50k.json", out: str = "n_tokens", n_bytes: str = "n_bytes") -> DataFrame:
-    """Replace ``text`` by ``n_bytes`` and ``out``, its number of tokens, by one join over the corpus."""
-    rows, _ = materialize(postings(df, text, file, n_bytes), "postings")
-    lists = rows.where("pre_token is not null").select("pre_token", "block", "entries")
-    pieces = pieces_of(lists.select("pre_token").distinct(), file)
-    parts = lists.join(pieces, "pre_token").select("block", "entries", "pieces").mapInArrow(_sums, "block long, at int, n long")
-    sums = parts.groupBy("block", "at").agg(F.sum("n").alias("n"))
-    docs = rows.where("pre_token is null").select("block", "at", "doc").join(sums, ["block", "at"], "left")
+    """Replace ``text`` by ``n_bytes`` and ``out``, its number of tokens, counted once per distinct pre-token of the corpus."""
+    rows = postings(df, text, file, n_bytes)
+    doc = T.StructType([f for f in rows.schema.fields if f.name in ("block", "at", "doc")]).add("n", T.LongType())
+    sums = rows.repartition("pre_token", "salt").sortWithinPartitions("pre_token").mapInArrow(_products(file), doc)
+    docs = sums.groupBy("block", "at").agg(F.first("doc", ignorenulls=True).alias("doc"), F.sum("n").alias("n"))
     names = [c for c in df.columns if c not in (text, n_bytes, out)]
-    return docs.select(*[F.col("doc").getField(c).alias(c) for c in [*names, n_bytes]], F.coalesce("n", F.lit(0)).alias(out))
+    return docs.select(*[F.col("doc").getField(c).alias(c) for c in [*names, n_bytes]], F.col("n").alias(out))
