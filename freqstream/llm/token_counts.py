@@ -49,6 +49,9 @@ SALTS = 64
 #: One entry: the document's place in its block and a frequency; larger frequencies take several entries.
 ENTRY = np.dtype([("at", "<u2"), ("times", "u1")])
 MOST = 255
+#: Documents of a section of a block, and one packed sum of a section.
+SECTION = 1024
+SUM = np.dtype([("at", "<u2"), ("n", "<u4")])
 #: Characters whose classes all Unicode versions since 9 agree on.  Texts with others are split by the library.
 AGREED = regex.compile(r"[\x00-՗Ḁ-⁰₠-₿℀-↋←-⏿─-⯿　-龥가-힣！-￮\U0001F300-\U0001F64F]*+")
 
@@ -219,7 +222,7 @@ def _added_up(held: list[tuple[np.ndarray, ...]]) -> tuple[np.ndarray, np.ndarra
 
 
 def _products(file: str):
-    """Of postings sorted by pre-token: frequency times pieces, added up by document as far as memory is kept."""
+    """Of postings sorted by pre-token: frequency times pieces, added up by document as far as memory is kept, a row for each section."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer = counter(_path(file)).tokenizer
@@ -228,16 +231,21 @@ def _products(file: str):
         size, kind = 0, None
 
         def out(block: np.ndarray, at: np.ndarray, n: np.ndarray) -> Iterator[pa.RecordBatch]:
-            for a in range(0, len(block), 20_000):
-                part = [pa.array(x[a : a + 20_000]) for x in (block, at, n)]
-                yield pa.RecordBatch.from_pydict({"block": part[0], "at": part[1], "doc": pa.nulls(len(part[0]), kind), "n": part[2]})
+            section = at // SECTION
+            heads = np.flatnonzero(np.append(True, (block[1:] != block[:-1]) | (section[1:] != section[:-1])))
+            packed = np.empty(len(at), SUM)
+            packed["at"], packed["n"] = at, n
+            offsets = (np.append(heads, len(at)) * SUM.itemsize).astype(np.int32)
+            sums = pa.Array.from_buffers(pa.binary(), len(heads), [None, pa.py_buffer(offsets), pa.py_buffer(packed.tobytes())])
+            yield pa.RecordBatch.from_pydict({"block": pa.array(block[heads]), "section": pa.array(section[heads]), "at": pa.array(np.full(len(heads), -1, np.int32)), "doc": pa.nulls(len(heads), kind), "sums": sums})
 
         for batch in batches:
             kind = batch.schema.field("doc").type
             named = batch.column("pre_token").is_valid()
             docs = batch.filter(pa.compute.invert(named))
             if docs.num_rows:
-                yield pa.RecordBatch.from_pydict({"block": docs.column("block"), "at": docs.column("at"), "doc": docs.column("doc"), "n": pa.array(np.zeros(docs.num_rows, np.int64))})
+                section = pa.array(docs.column("at").to_numpy() // SECTION)
+                yield pa.RecordBatch.from_pydict({"block": docs.column("block"), "section": section, "at": docs.column("at"), "doc": docs.column("doc"), "sums": pa.nulls(docs.num_rows, pa.binary())})
             batch = batch.filter(named)
             if not batch.num_rows:
                 continue
@@ -265,11 +273,41 @@ def _products(file: str):
     return run
 
 
+def _totals(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """``(doc, n)`` of sections in order, each with its packed sums before its documents."""
+    now, total = None, np.zeros(SECTION, np.int64)
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        block, section, at = (batch.column(c).to_numpy() for c in ("block", "section", "at"))
+        heads = np.flatnonzero(np.append(True, (block[1:] != block[:-1]) | (section[1:] != section[:-1])))
+        n = np.zeros(len(at), np.int64)
+        for start, stop in itertools.pairwise([*heads.tolist(), len(at)]):
+            if now != (block[start], section[start]):
+                now = (block[start], section[start])
+                total[:] = 0
+            first_doc = start + int(np.searchsorted(at[start:stop], 0))
+            for packed in batch.column("sums").slice(start, first_doc - start).to_pylist():
+                part = np.frombuffer(packed, SUM)
+                total[part["at"] % SECTION] += part["n"]
+            n[first_doc:stop] = total[at[first_doc:stop] % SECTION]
+        docs = pa.RecordBatch.from_pydict({"doc": batch.column("doc"), "n": pa.array(n)}).filter(pa.array(at >= 0))
+        if docs.num_rows:
+            yield docs
+
+
+def _typed(rows: DataFrame, **kinds: str | None) -> T.StructType:
+    """A schema; columns without a type have the type they have in ``rows``."""
+    out = T.StructType()
+    for name, kind in kinds.items():
+        out = out.add(name, kind or rows.schema[name].dataType)
+    return out
+
+
 def count_tokens(df: DataFrame, text: str = "text", file: str = "byte_bpe_50k.json", out: str = "n_tokens", n_bytes: str = "n_bytes") -> DataFrame:
     """Replace ``text`` by ``n_bytes`` and ``out``, its number of tokens, counted once per distinct pre-token of the corpus."""
     rows = postings(df, text, file, n_bytes)
-    doc = T.StructType([f for f in rows.schema.fields if f.name in ("block", "at", "doc")]).add("n", T.LongType())
-    sums = rows.repartition("pre_token", "salt").sortWithinPartitions("pre_token").mapInArrow(_products(file), doc)
-    docs = sums.groupBy("block", "at").agg(F.first("doc", ignorenulls=True).alias("doc"), F.sum("n").alias("n"))
+    products = rows.repartition("pre_token", "salt").sortWithinPartitions("pre_token").mapInArrow(_products(file), _typed(rows, block="long", section="integer", at="integer", doc=None, sums="binary"))
+    docs = products.repartition("block", "section").sortWithinPartitions("block", "section", "at").mapInArrow(_totals, _typed(rows, doc=None, n="long"))
     names = [c for c in df.columns if c not in (text, n_bytes, out)]
     return docs.select(*[F.col("doc").getField(c).alias(c) for c in [*names, n_bytes]], F.col("n").alias(out))
