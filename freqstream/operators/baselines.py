@@ -283,9 +283,13 @@ def merge_tree(summaries: DataFrame, size: int, p: int) -> DataFrame:
 
 
 def sampled_hitters(stream: DataFrame, rate: float, phi: float, m: int, seed: int = 1) -> DataFrame:
-    """Hitters of a random sample of positions, scaled up."""
+    """Hitters of a random sample of positions, scaled up.
+
+    Positions are drawn by a pairwise independent hash, which is what the variance of a count asks for.
+    """
     base = 1_000_000
-    taken = stream.where(F.pmod(F.xxhash64("pos", F.lit(seed)), F.lit(base)) < int(rate * base))
+    drawn = hashes.column_of(F.col("pos"), hashes.family(1, seed)[0], base)
+    taken = stream.where(drawn < int(rate * base))
     counted = segments.histogram(taken).select("item", (F.col("freq") / rate).cast("long").alias("est"))
     return counted.where(F.col("est") >= phi * m)
 

@@ -309,6 +309,11 @@ def _surrounding() -> dict[str, str]:
         "op_stream_file_counts": "SELECT event_type AS item, count(*) AS est FROM events GROUP BY 1",
         "op_stream_sliding": _bound(TYPE, HALF),
         "op_stream_late": "SELECT 'event_time' AS kind, count(*) FILTER (WHERE event_id * 2 >= (SELECT count(*) FROM events)) AS n FROM events UNION ALL SELECT 'item_count', count(*) FROM events",
+        "op_stream_dedup": "SELECT event_type, count(*) AS n, cast(sum(event_id) AS BIGINT) AS ids FROM events GROUP BY 1",
+        "op_stream_rate": "SELECT v % 7 AS item, count(*) AS est FROM range(1000) r(v) GROUP BY 1",
+        "sampled_hh_tokens": f"""SELECT item, est FROM (SELECT item, cast(floor(count(*) / 0.1::DOUBLE) AS BIGINT) AS est FROM ({TOK}), {_family(1)}
+            WHERE {_column('pos', 1_000_000)} < 100000 GROUP BY item) WHERE est >= 0.01::DOUBLE * (SELECT count(*) FROM ({TOK}))""",
+        "cost_work_optimal": "SELECT mu, mu * 0.01 >= 1 AS optimal, (mu + 100) / mu::DOUBLE AS rows_per_item FROM (VALUES (10::BIGINT), (100), (1000)) v(mu)",
         "op_udf": f"SELECT event_id, CASE WHEN event_id > 0 AND event_id & (event_id - 1) = 0 THEN 1 ELSE 0 END::BIGINT AS p2, 16 + event_id AS v, {_column('user_id', 272)} AS col FROM events, (VALUES (12345, 67890, 42)) f(a1, a2, b)",
         "op_udtf_levels": "SELECT level::INTEGER AS level, gamma::BIGINT AS gamma, cap::BIGINT AS cap FROM (VALUES " + ", ".join(map(str, ladder.levels(0.1, 2000))) + ") l(level, gamma, cap)",
         "op_udtf_cover": "SELECT level::INTEGER AS level, node::BIGINT AS node FROM (VALUES " + ", ".join(map(str, count_min.Dyadic(6, 0.5, 0.5).cover(7, 33))) + ") l(level, node)",

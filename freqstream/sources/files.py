@@ -29,3 +29,8 @@ def file_stream(spark: SparkSession, path: str, schema: StructType | str, form:
 
 def rate_stream(spark: SparkSession, rows_per_second: int = 10) -> DataFrame:
     return spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load()
+
+
+def counted_stream(spark: SparkSession, rows_per_batch: int = 1000) -> DataFrame:
+    """Rows numbered from 0 (``value``), the same number of them in every minibatch whatever the clock says."""
+    return spark.readStream.format("rate-micro-batch").option("rowsPerBatch", rows_per_batch).load()

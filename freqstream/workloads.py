@@ -1014,6 +1014,30 @@ def op_stream_late(spark, sf):
     return counted.select(F.lit("event_time").alias("kind"), "n").unionByName(spark.createDataFrame([("item_count", taken)], "kind string, n long"))
 
 
+@query
+def op_stream_dedup(spark, sf):
+    """Every event arrives twice, in files that overlap by half; within the watermark each is kept once."""
+    ev = table(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    n = ev.count()
+    half = F.when(F.col("event_id") * 2 < n, 0).otherwise(1)
+    twice = ev.withColumn("_part", F.explode(F.array(half, half + 1)))
+    root = _as_files(spark, twice, "_part", [0, 1, 2])
+    state = f"{scratch_dir(spark)}/dedup-{uuid.uuid4().hex}"
+    once = minibatches.distinct_in_watermark(files.file_stream(spark, root, ev.schema), "ts", "3650 days", ["event_id"])
+    once.writeStream.format("parquet").option("path", f"{state}-rows").option("checkpointLocation", f"{state}-checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(f"{state}-rows").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.sum("event_id").alias("ids"))
+
+
+@query
+def op_stream_rate(spark, sf):
+    """Frequencies of a generated stream: its first minibatch of 1,000 numbers over seven items."""
+    state = f"{scratch_dir(spark)}/rate-{uuid.uuid4().hex}"
+    numbered = files.counted_stream(spark, 1000).select((F.col("value") % 7).alias("item"))
+    minibatches.run(numbered, minibatches.frequency_updater(spark, state, 0.1), f"{state}-checkpoint")
+    store = minibatches.VersionedState(spark, state)
+    return store.read(store.versions()[-1])[0]
+
+
 @query
 def op_udf(spark, sf):
     sql_functions.register(spark)
