@@ -247,9 +247,9 @@ def _methods() -> dict[str, str]:
         "cms_range_quantity": _ranges(),
         "cms_quantile_quantity": _QUANTILES,
         "cms_hh_quantity": _DYADIC_HITTERS,
-        "cms_hh_partkey": "SELECT 0::BIGINT AS negative",
+        "cms_hh_partkey": f"SELECT item, est FROM ({_points(PART)}) WHERE est >= 0.001::DOUBLE * (SELECT count(*) FROM lineitem)",
         "cms_merge_halves": _cells(PART),
-        "cms_builtin_user": "SELECT TRUE AS made",
+        "cms_builtin_user": "SELECT count(*) AS total, ceil(-ln(0.01) / ln(2))::BIGINT AS rows, ceil(2 / 0.01)::BIGINT AS columns FROM events",
         "seq_mg_type": _bound(PROPS),
         "seq_sampling_counter": _snapshot(2000, "q, carry, 8 * k + carry AS value"),
         "seq_sliding_type": _bound(TYPE, HALF),

@@ -570,7 +570,7 @@ def cms_hh_quantity(spark, sf):
 @query
 def cms_hh_partkey(spark, sf):
     df = table(spark, sf, "lineitem").select(F.col("l_partkey").alias("item"))
-    return count_min.heavy_from_histogram(_sketch(), df, 0.001, df.count()).agg(F.count_if(F.col("est") < 0).alias("negative"))
+    return count_min.heavy_from_histogram(_sketch(), df, 0.001, df.count()).select("item", "est")
 
 
 @query
@@ -582,7 +582,9 @@ def cms_merge_halves(spark, sf):
 
 @query
 def cms_builtin_user(spark, sf):
-    return count_min.builtin(table(spark, sf, "events"), "user_id", *SKETCH, 1).select((F.length("sketch") > 0).alias("made"))
+    """Items counted, rows and columns, from the head of the engine's own sketch: 4 bytes of version, then 8, 4 and 4."""
+    made = count_min.builtin(table(spark, sf, "events"), "user_id", *SKETCH, 1)
+    return made.select(*[F.conv(F.hex(F.substring("sketch", at, n)), 16, 10).cast("long").alias(name) for name, at, n in (("total", 5, 8), ("rows", 13, 4), ("columns", 17, 4))])
 
 
 # ---- baselines --------------------------------------------------------------------------------------
