@@ -115,6 +115,18 @@ def test_posting_lists_split_blocks_rows_and_frequencies(monkeypatch):
     assert not empty.entries and not empty.full()
 
 
+def test_token_counts_of_frequent_pre_tokens(spark):
+    """Lists over one row, several sections of a block, frequencies over one entry's and a repeated id."""
+    plain = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    texts = [f"common words here {i % 7} unlikelihoodness{i}" for i in range(3000)] + ["common " * 5000, None, "common"]
+    rows = [(i % 3001, t, "x") for i, t in enumerate(texts)]
+    expected = sorted((i, len((t or "").encode()), len(plain.encode(t or "", add_special_tokens=False).ids)) for i, t, _ in rows)
+    df = spark.createDataFrame(rows, "doc_id long, text string, block string").coalesce(1)
+    found = token_counts.count_tokens(df)
+    assert found.columns == ["doc_id", "block", "n_bytes", "n_tokens"]
+    assert sorted((r["doc_id"], r["n_bytes"], r["n_tokens"]) for r in found.collect()) == expected
+
+
 def test_agreed_characters_split_alike():
     """No character that the fast split is trusted with is classed otherwise by the library."""
     own = token_counts.counter(bpe._path("byte_bpe_50k.json"))
