@@ -3,12 +3,13 @@
 Base spans come from three patterns.  The method then adds spans: labelled credentials of each format form
 a prefix tree with visit counts; states whose outgoing frequencies agree under a Hoeffding bound are merged
 (red states are final, blue ones are tried against them, otherwise promoted), which leaves one small
-probabilistic automaton per format and one for ordinary tokens.  Every candidate of a text (a maximal run of
-credential characters with a letter and a digit) is scored by the log-likelihood ratio of its best format
+probabilistic automaton per format and one for ordinary tokens.  Every candidate of a text (part of a run of
+credential characters, with a letter and a digit) is scored by the log-likelihood ratio of its best format
 against ordinary tokens, and runs over the threshold that touch no base span become ``format`` spans.
 
 Characters enter the automata as classes (digit, a-f, g-z, A-F, G-Z; punctuation as itself), since a format
-is a shape and not a value.  Unless given, the labelled credentials are generated from publicly documented
+is a shape and not a value.  A credential may be joined to other text, so every part of a run between separators
+(all characters but letters and digits) is scored, and the best parts that do not overlap are kept.  Unless given, the labelled credentials are generated from publicly documented
 key shapes with a fixed seed, so the model is the same for every corpus and costs no pass over it.
 
 Defined cases: null text counts as empty and has no spans; spans are code points with exclusive ends; equal
@@ -220,6 +221,37 @@ class FormatModel:
             return best
         return best - max(self.ordinary.log_likelihood(classes), self.flat * (len(classes) + 1))
 
+    def parts(self, token: str, threshold: float) -> list[tuple[int, int]]:
+        """The best parts that do not overlap, by score and then from the left; a part begins after a separator
+        or at the start, ends before one or at the end, and holds a letter and a digit."""
+        classes, n = symbols(token), len(token)
+        cut = [c not in "0fzFZ" for c in classes]
+        found = []
+        for a in [0, *(i + 1 for i in range(n - CANDIDATE) if cut[i])]:
+            best: dict[int, float] = {}
+            for format_ in self.formats.values():
+                at, total = 0, 0.0
+                for b in range(a, n + 1):
+                    moves, end = format_.moves[at]
+                    if b - a >= CANDIDATE and (b == n or cut[b]):
+                        best[b] = max(best.get(b, -math.inf), total + end)
+                    step = moves.get(classes[b]) if b < n else None
+                    if step is None:
+                        break
+                    at, total = step[0], total + step[1]
+            for b, p in best.items():
+                part = classes[a:b]
+                if p - self.flat * (len(part) + 1) < threshold or "0" not in part or not set(part) & set("fzFZ"):
+                    continue
+                score = p - max(self.ordinary.log_likelihood(part), self.flat * (len(part) + 1))
+                if score >= threshold:
+                    found.append((-score, a, b))
+        out: list[tuple[int, int]] = []
+        for _, a, b in sorted(found):
+            if all(b <= c or d <= a for c, d in out):
+                out.append((a, b))
+        return sorted(out)
+
 
 @functools.lru_cache(maxsize=1)
 def default_model() -> FormatModel:
@@ -313,13 +345,12 @@ def _format_spans(text: str, runs: list[tuple[int, int]], base: list[tuple[int,
     plain = len(data) == len(text)
     out = []
     for a, b in runs:
-        token = data[a:b].decode().rstrip(".=-")
-        if len(token) < CANDIDATE or model.score(token) < threshold:
-            continue
-        start = a if plain else len(data[:a].decode())
-        end = start + len(token)
-        if not any(start < e and s < end for s, _, e in base):
-            out.append((start, 3, end))
+        token = data[a:b].decode()
+        first = a if plain else len(data[:a].decode())
+        for i, j in model.parts(token, threshold):
+            start, end = first + i, first + j
+            if not any(start < e and s < end for s, _, e in base):
+                out.append((start, 3, end))
     return out
 
 
