@@ -13,7 +13,8 @@ a pair is sent to a node only if it beats the worst entry of that node's list.
 Searching: a query's beam starts at its own node.  In each round the best unexpanded entries of every beam are
 joined with the lists of those nodes (kept partitioned by node for all rounds), scored, and merged into the
 beam; a query is done when its beam has no unexpanded entry.  Reverse lists are cut to the best ``degree``
-entries; this and the beam are the only bounds, and recall is measured against brute force in the tests.
+entries.  Every beam entry that the error of the codes leaves possible is ranked by the originals; queries whose
+beams are too short, or may have dropped such an entry, are answered by an exact scan in blocks.
 
 Defined cases: vectors that are null, all zero, or hold null or non-finite components take no part, neither
 as queries nor as candidates; with fewer candidates than ``top`` all are returned; ties go to the smaller id;
@@ -33,7 +34,7 @@ from pyspark.sql import functions as F
 from ..session import discard, materialize
 from .arrow import whole_groups
 
-DEGREE, ROUNDS, BEAM, EXPAND, RERANK = 32, 5, 400, 80, 80
+DEGREE, ROUNDS, BEAM, EXPAND = 32, 5, 400, 80
 _BLOCK, _PROJECTIONS, _JOIN = 512, 3, 20
 
 
@@ -62,15 +63,16 @@ def _codes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 
 def encode(nodes: DataFrame) -> DataFrame:
-    """``(node, code, scale)``: 8-bit codes of the vectors."""
+    """``(node, code, scale, norm, err)``: 8-bit codes of the vectors, their lengths and those of what codes miss."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if batch.num_rows:
                 code, scale = _codes(batch.column("vec"))
-                yield pa.RecordBatch.from_pydict({"node": batch.column("node"), "code": pa.array([c.tobytes() for c in code], pa.binary()), "scale": pa.array(scale)})
+                x = np.array(batch.column("vec").to_pylist(), np.float64)
+                yield pa.RecordBatch.from_pydict({"node": batch.column("node"), "code": pa.array([c.tobytes() for c in code], pa.binary()), "scale": pa.array(scale), "norm": pa.array(np.linalg.norm(x, axis=1)), "err": pa.array(np.linalg.norm(x - code * scale[:, None].astype(np.float64), axis=1))})
 
-    return nodes.select("node", "vec").mapInArrow(run, "node long, code binary, scale float")
+    return nodes.select("node", "vec").mapInArrow(run, "node long, code binary, scale float, norm double, err double")
 
 
 def _matrix(column: pa.ChunkedArray | pa.Array, scale) -> np.ndarray:
@@ -178,7 +180,7 @@ def _local_join(edges: DataFrame, codes: DataFrame, n: int, degree: int) -> Data
     worst = edges.groupBy("u").agg(F.min("s").alias("least"), F.count(F.lit(1)).alias("size"))
     worst = worst.select(F.col("u").alias("n"), F.when(F.col("size") >= min(degree, n - 1), F.col("least")).otherwise(F.lit(float("-inf"))).cast("float").alias("least"))
     known = codes.withColumnRenamed("node", "n").join(worst, "n", "left")
-    met = _around(edges, _JOIN, _JOIN).join(known, "n").repartition("v").sortWithinPartitions("v")
+    met = _around(edges, _JOIN, _JOIN).join(known.drop("norm", "err"), "n").repartition("v").sortWithinPartitions("v")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for table in whole_groups(batches, "v", 40_000):
@@ -252,7 +254,7 @@ def _merge_beams(entries: DataFrame, beam: int, expand: int) -> DataFrame:
 
 def search(queries: DataFrame, graph: DataFrame, codes: DataFrame, degree: int = DEGREE, beam: int = BEAM, expand: int = EXPAND, rounds: int = 12) -> DataFrame:
     """Beams ``(q, w, s, state)`` of the query nodes (column q) after greedy search, as a written table."""
-    around = _around(graph, degree, degree).join(codes.withColumnRenamed("node", "n"), "n")
+    around = _around(graph, degree, degree).join(codes.select(F.col("node").alias("n"), "code", "scale"), "n")
     lists = around.groupBy("v").agg(F.collect_list(F.struct("n", "code", "scale")).alias("list")).persist(StorageLevel.MEMORY_AND_DISK)
     asking = queries.join(codes.withColumnRenamed("node", "q"), "q").select("q", F.col("code").alias("qcode"), F.col("scale").alias("qscale"))
     start = asking.select("q", F.col("q").alias("w"), F.lit(float("inf")).cast("float").alias("s"), F.lit(2).alias("state"))
@@ -287,6 +289,42 @@ def search(queries: DataFrame, graph: DataFrame, codes: DataFrame, degree: int =
     return beams
 
 
+def exact_scan(queries: DataFrame, own: DataFrame, n: int, keep: int) -> DataFrame:
+    """``(q, node)``: the ``keep`` best nodes of each query node (column q) by blocks of exact products."""
+    asked = queries.join(own.select(F.col("node").alias("q"), "vec"), "q")
+    blocks = lambda d, key, size, count, name: d.groupBy(F.pmod(F.xxhash64(key), F.lit(count // size + 1)).alias(f"{name}_block")).agg(F.collect_list(F.struct(F.col(key).alias("id"), "vec")).alias(name))
+    pairs = blocks(own.select("node", "vec"), "node", 2048, n, "nodes").crossJoin(blocks(asked, "q", 256, queries.count(), "asks"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                (q, y), (w, x) = ((v.field("id").to_numpy(), np.array(v.field("vec").to_pylist())) for v in (batch.column("asks")[i].values, batch.column("nodes")[i].values))
+                g = y @ x.T
+                k = min(keep, len(w))
+                near = np.argpartition(-g, k - 1, axis=1)[:, :k]
+                yield pa.RecordBatch.from_pydict({"q": pa.array(np.repeat(q, k)), "node": pa.array(w[near].ravel()), "s": pa.array(np.take_along_axis(g, near, 1).ravel())})
+
+    order = Window.partitionBy("q").orderBy(F.desc("s"), "node")
+    best = pairs.select("nodes", "asks").mapInArrow(run, "q long, node long, s double")
+    return best.withColumn("r", F.row_number().over(order)).where(F.col("r") <= keep).select("q", "node")
+
+
+def certain(beams: DataFrame, codes: DataFrame, n: int, top: int, beam: int) -> tuple[DataFrame, DataFrame]:
+    """Beam entries ``(q, node)`` that may be among the ``top`` best by the error of the codes, and the query nodes
+    (column q) whose beams are too short or may have dropped one."""
+    most = codes.agg(F.max("err"), F.max("norm")).first()
+    far = lambda norm, err: F.col("qnorm") * err + F.col("qerr") * (norm + err) + F.lit(1e-5) * F.col("qnorm") * norm
+    sized = beams.join(codes.select(F.col("node").alias("w"), "norm", "err"), "w").join(codes.select(F.col("node").alias("q"), F.col("norm").alias("qnorm"), F.col("err").alias("qerr")), "q")
+    sized = sized.withColumn("e", far(F.col("norm"), F.col("err"))).withColumn("other", F.col("w") != F.col("q"))
+    order = Window.partitionBy("q", "other").orderBy(F.desc(F.col("s") - F.col("e")))
+    sized = sized.withColumn("r", F.row_number().over(order))
+    edge = sized.groupBy("q").agg(F.min(F.when(F.col("other") & (F.col("r") == top), F.col("s") - F.col("e"))).alias("edge"), F.count(F.lit(1)).alias("held"), F.min(F.when(F.col("other"), F.col("s"))).alias("last"), F.first(far(F.lit(most[1] or 0.0), F.lit(most[0] or 0.0))).alias("most"))
+    edge, _ = materialize(edge, "edges")
+    near = sized.join(edge, "q").where(~F.col("other") | F.col("edge").isNull() | (F.col("s") + F.col("e") >= F.col("edge"))).select("q", F.col("w").alias("node"))
+    short = F.col("held") < min(top + 1, n)
+    return near, edge.where(short | ((F.col("held") >= beam) & (F.col("last") + F.col("most") >= F.col("edge")))).select("q")
+
+
 def nearest(df: DataFrame, is_query, node: str = "vec_id", vector: str = "embedding", top: int = 20, degree: int = DEGREE, rounds: int = ROUNDS, beam: int = BEAM, expand: int = EXPAND) -> DataFrame:
     """``(query_id, rank, vec_id, score)``: the ``top`` nearest rows of each row that ``is_query`` (a column)."""
     spark = df.sparkSession
@@ -300,8 +338,9 @@ def nearest(df: DataFrame, is_query, node: str = "vec_id", vector: str = "embedd
     asked, _ = materialize(asked, "asked")
     graph = build(codes, n, degree, rounds)
     beams = search(asked.select("q").distinct(), graph, codes, degree, beam, expand)
-    order = Window.partitionBy("q").orderBy(F.desc("s"), "w")
-    near = beams.withColumn("r", F.row_number().over(order)).where(F.col("r") <= RERANK + 1).select("q", F.col("w").alias("node"))
+    near, open_ = certain(beams, codes, n, top, beam)
+    if open_.limit(1).count():
+        near = near.join(open_, "q", "left_anti").unionByName(exact_scan(open_, own, n, 2 * top + 1))
     pairs = near.join(own, "node").join(asked, "q")
     dot = F.aggregate(F.zip_with("qvec", "vec", lambda a, b: a * b), F.lit(0.0), lambda a, b: a + b)
     scored = pairs.select("query_id", dot.alias("score"), F.explode("members").alias("vec_id")).where("vec_id <> query_id")
