@@ -136,14 +136,23 @@ def _first_lists(codes: DataFrame, n: int, degree: int, seed: int) -> DataFrame:
             if held:
                 yield pa.Table.from_batches(held).combine_chunks()
 
-        for block in blocks():
+        def apart():
+            """Blocks cut where the projection changes, so that each node is in a block once."""
+            for block in blocks():
+                rep = block.column("key").to_numpy() >> 48
+                cuts = [0, *(np.flatnonzero(rep[1:] != rep[:-1]) + 1).tolist(), block.num_rows]
+                for a, b in zip(cuts, cuts[1:], strict=False):
+                    yield block.slice(a, b - a)
+
+        for block in apart():
             m = block.num_rows
             if m < 2:
                 continue
+            block = block.combine_chunks()
             x, node = _matrix(block.column("code"), block.column("scale").to_numpy()), block.column("node").to_numpy()
             g = x @ x.T
             g[node[:, None] == node[None, :]] = -np.inf
-            k = min(degree // 2, m - 1) if m > degree else m - 1
+            k = min(degree, m - 1)
             near = np.argpartition(-g, k - 1, axis=1)[:, :k]
             s = np.take_along_axis(g, near, 1).ravel()
             ok = np.isfinite(s)
@@ -211,11 +220,11 @@ def build(codes: DataFrame, n: int, degree: int = DEGREE, rounds: int = ROUNDS,
     """The neighbour graph ``(u, w, s)`` as a written table."""
     graph, path = materialize(_merge(_first_lists(codes, n, degree, seed), degree), "graph")
     total = None
-    for _ in range(rounds if n > _BLOCK else 0):
+    for _ in range(rounds):
         graph, path = materialize(_merge(graph.unionByName(_local_join(graph, codes, n, degree)), degree), "graph", [path])
         gained = graph.agg(F.sum("s")).first()[0]
         _clean(codes.sparkSession)
-        if total is not None and gained - total < 1e-3 * abs(total):
+        if gained is None or total is not None and gained - total < 1e-3 * abs(total):
             break
         total = gained
     return graph

@@ -24,3 +24,17 @@ def test_large_group_of_near_copies(spark, noise):
     rng = np.random.default_rng(4)
     x = rng.standard_normal(64) / 8 + noise * rng.standard_normal((1000, 64)) / 8
     assert recall(spark, x / np.linalg.norm(x, axis=1)[:, None], 50) >= 0.99
+
+
+def test_small_clustered_table_is_whole(spark):
+    rng = np.random.default_rng(5)
+    x = np.repeat(rng.standard_normal((6, 16)), 10, axis=0) + 0.05 * rng.standard_normal((60, 16))
+    assert recall(spark, x, 7) == 1
+
+
+def test_first_lists_hold_the_degree(spark):
+    """One block holds all of a small table; its projections must not give the same half list three times."""
+    rng = np.random.default_rng(6)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(rng.standard_normal((60, 16)))], "node long, vec array<double>")
+    first = nn_descent._first_lists(nn_descent.encode(df), 60, 32, 11)
+    assert first.groupBy("u").agg(F.countDistinct("w").alias("n")).agg(F.min("n")).first()[0] >= 32
