@@ -358,7 +358,8 @@ def test_toxicity_ignores_group_mentions(spark):
     score = lambda fairness: {r["doc_id"]: r["score"] for r in toxicity.score(probe, toxicity.fit(df, labels, fairness=fairness)).collect()}
     plain, fair = score(0.0), score(5.0)
     assert fair[1] < plain[1] and fair[1] < 0.3 and fair[2] >= 0.3
-    assert toxicity.swap_identities("A Muslim and a woman") == "A jewish and a man"
+    own = toxicity.Identities()
+    assert own.swap("A Muslim and a woman") == "A jewish and a man" and own.drop("A Muslim poet") == "A  poet"
 
 
 def test_buckets_are_optimal():
