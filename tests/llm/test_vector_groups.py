@@ -5,6 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from freqstream.llm import nn_descent
+from freqstream.plans import skew
 
 
 def recall(spark, x, step, top=20):
@@ -19,6 +20,35 @@ def recall(spark, x, step, top=20):
     return hits / due
 
 
+@pytest.mark.parametrize("size", [1e20, 1e-25])
+def test_recall_at_every_size_of_vectors(spark, size):
+    rng = np.random.default_rng(7)
+    assert recall(spark, size * rng.standard_normal((600, 24)), 30) == 1
+
+
+def test_vectors_of_uneven_norms_make_hubs(spark, monkeypatch):
+    """Few long vectors are in nearly every list: their rows are dealt over parts."""
+    monkeypatch.setattr(nn_descent, "heavy_keys", lambda df, key, total: skew.heavy_keys(df, key, total, least=100))
+    monkeypatch.setattr(nn_descent, "_ASKS", 16)
+    rng = np.random.default_rng(8)
+    x = rng.standard_normal((1500, 16)) * np.exp(2 * rng.standard_normal(1500))[:, None]
+    assert recall(spark, x, 20) >= 0.9
+
+
+def test_ragged_vectors_end_in_zeros(spark):
+    rng = np.random.default_rng(9)
+    x = rng.standard_normal((90, 8))
+    for i in range(0, 90, 3):
+        x[i, 5:] = 0
+    rows = [(i, v[:5].tolist() if i % 3 == 0 else v.tolist(), i, i) for i, v in enumerate(x)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, n long, code long")
+    got = nn_descent.nearest(df, F.col("vec_id") % 9 == 0, top=5).toPandas()
+    for q in range(0, 90, 9):
+        s = x @ x[q]
+        s[q] = -np.inf
+        assert got[got.query_id == q].sort_values("rank")["vec_id"].tolist() == np.argsort(-s)[:5].tolist()
+
+
 @pytest.mark.parametrize("noise", [0.03])
 def test_large_group_of_near_copies(spark, noise):
     rng = np.random.default_rng(4)
