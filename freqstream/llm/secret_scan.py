@@ -3,14 +3,16 @@
 Base spans come from three patterns.  The method then adds spans: labelled credentials of each format form
 a prefix tree with visit counts; states whose outgoing frequencies agree under a Hoeffding bound are merged
 (red states are final, blue ones are tried against them, otherwise promoted), which leaves one small
-probabilistic automaton per format and one for ordinary tokens.  Every candidate of a text (part of a run of
-credential characters, with a letter and a digit) is scored by the log-likelihood ratio of its best format
-against ordinary tokens, and runs over the threshold that touch no base span become ``format`` spans.
+probabilistic automaton per format over classes, one over its lengths, and one for ordinary tokens.  Every candidate of a text is scored by the
+log-likelihood ratio of its best format against ordinary tokens (their automaton, or a chain over classes where
+it has no path).  Candidates are the base spans, which stay whatever their score, and all parts of runs of
+credential characters between separators (all but letters and digits); parts over the threshold that touch no
+base span become ``format`` spans, the best ones where they overlap.
 
 Characters enter the automata as classes (digit, a-f, g-z, A-F, G-Z; punctuation as itself), since a format
-is a shape and not a value.  A credential may be joined to other text, so every part of a run between separators
-(all characters but letters and digits) is scored, and the best parts that do not overlap are kept.  Unless given, the labelled credentials are generated from publicly documented
-key shapes with a fixed seed, so the model is the same for every corpus and costs no pass over it.
+is a shape and not a value.  A part is a candidate whatever its characters, if it is as long as the shortest
+labelled credential (20 characters by default).  Unless given, the labelled credentials are generated from
+publicly documented key shapes with a fixed seed, so the model is the same for every corpus and costs no pass over it.
 
 Defined cases: null text counts as empty and has no spans; spans are code points with exclusive ends; equal
 rows get equal spans; texts of any length are scanned whole; an empty table gives an empty result.
@@ -42,8 +44,8 @@ HEX = re.compile(r"[0-9a-f]{16,}")
 ASSIGN_LEAST = 12
 # Texts without a match of these have no base span of the kind; the Arrow library scans them faster.
 ASSIGN_HINT = r"(?i:password|passwd|secret|token|api_?key)[\"']?\x20*[:=]"
-#: Least length of a candidate, and least log-likelihood ratio of a format span.
-CANDIDATE, THRESHOLD = 16, 12.0
+#: Least log-likelihood ratio of a format span.
+THRESHOLD = 12.0
 
 
 # ---- probabilistic automata -------------------------------------------------------------------------
@@ -146,10 +148,13 @@ class Automaton:
                 if to not in number:
                     number[to] = len(order)
                     order.append(to)
-        self.moves = []
+        #: Steps and ends of each state, and its steps given that the word goes on.
+        self.moves, self.onward = [], []
         for state in order:
             n = sum(self.through[state].values()) + self.ends[state]
+            on = sum(self.through[state].values())
             self.moves.append(({c: (number[to], math.log(self.through[state][c] / n)) for c, to in self.steps[state].items()}, math.log(self.ends[state] / n) if self.ends[state] else -math.inf))
+            self.onward.append({c: (number[to], math.log(self.through[state][c] / on)) for c, to in self.steps[state].items()})
         del self.visits, self.ends, self.steps, self.through
 
     def log_likelihood(self, classes: str) -> float:
@@ -174,11 +179,13 @@ def default_credentials(each: int = 120, seed: int = 7) -> dict[str, list[str]]:
 
     shapes = {
         "source_host": lambda: "ghp_" + draw(word, 36),
-        "payment": lambda: "sk_live_" + draw(word, 24),
+        "payment": lambda: "sk_live_" + draw(word, rng.randint(24, 34)),
         "chat": lambda: f"xoxb-{draw(string.digits, 12)}-{draw(string.digits, 12)}-{draw(word, 24)}",
         "cloud": lambda: "AIza" + draw(word + "_-", 35),
+        "access_key": lambda: "AKIA" + draw(string.ascii_uppercase + string.digits, 16),
+        "hex_key": lambda: draw("0123456789abcdef", rng.choice((32, 40, 64))),
         "secret_key": lambda: draw(word + "/+", 40),
-        "web_token": lambda: f"eyJ{draw(word, 33)}.eyJ{draw(word + '-_', 60)}.{draw(word + '-_', 43)}",
+        "web_token": lambda: f"eyJ{draw(word, rng.randint(17, 60))}.eyJ{draw(word + '-_', rng.randint(30, 200))}.{draw(word + '-_', 43)}",
     }
     out = {k: [f() for _ in range(each)] for k, f in shapes.items()}
     vowels, rest = "aeiou", "bcdfghklmnprstvw"
@@ -199,57 +206,131 @@ def default_credentials(each: int = 120, seed: int = 7) -> dict[str, list[str]]:
         lambda: f"{digits(4, 4)}-{digits(2, 2)}-{digits(2, 2)}T{digits(2, 2)}",
         lambda: f"{name()}.{name()}{digits(1, 4)}",
         lambda: f"{digits(1, 2)}.{digits(1, 2)}.{digits(1, 3)}-{name()}",
+        lambda: "".join(name() for _ in range(rng.randint(1, 6))),
+        lambda: "".join(name() for _ in range(rng.randint(1, 4))).capitalize() + rng.choice(("", ".", "-", "=")),
+        lambda: "".join(name().capitalize() for _ in range(rng.randint(2, 5))),
+        lambda: "_".join(name() for _ in range(rng.randint(2, 5))).upper(),
+        lambda: digits(6, 24),
+        lambda: rng.choice("=-_.+/") * rng.randint(4, 40),
     ]
-    out["ordinary"] = [rng.choice(plain)() for _ in range(each * 10)]
+    out["ordinary"] = [rng.choice(plain)() for _ in range(each * 20)]
     return out
 
 
+class Chain:
+    """Log-probabilities of class strings by pairs of neighbours, every pair being possible."""
+
+    def __init__(self, words: Iterable[str]):
+        counts: dict[str, dict[str, int]] = {}
+        self.seen = {"$"}
+        for word in words:
+            classes = symbols(word)
+            self.seen |= set(classes)
+            for c, d in zip("^" + classes, classes + "$", strict=True):
+                counts.setdefault(c, {})[d] = counts.get(c, {}).get(d, 0) + 1
+        size = len(self.seen) + 1
+        self.none = -math.log(size)
+        self.logs = {c: ({d: math.log((n + 0.5) / (sum(to.values()) + 0.5 * size)) for d, n in to.items()}, math.log(0.5 / (sum(to.values()) + 0.5 * size))) for c, to in counts.items()}
+
+    def step(self, c: str, d: str) -> float:
+        known = self.logs.get(c)
+        return self.none if known is None else known[0].get(d, known[1])
+
+    def sums(self, classes: str) -> list[float]:
+        """Running sums over the neighbours of a string."""
+        out = [0.0]
+        for c, d in zip(classes, classes[1:], strict=False):
+            out.append(out[-1] + self.step(c, d))
+        return out
+
+
+class Format:
+    """One format: an automaton over classes, given that the token goes on, and one over lengths.
+
+    A prefix tree over classes thins out after a few random characters and then says nothing of lengths; the
+    tree over lengths alone does.
+    """
+
+    def __init__(self, words: list[str]):
+        self.classes, self.lengths = Automaton(words), Automaton("0" * len(w) for w in words)
+        self.shortest = min(map(len, words))
+        self._known: list[float] = []
+        self._at: int | None = 0
+
+    def length(self, n: int) -> float:
+        """Log-probability of a length; none is shorter than the shortest labelled word."""
+        while len(self._known) <= n and self._at is not None:
+            steps, end = self.lengths.moves[self._at]
+            before = self._sum if self._known else 0.0
+            self._known.append(before + end)
+            self._at, p = steps.get("0", (None, 0.0))
+            self._sum = before + p
+        return self._known[n] if self.shortest <= n < len(self._known) else -math.inf
+
+    def log_likelihood(self, classes: str) -> float:
+        at, total = 0, self.length(len(classes))
+        for c in classes:
+            step = self.classes.onward[at].get(c)
+            if step is None:
+                return -math.inf
+            at, total = step[0], total + step[1]
+        return total
+
+
 class FormatModel:
     """One automaton per labelled format; scores are log-likelihood ratios against ordinary tokens."""
 
     def __init__(self, labelled: dict[str, list[str]]):
-        self.ordinary = Automaton(labelled["ordinary"])
-        self.formats = {k: Automaton(v) for k, v in labelled.items() if k != "ordinary"}
-        shapes = {"".join(sorted(set(symbols(w)))) for w in labelled["ordinary"]}
-        #: Log-probability of each symbol that ordinary tokens outside their automaton are taken to have.
-        self.flat = -math.log(max(2, len(set("".join(shapes)))))
+        self.ordinary, self.chain = Automaton(labelled["ordinary"]), Chain(labelled["ordinary"])
+        self.formats = {k: Format(v) for k, v in labelled.items() if k != "ordinary"}
+        self.least = max(1, min((a.shortest for a in self.formats.values()), default=1))
 
-    def score(self, token: str) -> float:
+    def classify(self, token: str) -> tuple[str | None, float | None]:
+        """The format that a whole token is most likely of, and its score; None where no format has a path."""
         classes = symbols(token)
-        best = max((a.log_likelihood(classes) for a in self.formats.values()), default=-math.inf)
-        if best == -math.inf:
-            return best
-        return best - max(self.ordinary.log_likelihood(classes), self.flat * (len(classes) + 1))
-
-    def parts(self, token: str, threshold: float) -> list[tuple[int, int]]:
-        """The best parts that do not overlap, by score and then from the left; a part begins after a separator
-        or at the start, ends before one or at the end, and holds a letter and a digit."""
-        classes, n = symbols(token), len(token)
+        best = max(((a.log_likelihood(classes), k) for k, a in self.formats.items()), default=(-math.inf, ""))
+        if best[0] == -math.inf:
+            return None, None
+        chain = self.chain.sums(classes)
+        plain = self.chain.step("^", classes[0]) + chain[-1] + self.chain.step(classes[-1], "$") if classes else 0.0
+        return best[1], best[0] - max(self.ordinary.log_likelihood(classes), plain)
+
+    def score(self, token: str) -> float:
+        found = self.classify(token)[1]
+        return -math.inf if found is None else found
+
+    def parts(self, token: str, threshold: float) -> list[tuple[int, int, str, float]]:
+        """The best parts ``(start, end, format, score)`` that do not overlap, by score and then from the left; a
+        part begins after a separator or at the start, and ends before one or at the end."""
+        return self._parts(symbols(token), threshold)
+
+    @functools.lru_cache(maxsize=1 << 16)  # noqa: B019 - models are few and live as long as their process
+    def _parts(self, classes: str, threshold: float) -> list[tuple[int, int, str, float]]:
+        n = len(classes)
         cut = [c not in "0fzFZ" for c in classes]
+        chain = self.chain.sums(classes)
         found = []
-        for a in [0, *(i + 1 for i in range(n - CANDIDATE) if cut[i])]:
-            best: dict[int, float] = {}
-            for format_ in self.formats.values():
+        for a in [0, *(i + 1 for i in range(n - self.least) if cut[i])] if n >= self.least else []:
+            best: dict[int, tuple[float, str]] = {}
+            for name, format_ in self.formats.items():
                 at, total = 0, 0.0
                 for b in range(a, n + 1):
-                    moves, end = format_.moves[at]
-                    if b - a >= CANDIDATE and (b == n or cut[b]):
-                        best[b] = max(best.get(b, -math.inf), total + end)
-                    step = moves.get(classes[b]) if b < n else None
+                    if (b == n or cut[b]) and (end := format_.length(b - a)) > -math.inf:
+                        best[b] = max(best.get(b, (-math.inf, "")), (total + end, name))
+                    step = format_.classes.onward[at].get(classes[b]) if b < n else None
                     if step is None:
                         break
                     at, total = step[0], total + step[1]
-            for b, p in best.items():
-                part = classes[a:b]
-                if p - self.flat * (len(part) + 1) < threshold or "0" not in part or not set(part) & set("fzFZ"):
-                    continue
-                score = p - max(self.ordinary.log_likelihood(part), self.flat * (len(part) + 1))
-                if score >= threshold:
-                    found.append((-score, a, b))
-        out: list[tuple[int, int]] = []
-        for _, a, b in sorted(found):
-            if all(b <= c or d <= a for c, d in out):
-                out.append((a, b))
+            for b, (p, name) in best.items():
+                plain = self.chain.step("^", classes[a]) + chain[b - 1] - chain[a] + self.chain.step(classes[b - 1], "$")
+                if p - plain >= threshold:
+                    score = p - max(self.ordinary.log_likelihood(classes[a:b]), plain)
+                    if score >= threshold:
+                        found.append((-score, a, b, name))
+        out: list[tuple[int, int, str, float]] = []
+        for score, a, b, name in sorted(found):
+            if all(b <= c or d <= a for c, d, _, _ in out):
+                out.append((a, b, name, -score))
         return sorted(out)
 
 
@@ -278,7 +359,6 @@ def _table(chars: str) -> np.ndarray:
 
 
 _RUN = _table(string.ascii_letters + string.digits + "+/_.=-")
-_DIGIT, _LETTER = _table(string.digits), _table(string.ascii_letters)
 _HEXED = _table("0123456789abcdef")
 
 
@@ -298,7 +378,10 @@ def _runs(raw: np.ndarray, offsets: np.ndarray, member: np.ndarray, least: int)
 
 
 def scan(df: DataFrame, text: str = "text", model: FormatModel | None = None, threshold: float = THRESHOLD, redact: str | None = None) -> DataFrame:
-    """Add ``spans`` (array of struct kind, start, end, by start and kind).
+    """Add ``spans`` (array of struct kind, start, end, format, score; by start and kind).
+
+    Format and score are those of the likeliest automaton over the span (of ``assign``, over its value), null
+    where none has a path.
 
     ``redact``: also put this in place of every span in ``text``, spans that touch made one.
     """
@@ -309,10 +392,7 @@ def scan(df: DataFrame, text: str = "text", model: FormatModel | None = None, th
         raw, offsets = text_bytes(column)
         hinted = np.asarray(pa.compute.match_substring_regex(column, ASSIGN_HINT), bool) if batch.num_rows else []
         akia = np.asarray(pa.compute.match_substring(column, "AKIA"), bool)
-        runs = _runs(raw, offsets, _RUN, CANDIDATE)
-        digits, letters = np.concatenate([[0], np.cumsum(_DIGIT[raw])]), np.concatenate([[0], np.cumsum(_LETTER[raw])])
-        mixed = (digits[runs[:, 1]] > digits[runs[:, 0]]) & (letters[runs[:, 1]] > letters[runs[:, 0]])
-        runs = runs[mixed]
+        runs = _runs(raw, offsets, _RUN, model.least)
         hexed = _runs(raw, offsets, _HEXED, 16)
         owner = np.searchsorted(offsets, runs[:, 0], "right") - 1
         touched = set(np.flatnonzero(hinted | akia).tolist()) | set((np.searchsorted(offsets, hexed[:, 0], "right") - 1).tolist()) | set(owner.tolist())
@@ -323,34 +403,40 @@ def scan(df: DataFrame, text: str = "text", model: FormatModel | None = None, th
         cleaned = list(column.to_pylist()) if redact is not None else None
         for k in touched:
             value = column[k].as_py()
-            found = base_spans(value, bool(hinted[k]))
+            base = base_spans(value, bool(hinted[k]))
+            found = [(a, j, b, *model.classify(_value(value, a, j, b))) for a, j, b in base]
             if k in by_text:
-                found = sorted(found + _format_spans(value, by_text[k], found, model, threshold))
-            spans[k] = [{"kind": KINDS[j], "start": a, "end": b} for a, j, b in found]
+                found = sorted(found + _format_spans(value, by_text[k], base, model, threshold), key=lambda x: x[:3])
+            spans[k] = [{"kind": KINDS[j], "start": a, "end": b, "format": f, "score": p} for a, j, b, f, p in found]
             if cleaned is not None and found:
-                cleaned[k] = _redacted(value, found, redact)
-        new = {"spans": pa.array(spans, pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("end", pa.int64())])))}
+                cleaned[k] = _redacted(value, [x[:3] for x in found], redact)
+        new = {"spans": pa.array(spans, pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("end", pa.int64()), ("format", pa.string()), ("score", pa.float64())])))}
         if cleaned is not None:
             nulls = batch.column(text).is_null().to_pylist()
             new[text] = pa.array([None if gone else t for t, gone in zip(cleaned, nulls, strict=True)], pa.string())
         return add_columns(batch, set(), new)
 
-    span = T.StructType([T.StructField("kind", T.StringType()), T.StructField("start", T.LongType()), T.StructField("end", T.LongType())])
+    span = T.StructType([T.StructField("kind", T.StringType()), T.StructField("start", T.LongType()), T.StructField("end", T.LongType()), T.StructField("format", T.StringType()), T.StructField("score", T.DoubleType())])
     made = {"spans": T.ArrayType(span)} | ({text: T.StringType()} if redact is not None else {})
     return df.mapInArrow(per_batch(step, text), _schema(df, set(), made))
 
 
-def _format_spans(text: str, runs: list[tuple[int, int]], base: list[tuple[int, int, int]], model: FormatModel, threshold: float) -> list[tuple[int, int, int]]:
+def _value(text: str, start: int, kind: int, end: int) -> str:
+    """What of a base span the automata score: an assigned value without its name."""
+    return ASSIGN.match(text, start, end)[2] if kind == 0 else text[start:end]
+
+
+def _format_spans(text: str, runs: list[tuple[int, int]], base: list[tuple[int, int, int]], model: FormatModel, threshold: float) -> list[tuple]:
     data = text.encode()
     plain = len(data) == len(text)
     out = []
     for a, b in runs:
-        token = data[a:b].decode()
-        first = a if plain else len(data[:a].decode())
-        for i, j in model.parts(token, threshold):
+        found = model.parts(data[a:b].decode(), threshold)
+        first = a if plain or not found else len(data[:a].decode())
+        for i, j, name, score in found:
             start, end = first + i, first + j
             if not any(start < e and s < end for s, _, e in base):
-                out.append((start, 3, end))
+                out.append((start, 3, end, name, score))
     return out
 
 
@@ -364,7 +450,7 @@ def _redacted(text: str, spans: list[tuple[int, int, int]], mark: str) -> str:
 
 
 def span_digests(df: DataFrame, doc: str = "doc_id", text: str = "text") -> DataFrame:
-    """Counts and digests of the spans of each document."""
+    """Counts and digests of the spans of each document; ``scored`` has each span's format and score."""
     kept = scan(df.select(doc, text), text)
 
     def step(batch: pa.RecordBatch) -> pa.RecordBatch:
@@ -373,8 +459,9 @@ def span_digests(df: DataFrame, doc: str = "doc_id", text: str = "text") -> Data
         new = {f"n_{k}": pa.array([sum(s["kind"] == k for s in x) for x in rows], pa.int64()) for k in KINDS[:3]}
         new["base_sha256"] = pa.array([hashlib.sha256(",".join(x).encode()).hexdigest() for x in shown], pa.string())
         new["spans"] = pa.array([",".join(f"{s['kind']}:{s['start']}:{s['end']}" for s in x) for x in rows], pa.string())
+        new["scored"] = pa.array([",".join(f"{s['format']}:{s['score']:.2f}" if s["format"] else "-" for s in x) for x in rows], pa.string())
         return add_columns(batch, {"spans"}, new)
 
-    made = {f"n_{k}": T.LongType() for k in KINDS[:3]} | {"base_sha256": T.StringType(), "spans": T.StringType()}
+    made = {f"n_{k}": T.LongType() for k in KINDS[:3]} | {"base_sha256": T.StringType(), "spans": T.StringType(), "scored": T.StringType()}
     kept = kept.select(doc, "spans")
     return kept.mapInArrow(per_batch(step, None), _schema(kept, {"spans"}, made))

@@ -207,7 +207,7 @@ def test_secret_formats_are_learnt(spark):
     fresh = secret_scan.default_credentials(each=40, seed=99)
     model = secret_scan.default_model()
     for kind, words in fresh.items():
-        caught = sum(len(w) >= secret_scan.CANDIDATE and model.score(w) >= secret_scan.THRESHOLD for w in words) / len(words)
+        caught = sum(model.score(w) >= secret_scan.THRESHOLD for w in words) / len(words)
         assert caught <= 0.01 if kind == "ordinary" else caught >= 0.8, (kind, caught)
     key = fresh["source_host"][0]
     df = spark.createDataFrame([(1, f"é see {key} there")], "doc_id long, text string")
