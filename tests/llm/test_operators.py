@@ -390,4 +390,6 @@ def test_packing(spark, sf, docs):
 
 def test_length_bins_follow_lengths(spark):
     df = spark.range(0, 100_000, 7).select("id", packing.length_bin(F.col("id")).alias("bin")).orderBy("id").collect()
-    assert all(a["bin"] <= b["bin"] for a, b in itertools.pairwise(df)) and df[-1]["bin"] < 1000
+    assert all(a["bin"] <= b["bin"] for a, b in itertools.pairwise(df)) and df[-1]["bin"] < 10_000
+    width = packing.PER_OCTAVE
+    assert all(r["bin"] == (r["id"] if r["id"] < 2 * width else width * (k := r["id"].bit_length() - width.bit_length()) + (r["id"] >> k)) for r in df)
