@@ -1,8 +1,8 @@
 """A cleaning pipeline over ``documents``: each stage calls one operator and its decisions take effect.
 
 toxicity drops documents that score as toxic; line_dedup rewrites texts without lines that many documents
-share; simhash keeps the document with the smallest id of each group of near copies (candidates by
-hashed shingles, confirmed by exact Jaccard similarity); secrets puts a mark in
+share; simhash keeps one row, that with the smallest id, of each group of near copies (candidates by
+fingerprints and hashed shingles, confirmed by exact Jaccard similarity); secrets puts a mark in
 place of every secret; packing, the last, gives each document its length bucket and batch.  Row counts only
 fall by what a stage rejects.  Stages treat nulls, empty and long texts, ties, repeated rows and empty tables
 as their operators define.
@@ -39,17 +39,8 @@ def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The smallest id of each component of texts with five-word Jaccard similarity of ``NEAR`` or more.
-
-    Of different texts with that id one stays.  Rows with a null id all stay.
-    """
-    signed, _ = materialize(near_copies.sign(docs.select(*COLUMNS), words=5), "signed")
-    roots = near_copies.groups(signed, words=5, least=NEAR)
-    ids = signed.where("doc_id is not null").groupBy(F.col("_node").alias("node")).agg(F.min("doc_id").alias("doc_id"))
-    rooted = ids.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    stay = rooted.groupBy("root").agg(F.min(F.struct("doc_id", "node")).alias("first")).select("first.doc_id", F.col("first.node").alias("_node"))
-    kept = signed.join(stay, ["doc_id", "_node"], "left_semi").select(*COLUMNS)
-    return kept.unionByName(signed.where("doc_id is null").select(*COLUMNS))
+    """The row with the smallest id of each component of texts with five-word Jaccard similarity of ``NEAR`` or more."""
+    return near_copies.one_of_each(docs.select(*COLUMNS), words=5, least=NEAR)
 
 
 def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

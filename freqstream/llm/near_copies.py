@@ -1,14 +1,17 @@
-"""Near copies by exact Jaccard similarity of word shingles, for pipeline stages.
+"""SimHash near-dedup for pipeline stages: near copies by exact Jaccard similarity of word shingles.
 
-Every distinct normalised text (lower case, single spaces) is one node.  Its shingle hashes give ``BANDS`` keys
-of ``ROWS_OF_BAND`` minima each, so two texts of similarity s share a key with probability
-1 - (1 - s^ROWS_OF_BAND)^BANDS, 0.999997 at 0.8; 64-bit SimHash has no radius that keeps such pairs (about 10 bits
-apart) and still parts strangers by blocks.  Nodes that share keys form loose groups, and within a loose group
-every pair is confirmed by its exact similarity.  A large group is cut into parts and every two parts meet; of
-each comparison only a spanning forest of the confirmed links is kept.
+Every distinct normalised text (lower case, single spaces) is one node.  Candidates are, first, the links of
+``simhash.links``: fingerprints of the nodes' shingles, compared in tiles.  A 64-bit fingerprint holds near copies
+only within few bits; texts of similarity 0.8 are some 10 bits apart, and no radius that keeps them still parts
+strangers by blocks.  So, for the rest, each node also has ``BANDS`` keys of ``ROWS_OF_BAND`` minima of its shingle
+hashes; two texts of similarity s share one with probability 1 - (1 - s^ROWS_OF_BAND)^BANDS, 0.999997 at 0.8.
+Nodes that are candidates of each other form loose groups, and within a loose group every pair is confirmed by its
+exact similarity.  A large group is cut into parts and every two parts meet; of each comparison only a spanning
+forest of the confirmed links is kept.
 
 Defined cases: null or empty text, or text of white space only, is one node; texts of fewer words than a shingle
-are one shingle; equal rows are all returned; an empty table gives an empty result.
+are one shingle; of equal rows one stays; rows without an id are rows like any other, and stay only where no copy
+has an id; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -24,6 +27,7 @@ from pyspark.sql import types as T
 
 from ..plans.components import components
 from ..session import materialize
+from . import simhash
 from .arrow import add_columns, group_labels, per_batch, whole_groups
 from .bpe import _schema
 
@@ -36,15 +40,20 @@ _FACTORS = _drawn.integers(0, 1 << 64, BANDS * ROWS_OF_BAND, np.uint64) | np.uin
 _SHIFTS = _drawn.integers(0, 1 << 64, BANDS * ROWS_OF_BAND, np.uint64)
 
 
-def _shingles(joined: bytes, words: int) -> np.ndarray:
-    """Distinct hashes of the shingles of a normalised text, sorted."""
+def _all_shingles(joined: bytes, words: int) -> np.ndarray:
+    """Hashes of the shingles of a normalised text, repeats included."""
     if not joined:
         return np.zeros(0, np.uint64)
     parts = joined.split(b" ")
     ends = np.cumsum([len(p) + 1 for p in parts]) - 1
     starts = np.concatenate([[0], ends[:-1] + 1]).tolist()
     digest = xxhash.xxh64_intdigest
-    return np.unique(np.array([digest(joined[a:b], _SEED) for a, b in zip(starts, ends[min(words, len(parts)) - 1 :].tolist(), strict=False)], np.uint64))
+    return np.array([digest(joined[a:b], _SEED) for a, b in zip(starts, ends[min(words, len(parts)) - 1 :].tolist(), strict=False)], np.uint64)
+
+
+def _shingles(joined: bytes, words: int) -> np.ndarray:
+    """Distinct hashes of the shingles of a normalised text, sorted."""
+    return np.unique(_all_shingles(joined, words))
 
 
 def _normal(text: str | None) -> bytes:
@@ -62,13 +71,15 @@ def _bands(hashes: np.ndarray) -> bytes:
 
 def _sign(text: str, words: int):
     def step(batch: pa.RecordBatch) -> pa.RecordBatch:
-        node, keys, size = [], [], []
+        node, prints, keys, size = [], [], [], []
         for t in batch.column(text).to_pylist():
             joined = _normal(t)
+            hashes = _all_shingles(joined, words)
             node.append(xxhash.xxh64_intdigest(joined, _SEED))
-            keys.append(np.frombuffer(_bands(_shingles(joined, words)), np.int64))
+            prints.append(simhash.majority(hashes))
+            keys.append(np.frombuffer(_bands(np.unique(hashes)), np.int64))
             size.append(len(joined))
-        new = {"_node": pa.array(np.array(node, np.uint64).view(np.int64)), "_keys": pa.array(keys, pa.list_(pa.int64())), "_size": pa.array(size, pa.int64())}
+        new = {"_fp": pa.array(np.array(prints, np.uint64).view(np.int64)), "_node": pa.array(np.array(node, np.uint64).view(np.int64)), "_keys": pa.array(keys, pa.list_(pa.int64())), "_size": pa.array(size, pa.int64())}
         return add_columns(batch, set(), new)
 
     return step
@@ -129,16 +140,27 @@ def _confirm(words: int, least: float):
 
 
 def sign(df: DataFrame, text: str = "text", words: int = 5) -> DataFrame:
-    """``df`` with ``_node``, ``_keys`` and ``_size`` of each text; to be written before use."""
-    made = {"_node": T.LongType(), "_keys": T.ArrayType(T.LongType()), "_size": T.LongType()}
-    return df.mapInArrow(per_batch(_sign(text, words), text), _schema(df, set(), made))
+    """``df`` with ``_fp``, ``_node``, ``_keys`` and ``_size`` of each text, and a number ``_row``; to be written before use."""
+    made = {"_fp": T.LongType(), "_node": T.LongType(), "_keys": T.ArrayType(T.LongType()), "_size": T.LongType()}
+    return df.mapInArrow(per_batch(_sign(text, words), text), _schema(df, set(), made)).withColumn("_row", F.monotonically_increasing_id())
+
+
+def _within_radius(signed: DataFrame) -> DataFrame:
+    """Links ``(u, v)`` between nodes whose fingerprints are equal or within the radius."""
+    prints = signed.groupBy(F.col("_node").alias("node")).agg(F.first("_fp").alias("fp"))
+    first, _ = materialize(prints.groupBy("fp").agg(F.min("node").alias("first")), "first-of-print")
+    equal = prints.join(first, "fp").where("node <> first").select(F.col("node").alias("u"), F.col("first").alias("v"))
+    near = simhash.links(first.select("fp"))
+    for side in ("u", "v"):
+        near = near.join(first.select(F.col("fp").alias(side), F.col("first").alias(f"{side}_node")), side)
+    return equal.unionByName(near.select(F.col("u_node").alias("u"), F.col("v_node").alias("v")))
 
 
 def groups(signed: DataFrame, text: str = "text", words: int = 5, least: float = 0.8, part: int = PART) -> DataFrame:
     """``(node, root)`` of every node of a written signed table that is linked to another."""
     keys = signed.groupBy(F.col("_node").alias("node")).agg(F.first("_keys").alias("keys")).select("node", F.explode("keys").alias("key"))
     stars = keys.repartition("key").sortWithinPartitions("key", "node").mapInArrow(_stars, "u long, v long").distinct()
-    loose = components(stars, "loose-groups").withColumnRenamed("root", "loose")
+    loose = components(stars.unionByName(_within_radius(signed)), "loose-groups").withColumnRenamed("root", "loose")
     sizes = signed.select(F.col("_node").alias("node"), F.col("_size").alias("size")).distinct()
     members, _ = materialize(sizes.join(loose, "node"), "loose-members")
     parts = members.groupBy("loose").agg(F.greatest(F.ceil(F.count(F.lit(1)) / part), F.ceil(F.sum("size") / PART_BYTES)).cast("int").alias("parts"))
@@ -150,3 +172,17 @@ def groups(signed: DataFrame, text: str = "text", words: int = 5, least: float =
     rows = met.join(texts.groupBy("node").agg(F.first("text").alias("text")), "node").select("grp", "side", "node", "text")
     links = rows.repartition("grp").sortWithinPartitions("grp", "side", "node").mapInArrow(_confirm(words, least), "u long, v long")
     return components(links.distinct(), "near-copies")
+
+
+def one_of_each(df: DataFrame, doc: str = "doc_id", text: str = "text", words: int = 5, least: float = 0.8) -> DataFrame:
+    """One row of each component of texts of similarity ``least`` or more: that with the smallest id.
+
+    Of different texts under that id that with the smallest hash stays, of equal rows the first as written.
+    """
+    signed, _ = materialize(sign(df, text, words), "signed")
+    rank = F.struct(F.col(doc).isNull().alias("a"), F.col(doc).alias("b"), F.xxhash64(text).alias("c"), F.col("_row").alias("d"))
+    # Copies of one text are many rows of one node, so their first is found before any join.
+    nodes = signed.groupBy(F.col("_node").alias("node")).agg(F.min(rank).alias("first"))
+    rooted = nodes.join(groups(signed, text, words, least), "node", "left").withColumn("root", F.coalesce("root", "node"))
+    stay = rooted.groupBy("root").agg(F.min("first").alias("first")).select(F.col("first.d").alias("_row"))
+    return signed.join(stay, "_row", "left_semi").select(*[f"`{c}`" for c in df.columns])

@@ -26,6 +26,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..plans.components import components
+from ..plans.skew import heavy_keys, join_heavy
 from ..session import materialize
 from .arrow import add_columns, group_labels, per_batch, whole_groups
 from .bpe import _schema
@@ -47,7 +48,11 @@ def fingerprint(text: str, words: int = 3) -> int:
     ends = ends.tolist()
     width = min(words, len(parts))
     digest, seed = xxhash.xxh64_intdigest, _SEED
-    hashes = np.array([digest(joined[a:b], seed) for a, b in zip(starts, ends[width - 1 :], strict=False)], "<u8")
+    return majority(np.array([digest(joined[a:b], seed) for a, b in zip(starts, ends[width - 1 :], strict=False)], "<u8"))
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits set in over half of the hashes."""
     ones = np.zeros(64, np.int64)
     for at in range(0, len(hashes), 1 << 16):
         part = hashes[at : at + (1 << 16)]
@@ -143,7 +148,8 @@ def near_duplicates(df: DataFrame, doc: str = "doc_id", text: str = "text", word
     rooted = first.join(roots, "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     lowest = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
     classes = rooted.join(lowest, "root").select("fp", "component_id")
-    return docs.join(classes, "fp").select(F.col("doc_id").alias(doc), "fp", "component_id")
+    heavy, _ = materialize(heavy_keys(docs, "fp", docs.count()), "heavy-prints")
+    return join_heavy(docs, classes, "fp", heavy, F.monotonically_increasing_id()).select(F.col("doc_id").alias(doc), "fp", "component_id")
 
 
 def hex_fingerprints(df: DataFrame) -> DataFrame:

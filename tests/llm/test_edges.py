@@ -69,15 +69,26 @@ def test_stages(spark, sf, docs, name):
         assert got.columns == corpus_pipeline.COLUMNS
     ids = sorted((r["doc_id"] or -1) for r in got.collect())
     if name == "simhash":
-        assert ids == [-1, 1, 3, 4, 4, 5]
+        assert ids == [-1, 1, 3, 4, 5]
     else:
         assert ids == sorted((r[0] or -1) for r in ROWS)
     assert stage(spark, docs.limit(0), sf).count() == 0
 
 
+def test_one_row_of_each_group_stays(spark, sf):
+    """Equal rows, null ids and different texts under one id."""
+    long = " ".join(f"w{i}" for i in range(100))
+    rows = [(4, "same text")] * 5 + [(None, "same text"), (None, "only here"), (None, "Only  here"), (7, long), (7, long + " more"), (9, "other"), (9, "else"), (None, None)]
+    df = spark.createDataFrame([(i, t, "en", "s", 0) for i, t in rows], SCHEMA).repartition(4)
+    got = corpus_pipeline.keep_one_of_each_group(spark, df, sf).collect()
+    assert sorted((r["doc_id"] or -1, (r["text"] or "").lower().split()[:2]) for r in got) == [(-1, []), (-1, ["only", "here"]), (4, ["same", "text"]), (7, ["w0", "w1"]), (9, ["else"]), (9, ["other"])]
+
+
 def test_pipeline_against_brute_force(spark, sf):
+    import itertools
+
     import pyarrow as pa
-    from test_operators import literal_components, literal_fingerprint
+    from test_near_copies import jaccard
 
     docs = table(spark, sf, "documents")
     model = toxicity.fit(docs, table(spark, sf, "labels"))
@@ -91,13 +102,25 @@ def test_pipeline_against_brute_force(spark, sf):
             seen.setdefault(key(line), set()).add(i)
     common = {k for k, ids in seen.items() if k and len(ids) >= 10}
     texts = {i: "\n".join(x for x in t.split("\n") if key(x) not in common) for i, t in texts.items()}
-    groups = literal_components({i: literal_fingerprint(t) for i, t in texts.items()})
-    texts = {i: t for i, t in texts.items() if groups[i] == i}
+    root = {i: i for i in texts}
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for a, b in itertools.combinations(sorted(texts), 2):
+        x, y = texts[a].split(), texts[b].split()
+        near = not x and not y if not x or not y else 0.5 <= len(x) / len(y) <= 2 and jaccard(texts[a], texts[b]) >= corpus_pipeline.NEAR
+        if near:
+            x, y = find(a), find(b)
+            root[max(x, y)] = min(x, y)
+    texts = {i: t for i, t in texts.items() if find(i) == i}
+    spans = {r["doc_id"]: sorted((s["start"], s["end"]) for s in r["spans"]) for r in secret_scan.scan(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
     lengths = {}
     for i, t in texts.items():
-        spans = sorted((s["start"], s["end"]) for s in secret_scan.scan(spark.createDataFrame([(t,)], "text string")).first()["spans"]) if secret_scan.base_spans(t) else []
         out, done = [], 0
-        for a, b in spans:
+        for a, b in spans[i]:
             if a >= done:
                 out += [t[done:a], corpus_pipeline.MARK]
             done = max(done, b)
