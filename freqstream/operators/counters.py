@@ -11,7 +11,7 @@ from __future__ import annotations
 from math import ceil
 from fractions import Fraction
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import snapshots
@@ -33,52 +33,74 @@ def capacity(sigma, lam, gamma: int) -> int:
 # ---- one snapshot -----------------------------------------------------------------------------------
 
 
+def _near(ones: DataFrame, first: int, t: int, by: list[str] | None = None) -> tuple[DataFrame, DataFrame]:
+    """Ranks of the 1s at positions ``first``..``t`` among all 1s of their group, and ``(by, before, total)``.
+
+    Only those 1s are shuffled and sorted; the ones before are counted.
+    """
+    by = by or []
+    upto = ones.where(F.col("pos") <= t)
+    counts = upto.groupBy(*by).agg(F.count_if(F.col("pos") < first).alias("before"), F.count(F.lit(1)).alias("total"))
+    ranked = ordinal.rank(upto.where(F.col("pos") >= first).select(*by, "pos"), by)
+    if by:
+        met = ranked.alias("r").join(counts.select(*by, "before").alias("c"), [F.col("r." + k).eqNullSafe(F.col("c." + k)) for k in by])
+    else:
+        met = ranked.alias("r").crossJoin(F.broadcast(counts.select("before").alias("c")))
+    return met.select(*[F.col("r." + k).alias(k) for k in [*by, "pos"]], (F.col("c.before") + F.col("r.rank")).alias("rank")), counts
+
+
 def definitional(ones: DataFrame, gamma: int, n: int, t: int) -> DataFrame:
     """The snapshot with its rest cut to the window: ``(q, rest, value, m)``."""
-    ranked = ordinal.rank(ones.where(F.col("pos") <= t), [])
     first = t - n + 1
-    marked = ranked.select("pos", "rank", snapshots.block_of(F.col("pos"), gamma).alias("block"))
-    last = marked.agg(F.coalesce(F.max(F.when(F.col("rank") % gamma == 0, F.col("rank"))), F.lit(0)).alias("last"))
-    held = marked.where((F.col("rank") % gamma == 0) & (F.col("block") * gamma >= first)).agg(F.sort_array(F.collect_list("block")).alias("q"))
-    inside = marked.where(F.col("pos") >= first).crossJoin(F.broadcast(last))
-    rest = inside.agg(F.count_if(F.col("rank") > F.col("last")).alias("rest"), F.count(F.lit(1)).alias("m"))
-    return held.crossJoin(F.broadcast(rest)).select("q", "rest", (gamma * F.size("q") + F.col("rest")).alias("value"), "m")
+    ranked, counts = _near(ones, first - gamma + 1, t)
+    block, rank = snapshots.block_of(F.col("pos"), gamma), F.col("rank")
+    marked = ranked.crossJoin(F.broadcast(counts.select((F.col("total") - F.col("total") % gamma).alias("last"))))
+    held = F.sort_array(F.collect_list(F.when((rank % gamma == 0) & (block * gamma >= first), block)))
+    inside = F.col("pos") >= first
+    out = marked.agg(held.alias("q"), F.count_if(inside & (rank > F.col("last"))).alias("rest"), F.count_if(inside).alias("m"))
+    return out.select("q", "rest", (gamma * F.size("q") + F.col("rest")).alias("value"), "m")
 
 
 def carry_form(ones: DataFrame, gamma: int, n: int, t: int) -> DataFrame:
     """The snapshot with its phase: ``(q, carry, value)``."""
-    ranked = ordinal.rank(ones.where(F.col("pos") <= t), [])
+    first = t - n + 1
+    ranked, counts = _near(ones, first - gamma + 1, t)
     block = snapshots.block_of(F.col("pos"), gamma)
-    kept = (F.col("rank") % gamma == 0) & (block * gamma >= t - n + 1)
-    out = ranked.agg(F.sort_array(F.collect_list(F.when(kept, block))).alias("q"), (F.count(F.lit(1)) % gamma).alias("carry"))
+    kept = (F.col("rank") % gamma == 0) & (block * gamma >= first)
+    out = ranked.agg(F.sort_array(F.collect_list(F.when(kept, block))).alias("q")).crossJoin(F.broadcast(counts.select((F.col("total") % gamma).alias("carry"))))
     return out.select("q", "carry", (gamma * F.size("q") + F.col("carry")).alias("value"))
 
 
 # ---- many counters at once, in closed form ----------------------------------------------------------
 
 
-def closed_form(ones: DataFrame, levels: DataFrame, n: int, t: int, by: list[str] | None = None) -> DataFrame:
+def closed_form(ones: DataFrame, levels: DataFrame, n: int, t: int | list[int], by: list[str] | None = None) -> DataFrame:
     """Value and overflow of every level (columns level, gamma, cap) for each group ``by``.
 
-    Ranks need every 1 once; only those whose block can reach into the window go on to the levels, and of
-    these only the sampled ones become rows.
+    Only 1s whose block can reach into the window are ranked and go on to the levels, and of these only the
+    sampled ones become rows; the ones before are counted.  With a list of times, all are answered in the same pass
+    and ``t`` is a column.
     """
     by = by or []
-    spark = ones.sparkSession
+    ends = [t] if isinstance(t, int) else sorted(set(t))
     plan = [r for r in levels.collect()]  # a ladder: logarithmically many rows
     widest = max(r["gamma"] for r in plan)
-    upto = ones.where(F.col("pos") <= t)
-    ranked = ordinal.rank(upto.select(*by, "pos"), by)
-    table = F.array(*[F.struct(F.lit(r["level"]).alias("level"), F.lit(r["gamma"]).cast("long").alias("gamma"), F.lit(r["cap"]).cast("long").alias("cap")) for r in plan])
-    near = ranked.where(F.col("pos") > t - n - widest)
-    sampled = F.filter(table, lambda x: (F.col("rank") % x["gamma"] == 0) & (snapshots.block_of(F.col("pos"), x["gamma"]) * x["gamma"] >= t - n + 1))
-    blocks = near.select(*by, F.explode(sampled).alias("x")).groupBy(*by, F.col("x.level").alias("level")).agg(F.count(F.lit(1)).alias("blocks"))
-    totals = upto.groupBy(*by).agg(F.count(F.lit(1)).alias("total"))
-    grid = totals.select(*by, "total", F.explode(table).alias("x")).select(*by, "total", "x.level", "x.gamma", "x.cap")
-    met = grid.alias("g").join(blocks.alias("b"), [F.col("g." + c).eqNullSafe(F.col("b." + c)) for c in [*by, "level"]], "left")
+    ranked, totals = _near(ones, ends[0] - n - widest + 1, ends[-1], by)
+    cells = [(r, e) for e in ends for r in plan]
+    table = F.array(*[F.struct(F.lit(e).cast("long").alias("t"), F.lit(r["level"]).alias("level"), F.lit(r["gamma"]).cast("long").alias("gamma"), F.lit(r["cap"]).cast("long").alias("cap")) for r, e in cells])
+    sampled = F.filter(table, lambda x: (F.col("pos") <= x["t"]) & (F.col("rank") % x["gamma"] == 0) & (snapshots.block_of(F.col("pos"), x["gamma"]) * x["gamma"] >= x["t"] - n + 1))
+    blocks = ranked.select(*by, F.explode(sampled).alias("x")).groupBy(*by, F.col("x.t").alias("t"), F.col("x.level").alias("level")).agg(F.count(F.lit(1)).alias("blocks"))
+    if len(ends) > 1:
+        counted = F.array(*[F.struct(F.lit(e).cast("long").alias("t"), F.count_if(F.col("pos") <= e).alias("total")) for e in ends])
+        totals = ones.where(F.col("pos") <= ends[-1]).groupBy(*by).agg(counted.alias("_all")).select(*by, F.inline("_all")).where("total > 0")
+    else:
+        totals = totals.where("total > 0").select(*by, F.lit(ends[0]).cast("long").alias("t"), "total")
+    grid = totals.select(*by, "t", "total", F.explode(F.filter(table, lambda x: x["t"] == F.col("t"))).alias("x")).select(*by, "t", "total", "x.level", "x.gamma", "x.cap")
+    met = grid.alias("g").join(blocks.alias("b"), [F.col("g." + c).eqNullSafe(F.col("b." + c)) for c in [*by, "t", "level"]], "left")
     size = F.coalesce(F.col("b.blocks"), F.lit(0))
-    out = met.select(*[F.col("g." + c) for c in [*by, "level", "gamma", "cap"]], size.alias("blocks"), (F.col("total") % F.col("gamma")).alias("carry"))
-    return out.select(*by, "level", "gamma", "cap", "blocks", "carry", (F.col("gamma") * F.col("blocks") + F.col("carry")).alias("value"), (F.col("blocks") > F.col("cap")).alias("overflowed"))
+    named = [*by, *([] if isinstance(t, int) else ["t"]), "level", "gamma", "cap"]
+    out = met.select(*[F.col("g." + c) for c in named], size.alias("blocks"), (F.col("total") % F.col("gamma")).alias("carry"))
+    return out.select(*named, "blocks", "carry", (F.col("gamma") * F.col("blocks") + F.col("carry")).alias("value"), (F.col("blocks") > F.col("cap")).alias("overflowed"))
 
 
 # ---- incremental state ------------------------------------------------------------------------------
@@ -91,6 +113,36 @@ def new_state(keys: DataFrame, n: int, t: int) -> DataFrame:
     return keys.select(*names, F.col("gamma").cast("long").alias("gamma"), F.col("cap").cast("long").alias("cap"), F.lit(n).cast("long").alias("n"), F.lit(t).cast("long").alias("t"), F.lit(1).cast("long").alias("cov_start"), none.alias("q"), F.lit(0).cast("long").alias("carry"), F.lit(0).cast("long").alias("last_pos"))
 
 
+def sampled_ones(state: DataFrame, ranked: DataFrame, keys: list[str], stream: list[str]) -> DataFrame:
+    """``(keys, block)`` of the sampled 1s of a minibatch, one row for each counter that samples it.
+
+    A counter with key columns beyond its stream's is one level of a ladder.  A ladder's levels are few; they are
+    carried as an array, of which each 1 keeps those that sample it, so that nothing is made that a filter drops.
+    Of a capped counter only the newest cap + 1 can matter, and each task keeps no more of its own.
+    """
+    hit = lambda carry, gamma: (carry + F.col("rank")) % gamma == 0
+    if keys == stream:
+        met = ranked.alias("r").join(state.select(*keys, "gamma", "carry").alias("s"), [F.col(f"r.{c}").eqNullSafe(F.col(f"s.{c}")) for c in keys])
+        met = met.select(*[F.col("s." + c).alias(c) for c in keys], "r.pos", "r.rank", "s.gamma", "s.carry").where(hit(F.col("carry"), F.col("gamma")))
+        return met.select(*keys, snapshots.block_of(F.col("pos"), F.col("gamma")).alias("block"))
+    inner = [c for c in keys if c not in stream]
+    level = F.struct(*inner, "gamma", "carry")
+    if stream:
+        own = state.groupBy(*stream).agg(F.collect_list(level).alias("_levels"))
+        met = ranked.alias("r").join(F.broadcast(own).alias("s"), [F.col(f"r.{c}").eqNullSafe(F.col(f"s.{c}")) for c in stream]).select("r.*", "s._levels")
+    else:
+        rows = state.select(*inner, "gamma", "carry").collect()
+        kinds = {c: state.schema[c].dataType for c in [*inner, "gamma", "carry"]}
+        met = ranked.withColumn("_levels", F.array(*[F.struct(*[F.lit(r[c]).cast(k).alias(c) for c, k in kinds.items()]) for r in rows]))
+    kept = met.select(*stream, "pos", F.explode(F.filter("_levels", lambda x: hit(x["carry"], x["gamma"]))).alias("x"))
+    fresh = kept.select(*stream, "pos", "x.*").select(*keys, "pos", snapshots.block_of(F.col("pos"), F.col("gamma")).alias("block"))
+    caps = state.agg(F.max("cap"), F.count_if(F.col("cap").isNull())).first()
+    if caps[0] is None or caps[1]:
+        return fresh.select(*keys, "block")
+    newest = Window.partitionBy(*keys).orderBy(F.desc("pos"))
+    return fresh.withColumn("_r", F.row_number().over(newest)).where(F.col("_r") <= caps[0] + 1).select(*keys, "block")
+
+
 def advance(state: DataFrame, ranked: DataFrame, counts: DataFrame, keys: list[str], stream: list[str], mu: int) -> DataFrame:
     """All counters after a minibatch of ``mu`` positions.
 
@@ -98,13 +150,14 @@ def advance(state: DataFrame, ranked: DataFrame, counts: DataFrame, keys: list[s
     ``stream`` names the key columns that a 1 belongs to; a counter may have more (its level), and then meets
     the 1s of its stream.  Only sampled 1s are grouped.
     """
-    on = lambda a, b: [F.col(f"{a}.{c}").eqNullSafe(F.col(f"{b}.{c}")) for c in stream]
-    small = state.select(*keys, "gamma", "carry").alias("s")
-    met = ranked.alias("r").join(F.broadcast(small) if not stream else small, on("r", "s") or F.lit(True))
-    sampled = met.where((F.col("s.carry") + F.col("r.rank")) % F.col("s.gamma") == 0)
-    fresh = sampled.groupBy(*[F.col("s." + c).alias(c) for c in keys]).agg(F.sort_array(F.collect_list(snapshots.block_of(F.col("r.pos"), F.col("s.gamma")))).alias("fresh"))
-    with_counts = state.alias("s").join(F.broadcast(counts).alias("c") if not stream else counts.alias("c"), on("s", "c") or F.lit(True), "left")
-    with_counts = with_counts.select("s.*", F.coalesce(F.col("c.ones"), F.lit(0)).alias("ones"), F.col("c.last").alias("last"))
+    sampled = sampled_ones(state, ranked, keys, stream)
+    fresh = sampled.groupBy(*keys).agg(F.sort_array(F.collect_list("block")).alias("fresh"))
+    if stream:
+        with_counts = state.alias("s").join(counts.alias("c"), [F.col(f"s.{c}").eqNullSafe(F.col(f"c.{c}")) for c in stream], "left")
+        with_counts = with_counts.select("s.*", F.coalesce(F.col("c.ones"), F.lit(0)).alias("ones"), F.col("c.last").alias("last"))
+    else:
+        row = counts.first()
+        with_counts = state.withColumns({"ones": F.lit(row["ones"] if row else 0).cast("long"), "last": F.lit(row["last"] if row else None).cast("long")})
     both = with_counts.alias("s").join(fresh.alias("f"), [F.col(f"s.{c}").eqNullSafe(F.col(f"f.{c}")) for c in keys], "left")
     now = F.col("s.t") + mu
     q = F.concat("s.q", F.coalesce(F.col("f.fresh"), F.array().cast("array<long>")))

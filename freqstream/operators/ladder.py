@@ -53,6 +53,14 @@ def count_last_n(stream: DataFrame, bit: Column, n: int, eps, t: int | None = No
     return picked.withColumn("as_of_pos", F.lit(t).cast("long"))
 
 
+def count_at(stream: DataFrame, bit: Column, n: int, eps, ends: list[int]) -> DataFrame:
+    """``count_last_n`` as of each position of ``ends``, in one pass."""
+    values = counters.closed_form(segments.compact(stream, bit), level_table(stream.sparkSession, eps, n), n, [*ends, max(ends)], None)
+    picked = pick(values, ["t"])
+    asked = stream.sparkSession.createDataFrame([(e,) for e in sorted(set(ends))], "t long")
+    return asked.join(picked, "t", "left").select(F.coalesce("est", F.lit(0)).alias("est"), "level", F.col("t").alias("as_of_pos"))
+
+
 def count_all(stream: DataFrame, bit: Column) -> DataFrame:
     """Number of 1s of the whole stream; exact."""
     return segments.norm0(stream, bit)

@@ -257,11 +257,7 @@ def basic_count_every_batch(spark, sf):
     ev = streams.events(spark, sf)
     t = ordinal.length(ev)
     ends = [t * i // 5 for i in range(1, 6)]
-    parts = [ladder.count_last_n(ev, streams.error_bit(), 2000, 0.1, e) for e in ends]
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out
+    return ladder.count_at(ev, streams.error_bit(), 2000, 0.1, ends)
 
 
 @query
