@@ -17,8 +17,19 @@ def family(d: int, seed: int) -> list[tuple[int, int, int]]:
     return [(rng.randrange(1, PRIME), rng.randrange(1, PRIME), rng.randrange(PRIME)) for _ in range(d)]
 
 
+#: The key of null, which no other item has.
+NULL_KEY = 1 << 60
+
+
 def key_of(item: Column, kind: str) -> Column:
-    """A key of 60 bits: integers in 0..2**60-1 as they are, else the first 15 hex digits of the text's MD5."""
+    """A key of 60 bits: integers in 0..2**60-1 as they are, else the first 15 hex digits of the text's MD5.
+
+    Null is an item like any other, with a key of its own.
+    """
+    return F.when(item.isNull(), F.lit(NULL_KEY)).otherwise(_key_of_some(item, kind))
+
+
+def _key_of_some(item: Column, kind: str) -> Column:
     if kind in ("tinyint", "smallint", "int", "bigint"):
         x = item.cast("long")
         return F.when(x.between(0, (1 << 60) - 1), x).otherwise(F.raise_error(F.lit("integer keys must lie in 0..2**60-1")).cast("long"))

@@ -110,18 +110,70 @@ def sampling_counter_seq(ones: DataFrame, gamma: int, n: int, t: int) -> DataFra
     return one_task(ones.where(F.col("pos") <= t), ["pos"], work, "q array<long>, carry long, value long")
 
 
+class SlidingSummary:
+    """Windowed frequencies one item at a time, with at most ``size`` sampling counters.
+
+    An item with a counter, or room for one, is counted; otherwise every counter gives up its newest 1, as the
+    whole-stream summary does, and counters without any left go.  Blocks that the window has left expire with the
+    front of one queue of all blocks, so an item costs a constant but for what others paid in.
+    """
+
+    def __init__(self, eps, n: int):
+        eps = Fraction(str(eps))
+        self.size, self.gamma, self.n, self.t = ceil(8 / eps), counters.block_length(eps * n / 4), n, 0
+        self.blocks: dict = {}
+        self.carry: dict = {}
+        self.ends: deque = deque()
+        self.most = 0
+
+    def add(self, item, pos: int) -> None:
+        self.expire(pos)
+        if item not in self.carry and len(self.carry) >= self.size:
+            for other in list(self.carry):
+                self._give_up(other)
+            return
+        self.carry[item] = self.carry.get(item, 0) + 1
+        self.blocks.setdefault(item, deque())
+        if self.carry[item] == self.gamma:
+            block = (pos - 1) // self.gamma + 1
+            self.blocks[item].append(block)
+            self.ends.append((block, item))
+            self.carry[item] = 0
+        self.most = max(self.most, len(self.carry))
+
+    def _give_up(self, item) -> None:
+        if not self.carry[item]:
+            self.blocks[item].pop()
+            self.carry[item] = self.gamma
+        self.carry[item] -= 1
+        self._drop_if_empty(item)
+
+    def _drop_if_empty(self, item) -> None:
+        if not self.carry[item] and not self.blocks[item]:
+            del self.carry[item], self.blocks[item]
+
+    def expire(self, t: int) -> None:
+        """Blocks that end before the window; those given up since are no longer held."""
+        self.t = t
+        while self.ends and self.ends[0][0] * self.gamma < t - self.n + 1:
+            block, item = self.ends.popleft()
+            if item in self.blocks and self.blocks[item] and self.blocks[item][0] == block:
+                self.blocks[item].popleft()
+                self._drop_if_empty(item)
+
+    def estimates(self) -> list[tuple]:
+        return [(x, max(0, self.gamma * len(self.blocks[x]) + c - 2 * (self.gamma - 1))) for x, c in self.carry.items()]
+
+
 def sliding_seq(stream: DataFrame, eps, n: int, t: int) -> DataFrame:
-    """Windowed frequencies with a sampling counter for each item of the window, one item at a time."""
-    gamma = counters.block_length(Fraction(str(eps)) * n)
+    """Windowed frequencies by ``SlidingSummary``."""
 
     def work(rows):
-        seen: dict = {}
+        own = SlidingSummary(eps, n)
         for item, pos in rows:
-            seen.setdefault(item, []).append(pos)
-        for item, ones in seen.items():
-            if ones[-1] > t - n:
-                q, carry = sampling_counter(ones, gamma, n, t)
-                yield item, max(0, gamma * len(q) + carry - 2 * (gamma - 1))
+            own.add(item, pos)
+        own.expire(t)
+        return own.estimates()
 
     kind = stream.schema["item"].dataType.simpleString()
     return one_task(stream.where(F.col("pos") <= t), ["item", "pos"], work, f"item {kind}, est long")
@@ -263,23 +315,50 @@ def independent(stream: DataFrame, size: int, p: int, t: int) -> DataFrame:
     return cut.repartition(p, "part").sortWithinPartitions("part", "pos").mapInArrow(run, schema)
 
 
+def independent_of_histograms(stream: DataFrame, size: int, p: int, t: int) -> DataFrame:
+    """``independent`` with each summary made from the histogram of its run, which all tasks share in counting."""
+    cut = stream.select("item", F.expr(f"cast((pos - 1) * {p} div {max(1, t)} as int)").alias("part"))
+    return _cut_back(cut.groupBy("part", "item").agg(F.count(F.lit(1)).alias("v")), size)
+
+
+def _cut_back(totals: DataFrame, size: int) -> DataFrame:
+    """At most ``size`` rows of each part of ``(part, item, v)``, less the next largest value."""
+    own = Window.partitionBy("part")
+    some = totals.withColumn("r", F.row_number().over(own.orderBy(F.desc("v"), "item"))).where(F.col("r") <= size + 1)
+    met = some.withColumn("phi", F.coalesce(F.max(F.when(F.col("r") == size + 1, F.col("v"))).over(own), F.lit(0)))
+    return met.where("v > phi").select("part", "item", (F.col("v") - F.col("phi")).alias("est"))
+
+
 def merge_flat(summaries: DataFrame, size: int) -> DataFrame:
     """All summaries added and cut back at one node."""
     return frequencies.augment(None, summaries.select("item", F.col("est").alias("freq")), size)
 
 
-def merge_tree(summaries: DataFrame, size: int, p: int) -> DataFrame:
-    """Pairs of summaries added and cut back, in rounds of halving."""
-    now = summaries
+def merge_rounds(summaries: DataFrame, size: int, p: int) -> list[DataFrame]:
+    """The summaries ``(part, item, est)`` before each round of the tree, and at its root."""
+    out = [summaries]
     while p > 1:
         p = (p + 1) // 2
-        totals = now.withColumn("part", F.expr("part div 2")).groupBy("part", "item").agg(F.sum("est").alias("v"))
-        order = Window.partitionBy("part").orderBy(F.desc("v"), "item")
-        ranked = totals.withColumn("r", F.row_number().over(order))
-        cut = ranked.where(F.col("r") == size + 1).select("part", F.col("v").alias("phi"))
-        met = totals.join(F.broadcast(cut), "part", "left").withColumn("phi", F.coalesce("phi", F.lit(0)))
-        now = met.where("v > phi").select("part", "item", (F.col("v") - F.col("phi")).alias("est"))
-    return now.select("item", "est")
+        out.append(_cut_back(out[-1].groupBy(F.expr("part div 2").alias("part"), "item").agg(F.sum("est").alias("v")), size))
+    return out
+
+
+def merge_tree(summaries: DataFrame, size: int, p: int) -> DataFrame:
+    """Pairs of summaries added and cut back, in rounds of halving."""
+    return merge_rounds(summaries, size, p)[-1].select("item", "est")
+
+
+def merge_cost(summaries: DataFrame, size: int, p: int) -> DataFrame:
+    """One row: summaries' rows, rows that one node reads flat, rounds of the tree, and the rows that the busiest node of
+    each round reads, one after the other."""
+    rounds = merge_rounds(summaries, size, p)
+    out = summaries.agg(F.lit(p).alias("p"), F.count(F.lit(1)).alias("rows_held"), F.count(F.lit(1)).alias("rows_flat"), F.lit(len(rounds) - 1).alias("rounds"))
+    deep = None
+    for before in rounds[:-1]:
+        most = before.groupBy(F.expr("part div 2").alias("node")).agg(F.count(F.lit(1)).alias("n")).agg(F.max("n").alias("n"))
+        deep = most if deep is None else deep.unionByName(most)
+    path = deep.agg(F.sum("n").alias("rows_on_path")) if deep is not None else summaries.agg(F.lit(0).cast("long").alias("rows_on_path"))
+    return out.crossJoin(F.broadcast(path))
 
 
 def sampled_hitters(stream: DataFrame, rate: float, phi: float, m: int, seed: int = 1) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from fractions import Fraction
 from math import ceil
 
@@ -42,22 +43,28 @@ def summary_size(eps) -> int:
     return ceil(1 / Fraction(str(eps)))
 
 
-def summarize(df: DataFrame, eps, item: str = "item") -> DataFrame:
+def summarize(df: DataFrame, eps, item: str = "item", null_as_item: bool = True) -> DataFrame:
     """The summary of one table: every estimate in [f - eps m, f]."""
     check_eps(eps)
-    return augment(None, segments.histogram(df, item), summary_size(eps))
+    return augment(None, segments.histogram(df, item, null_as_item), summary_size(eps))
 
 
 class InfiniteFrequency:
-    """Frequencies over the whole stream, a minibatch at a time; state is at most 1/eps rows."""
+    """Frequencies over the whole stream, a minibatch at a time; state is at most 1/eps rows.
 
-    def __init__(self, eps):
+    Null is an item unless ``null_as_item`` is False; its occurrences count as positions either way.  Before the
+    first minibatch, and after empty ones alone, there are no estimates; ``kind`` is the type that items then have.
+    """
+
+    def __init__(self, eps, kind: str = "string", null_as_item: bool = True):
         check_eps(eps)
-        self.size, self.m, self.state, self.path = summary_size(eps), 0, None, None
+        self.size, self.m, self.path, self.null_as_item = summary_size(eps), 0, None, null_as_item
+        self.state: DataFrame = SparkSession.active().createDataFrame([], f"item {kind}, est long")
 
     def process(self, batch: DataFrame, mu: int | None = None, item: str = "item") -> None:
         mu = batch.count() if mu is None else mu
-        self.state, path = materialize(augment(self.state, segments.histogram(batch, item), self.size), "summary", [self.path] if self.path else [])
+        state = self.state if self.path else None
+        self.state, path = materialize(augment(state, segments.histogram(batch, item, self.null_as_item), self.size), "summary", [self.path] if self.path else [])
         self.m, self.path = self.m + mu, path
 
     def estimates(self) -> DataFrame:
@@ -119,16 +126,27 @@ def sift(batch: DataFrame, survivors: DataFrame, size: int) -> DataFrame:
 
     There are at most ``size`` survivors by construction, which is the bound that the broadcast rests on.
     """
-    kept = survivors.select("item")
-    return batch.select("item", "pos").join(F.broadcast(kept) if size <= BROADCAST_SURVIVORS else kept, "item", "left_semi")
+    return _only(batch.select("item", "pos"), survivors.select("item"), size)
+
+
+def _only(df: DataFrame, few: DataFrame, size: int) -> DataFrame:
+    """Rows of ``df`` with an item of ``few`` (at most ``size`` rows), and what else ``few`` says of it; null is an item."""
+    few = few.withColumnRenamed("item", "_i")
+    met = df.alias("d").join(F.broadcast(few) if size <= BROADCAST_SURVIVORS else few, F.col("d.item").eqNullSafe(F.col("_i")))
+    return met.drop("_i")
 
 
 class Sliding:
-    """Shared parts of the three versions: estimates in [f - eps n, f] over the last ``n`` items."""
+    """Shared parts of the three versions: estimates in [f - eps n, f] over the last ``n`` items.
+
+    Null is an item unless ``null_as_item`` is False; its occurrences count as positions either way.  Where ``noting``
+    is set, ``work`` holds of each minibatch its items, those that were ranked by item, and the counters and words kept.
+    """
 
-    def __init__(self, spark: SparkSession, eps, n: int):
+    def __init__(self, spark: SparkSession, eps, n: int, kind: str = "string", null_as_item: bool = True):
         check_eps(eps)
-        self.spark, self.eps, self.n, self.t = spark, Fraction(str(eps)), n, 0
+        self.spark, self.eps, self.n, self.t, self.null_as_item = spark, Fraction(str(eps)), n, 0, null_as_item
+        self.kind, self.noting, self.work = kind, False, []
         self.state: DataFrame | None = None
         self.path: str | None = None
         self._shape()
@@ -136,9 +154,12 @@ class Sliding:
     def _shape(self) -> None:
         self.size, self.gamma = ceil(8 / self.eps), counters.block_length(self.eps * self.n / 4)
 
-    def _keep(self, state: DataFrame, mu: int) -> None:
+    def _keep(self, state: DataFrame, mu: int, ranked: Callable[[], int]) -> None:
         self.state, path = materialize(state, "sliding", [self.path] if self.path else [])
         self.t, self.path = self.t + mu, path
+        if self.noting:
+            kept = self.state.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.size("q") + 7), F.lit(0))).first()
+            self.work.append({"items": mu, "ranked": ranked(), "counters": kept[0], "words": kept[1]})
 
     def _with_new(self, items: DataFrame) -> DataFrame:
         """Counters of ``items``: known ones as they are, others empty from now on."""
@@ -157,6 +178,9 @@ class Sliding:
     def process(self, batch: DataFrame, mu: int) -> None:
         """Take in the next ``mu`` items, given as (item, pos)."""
         batch = batch.select("item", "pos")
+        batch = batch if self.null_as_item else batch.where(F.col("item").isNotNull())
+        if not mu:
+            return
         if mu >= self.n:
             # Only the last n items can matter: start anew with them.
             self.state = None
@@ -166,6 +190,8 @@ class Sliding:
         self._process(batch, mu)
 
     def estimates(self) -> DataFrame:
+        if self.state is None:
+            return self.spark.createDataFrame([], f"item {self.kind}, est long, as_of_pos long")
         est = snapshots.estimate(F.col("q"), F.col("carry"), F.col("gamma"))
         return self.state.select("item", est.alias("est"), F.lit(self.t).cast("long").alias("as_of_pos"))
 
@@ -179,11 +205,9 @@ class Sliding:
 class SlidingBasic(Sliding):
     """Version 1: a counter for every item seen in the window; counters of absent items wait.
 
-    State may reach the window's length, so it is offered for comparison; ``max_items`` guards it.
+    State may reach the window's length, so it is offered for comparison.
     """
 
-    max_items = 10_000_000
-
     def _shape(self) -> None:
         size = ceil(1 / self.eps)
         self.size, self.gamma = size, counters.block_length(Fraction(self.n, size))
@@ -191,9 +215,7 @@ class SlidingBasic(Sliding):
     def _process(self, batch: DataFrame, mu: int) -> None:
         ranked, counted = counters.batch_ones(batch, ["item"])
         state = counters.advance(self._with_new(counted.select("item")), ranked, counted, ["item"], ["item"], mu)
-        self._keep(self._alive(state), mu)
-        if self.state.count() > self.max_items:
-            raise MemoryError("more items in the window than this version is meant to hold")
+        self._keep(self._alive(state), mu, lambda: mu)
 
 
 class SlidingBounded(Sliding):
@@ -202,7 +224,7 @@ class SlidingBounded(Sliding):
     def _process(self, batch: DataFrame, mu: int) -> None:
         ranked, counted = counters.batch_ones(batch, ["item"])
         state = counters.advance(self._with_new(counted.select("item")), ranked, counted, ["item"], ["item"], mu)
-        self._keep(prune(self._alive(state), self.size), mu)
+        self._keep(prune(self._alive(state), self.size), mu, lambda: mu)
 
 
 class SlidingEfficient(Sliding):
@@ -215,10 +237,10 @@ class SlidingEfficient(Sliding):
         # Ranks, chunk counts and totals all read the sifted rows: written once, not sifted three times.
         sifted, sifted_path = materialize(sift(batch, survivors, self.size), "sifted")
         ranked, counted = counters.batch_ones(sifted, ["item"])
-        known = self._with_new(survivors.select("item")).join(F.broadcast(survivors.select("item", "phi")), "item")
-        moved = counters.advance(known.drop("phi"), ranked, counted, ["item"], ["item"], mu)
-        lowered = counters.decrement(moved.join(F.broadcast(survivors.select("item", "phi")), "item"), F.col("phi")).drop("phi")
-        self._keep(lowered, mu)
+        known = _only(self._with_new(survivors.select("item")), survivors.select("item"), self.size)
+        moved = counters.advance(known, ranked, counted, ["item"], ["item"], mu)
+        lowered = counters.decrement(_only(moved, survivors.select("item", "phi"), self.size), F.col("phi")).drop("phi")
+        self._keep(lowered, mu, sifted.count)
         discard(self.spark, cut_path)
         discard(self.spark, sifted_path)
 
@@ -226,12 +248,20 @@ class SlidingEfficient(Sliding):
 def run(method: Sliding, stream: DataFrame, mu: int, t: int | None = None) -> Sliding:
     """Feed a stored stream (item, pos) to a method, ``mu`` items at a time."""
     t = ordinal.length(stream) if t is None else t
-    for start in range(0, t, mu):
+    method.kind = stream.schema["item"].dataType.simpleString()
+    for start in range(0, t, max(1, mu)):
         stop = min(start + mu, t)
         method.process(stream.where(F.col("pos").between(start + 1, stop)), stop - start)
     return method
 
 
+def compare(estimates: DataFrame, exact: DataFrame) -> DataFrame:
+    """``(item, f, est)`` for every item of either side; 0 where a side has none."""
+    met = exact.alias("x").join(estimates.select(F.col("item").alias("_i"), "est", F.lit(True).alias("_told")), F.col("x.item").eqNullSafe(F.col("_i")), "full")
+    item = F.when(F.col("freq").isNotNull(), F.col("x.item")).otherwise(F.col("_i"))
+    return met.select(item.alias("item"), F.coalesce("freq", F.lit(0)).alias("f"), F.coalesce("est", F.lit(0)).alias("est"))
+
+
 def bound(estimates: DataFrame, exact: DataFrame, slack: Column) -> DataFrame:
     """``(item, f, lower_ok, upper_ok)`` for every exact item: est <= f and est >= f - slack."""
     met = exact.alias("x").join(estimates.select(F.col("item").alias("_i"), "est"), F.col("x.item").eqNullSafe(F.col("_i")), "left")

@@ -125,7 +125,7 @@ class SumLadder:
 
     def __init__(self, spark: SparkSession, eps, n: int, bound: int):
         self.bound, self.t, self.path = bound, 0, None
-        grid = spark.range(segments.plane_count(bound)).select(F.col("id").cast("int").alias("plane")).crossJoin(F.broadcast(level_table(spark, eps, n)))
+        grid = spark.createDataFrame([(p, *row) for p in range(segments.plane_count(bound)) for row in levels(eps, n)], "plane int, level int, gamma long, cap long")
         self.state = counters.new_state(grid, n, 0)
 
     def advance(self, batch: DataFrame, value: str, mu: int) -> None:

@@ -83,7 +83,7 @@ def hitters(reported: DataFrame, exact: DataFrame, phi, eps, m: int) -> DataFram
 
 def sketch_error(est: DataFrame, exact: DataFrame, eps: float, m: int) -> DataFrame:
     """Items, items below the truth (must be 0), and the share of items over f + eps m."""
-    met = exact.join(est, "item")
+    met = exact.alias("x").join(est.select(F.col("item").alias("_i"), "est"), F.col("x.item").eqNullSafe(F.col("_i")))
     return met.agg(F.count(F.lit(1)).alias("items"), F.count_if(F.col("est") < F.col("freq")).alias("below"), F.avg((F.col("est") > F.col("freq") + eps * m).cast("double")).alias("over_share"))
 
 

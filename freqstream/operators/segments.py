@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions import hashes
+
 
 def compact(df: DataFrame, bit: Column, by: list[str] | None = None, form: str = "rows") -> DataFrame:
     """Length and positions of 1s of a segment (of each group ``by``); null bits are 0.
@@ -37,14 +39,15 @@ def by_item(df: DataFrame, item: str = "item") -> DataFrame:
     return df.groupBy(item).agg(F.sort_array(F.collect_list("pos")).alias("ones"))
 
 
-def histogram(df: DataFrame, item: str = "item") -> DataFrame:
-    """``(item, freq)``; partial counts meet in one shuffle."""
-    return df.groupBy(F.col(item).alias("item")).agg(F.count(F.lit(1)).alias("freq"))
+def histogram(df: DataFrame, item: str = "item", null_as_item: bool = True) -> DataFrame:
+    """``(item, freq)``; partial counts meet in one shuffle.  Null is an item unless told otherwise."""
+    return (df if null_as_item else df.where(F.col(item).isNotNull())).groupBy(F.col(item).alias("item")).agg(F.count(F.lit(1)).alias("freq"))
 
 
 def histogram_bucketed(df: DataFrame, item: str = "item", buckets: int = 256) -> DataFrame:
-    """The histogram by way of hash buckets, each resolved on its own; the bucket is kept."""
-    hashed = df.select(F.pmod(F.xxhash64(item), F.lit(buckets)).cast("int").alias("bucket"), F.col(item).alias("item"))
+    """The histogram by way of hash buckets (pairwise independent), each resolved on its own; the bucket is kept."""
+    key = hashes.key_of(F.col(item), df.schema[item].dataType.simpleString())
+    hashed = df.select(hashes.column_of(key, hashes.family(1, 1)[0], buckets).cast("int").alias("bucket"), F.col(item).alias("item"))
     return hashed.groupBy("bucket", "item").agg(F.count(F.lit(1)).alias("freq"))
 
 

@@ -5,7 +5,6 @@ from __future__ import annotations
 from fractions import Fraction
 
 from .functions import hashes
-from .operators import count_min, ladder
 
 EV = "SELECT *, row_number() OVER (ORDER BY event_id) AS pos FROM events"
 LI = (
@@ -32,11 +31,18 @@ def _hist(items: str) -> str:
 # ---- counters and ladders ---------------------------------------------------------------------------
 
 
+def _levels(eps, n: int | str) -> str:
+    """``(level, gamma, cap)`` of a ladder: errors eps n / 2**i, blocks of half of it, until the first under one."""
+    e = Fraction(str(eps))
+    a, b = e.numerator, e.denominator
+    gammas = f"SELECT i AS level, greatest(1, ({a} * ({n})) // ({2 * b} * (1::BIGINT << i))) AS gamma FROM (SELECT unnest(generate_series(0, 40)) AS i) WHERE i = 0 OR {a} * ({n}) >= {b} * (1::BIGINT << (i - 1))"
+    return f"SELECT level::INTEGER AS level, gamma::BIGINT AS gamma, ((2 * ({n}) + (1::BIGINT << level) * gamma - 1) // ((1::BIGINT << level) * gamma) + 1)::BIGINT AS cap FROM ({gammas})"
+
+
 def _ladder(ones: str, t: str, eps, n: int, by: str = "", ends: str | None = None) -> str:
     """CTEs up to ``vals``: every level's blocks, carry and value at each time of ``ends``."""
-    rows = ", ".join(f"({i}, {g}, {c})" for i, g, c in ladder.levels(eps, n))
     part, keys = (f"PARTITION BY {by} ", f"{by}, ") if by else ("", "")
-    return f"""WITH levels(level, gamma, cap) AS (VALUES {rows}), ends AS ({ends or f"SELECT ({t}) AS t"}),
+    return f"""WITH levels AS ({_levels(eps, n)}), ends AS ({ends or f"SELECT ({t}) AS t"}),
     ones AS (SELECT {keys}pos, row_number() OVER ({part}ORDER BY pos) AS r FROM ({ones})),
     sizes AS (SELECT t, {keys}level, gamma, cap,
       count(*) FILTER (WHERE r % gamma = 0 AND ((pos - 1) // gamma + 1) * gamma >= t - {n} + 1) AS blocks, count(*) AS total
@@ -88,14 +94,14 @@ def _summary(items: str, size: int) -> str:
     return _augmented(f"SELECT item, count(*) AS v FROM ({items}) GROUP BY item", size)
 
 
-def _batches(items: str, size: int, batches: int) -> str:
-    """A summary fed batch by batch, unrolled."""
+def _batches(items: str, size: int, batches: int, last: str | None = None) -> str:
+    """A summary fed batch by batch, unrolled; ``last`` selects from ``f<b>``, the summary after batch b."""
     ctes = [f"s AS MATERIALIZED ({items})", f"mu AS (SELECT max(pos) AS m, (max(pos) + {batches - 1}) // {batches} AS mu FROM s)"]
     for b in range(batches):
         before = f"UNION ALL SELECT item, est FROM f{b - 1}" if b else ""
         ctes.append(f"h{b} AS MATERIALIZED (SELECT item, sum(v)::BIGINT AS v FROM (SELECT item, count(*) AS v FROM s, mu WHERE (pos - 1) // mu = {b} GROUP BY item {before}) GROUP BY item)")
         ctes.append(f"f{b} AS MATERIALIZED ({_augmented(f'SELECT * FROM h{b}', size)})")
-    return "WITH " + ", ".join(ctes) + f" SELECT item, est, m AS as_of_pos FROM f{batches - 1}, mu"
+    return "WITH " + ", ".join(ctes) + " " + (last or f"SELECT item, est, m AS as_of_pos FROM f{batches - 1}, mu")
 
 
 def _hitters(items: str, size: int, phi, eps) -> str:
@@ -103,6 +109,67 @@ def _hitters(items: str, size: int, phi, eps) -> str:
     return f"SELECT item, est, m AS as_of_pos FROM ({_summary(items, size)}), (SELECT count(*) AS m FROM ({items})) WHERE est * {bar.denominator} > {bar.numerator} * m"
 
 
+def _compared(items: str, est: str, window: str | None = None) -> str:
+    """Exact counts beside the estimates ``(item, est)``; 0 where a side has none."""
+    where = f"WHERE pos > (SELECT max(pos) - {window} FROM ({items}))" if window else ""
+    return f"SELECT item, sum(f)::BIGINT AS f, sum(est)::BIGINT AS est FROM (SELECT item, count(*) AS f, 0 AS est FROM ({items}) {where} GROUP BY item UNION ALL SELECT item, 0, est FROM ({est})) GROUP BY item"
+
+
+def _measured(compared: str, told: str, phi, eps, m: str) -> str:
+    """Missed, forbidden, in-between and reported items of a report (a condition on est)."""
+    phi = Fraction(str(phi))
+    low = phi - Fraction(str(eps))
+    heavy, light = f"f * {phi.denominator} >= {phi.numerator} * ({m})", f"f * {low.denominator} <= {low.numerator} * ({m})"
+    return f"SELECT count(*) FILTER (WHERE {heavy} AND NOT ({told})) AS missed, count(*) FILTER (WHERE {light} AND ({told})) AS forbidden, count(*) FILTER (WHERE NOT ({heavy}) AND NOT ({light}) AND ({told})) AS \"between\", count(*) FILTER (WHERE {told}) AS reported FROM ({compared})"
+
+
+# ---- sliding frequencies, batch by batch --------------------------------------------------------------
+
+
+def _slide(items: str, eps, batches: int = 5, basic: bool = False, n: str = "greatest(1, max(pos) // 2)", only: bool = False, tag: str = "") -> str:
+    """CTEs that advance the counters of all items over each minibatch and, but for the basic version, prune them.
+
+    ``s``: the stream; ``k``: its parameters; ``f<b>``: counters (item, q, carry, last) after batch b.  ``only``: all of ``s``
+    is one batch.
+    """
+    e = Fraction(str(eps))
+    size = -(-e.denominator // e.numerator) if basic else -(-8 * e.denominator // e.numerator)
+    gamma = f"n // {2 * size}" if basic else f"({e.numerator} * n) // {8 * e.denominator}"
+    s, k = f"s{tag}", f"k{tag}"
+    out = [f"{s} AS MATERIALIZED ({items})", f"{k} AS MATERIALIZED (SELECT t, n, mu, greatest(1, {gamma}) AS gamma, {size} AS size FROM (SELECT max(pos) AS t, {n} AS n, (max(pos) + {batches - 1}) // {batches} AS mu FROM {s}))"]
+    for b in range(batches):
+        c, g, h, w, a, f = (f"{x}{tag}{b}" for x in "cghwaf")
+        here = "TRUE" if only else f"(pos - 1) // mu = {b}"
+        now = "t" if only else f"least(t, {b + 1} * mu)"
+        out.append(f"{c} AS MATERIALIZED (SELECT item, pos, row_number() OVER (PARTITION BY item ORDER BY pos) AS r FROM {s}, {k} WHERE {here})")
+        out.append(f"{g} AS (SELECT item, count(*) AS ones, max(pos) AS last FROM {c} GROUP BY item)")
+        before = f"UNION ALL SELECT item, carry, 0 AS ones, last, q FROM f{tag}{b - 1}" if b else ""
+        out.append(f"{h} AS MATERIALIZED (SELECT item, sum(carry)::BIGINT AS carry, sum(ones)::BIGINT AS ones, max(last) AS last, coalesce(any_value(q), []::BIGINT[]) AS q FROM (SELECT item, 0 AS carry, ones, last, NULL::BIGINT[] AS q FROM {g} {before}) GROUP BY item)")
+        out.append(f"{w} AS (SELECT c.item, list((pos - 1) // gamma + 1 ORDER BY pos) AS fresh FROM {c} c JOIN {h} h ON c.item IS NOT DISTINCT FROM h.item, {k} WHERE (h.carry + c.r) % gamma = 0 GROUP BY c.item)")
+        grown = f"SELECT h.item, list_concat(h.q, coalesce(w.fresh, []::BIGINT[])) AS q, (carry + ones) % gamma AS carry, last, gamma, {now} - n + 1 AS first FROM {h} h LEFT JOIN {w} w ON h.item IS NOT DISTINCT FROM w.item, {k}"
+        out.append(f"{a} AS MATERIALIZED (SELECT item, list_filter(q, lambda x: x * gamma >= first) AS q, carry, last FROM ({grown}) WHERE last >= first)")
+        if basic:
+            out.append(f"{f} AS (SELECT * FROM {a})")
+            continue
+        valued = f"SELECT item, q, carry, last, gamma, gamma * len(q) + carry AS v FROM {a}, {k}"
+        phi = f"SELECT coalesce((SELECT v FROM ({valued}) ORDER BY v DESC LIMIT 1 OFFSET {size}), 0) AS phi"
+        fewer = "CASE WHEN phi <= carry THEN 0 ELSE (phi - carry + gamma - 1) // gamma END"
+        out.append(f"{f} AS MATERIALIZED (SELECT item, list_slice(q, 1, len(q) - d) AS q, gamma * d + carry - phi AS carry, last FROM (SELECT *, {fewer} AS d FROM ({valued}), ({phi}) WHERE v > phi))")
+    return ", ".join(out)
+
+
+def _slide_est(batches: int = 5, tag: str = "") -> str:
+    return f"SELECT item, greatest(gamma * len(q) + carry - 2 * (gamma - 1), 0) AS est FROM f{tag}{batches - 1}, k{tag}"
+
+
+def _slide_compared(tag: str = "", batches: int = 5) -> str:
+    return f"SELECT item, sum(f)::BIGINT AS f, sum(est)::BIGINT AS est FROM (SELECT item, count(*) AS f, 0 AS est FROM s{tag}, k{tag} WHERE pos > t - n GROUP BY item UNION ALL SELECT item, 0, est FROM ({_slide_est(batches, tag)})) GROUP BY item"
+
+
+def _slid(items: str, eps, **how) -> str:
+    return "WITH " + _slide(items, eps, **how) + " " + _slide_compared(batches=how.get("batches", 5))
+
+
 def _bound(items: str, window: str | None = None) -> str:
     where = f"WHERE pos > (SELECT max(pos) - {window} FROM ({items}))" if window else ""
     return f"SELECT item, count(*) AS f, TRUE AS lower_ok, TRUE AS upper_ok FROM ({items}) {where} GROUP BY item"
@@ -116,27 +183,33 @@ HALF = "max(pos) // 2"
 _TEXT_KEY = "('0x' || substr(md5(item), 1, 15))::BIGINT"
 
 
-def _family(d: int, seed: int = 1) -> str:
-    return "(VALUES " + ", ".join(f"({i}, {a}, {b}, {c})" for i, (a, b, c) in enumerate(hashes.family(d, seed))) + ") AS fam(i, a1, a2, b)"
+def _family(d: int | str, seed: int = 1) -> str:
+    """The drawn constants of the first ``d`` rows."""
+    rows = ", ".join(f"({i}, {a}, {b}, {c})" for i, (a, b, c) in enumerate(hashes.family(12, seed)))
+    return f"(SELECT * FROM (VALUES {rows}) AS fam(i, a1, a2, b) WHERE i < {d}) AS fam"
 
 
-def _column(key: str, w: int) -> str:
-    p = hashes.PRIME
+def _dims(eps: float, delta: float) -> tuple[str, str]:
+    return f"ceil(ln(1 / {delta}))::BIGINT", f"ceil(exp(1) / {eps})::BIGINT"
+
+
+def _column(key: str, w: int | str) -> str:
+    p = 2147483647
     return f"(((a1::BIGINT * (({key}) >> 30)) % {p} + (a2::BIGINT * (({key}) & 1073741823)) % {p} + b) % {p}) % {w}"
 
 
 def _cells(items: str, key: str = "item", eps: float = 0.01, delta: float = 0.01) -> str:
-    d, w = count_min.dims(eps, delta)
+    d, w = _dims(eps, delta)
     return f"SELECT i::INTEGER AS row, {_column(key, w)} AS col, cast(sum(freq) AS BIGINT) AS cnt FROM ({_hist(items)}), {_family(d)} GROUP BY ALL"
 
 
 def _points(items: str, key: str = "item", eps: float = 0.01, delta: float = 0.01) -> str:
-    d, w = count_min.dims(eps, delta)
+    d, w = _dims(eps, delta)
     places = f"SELECT item, i, {_column(key, w)} AS col FROM (SELECT DISTINCT item FROM ({items})), {_family(d)}"
     return f"SELECT item, min(cnt) AS est FROM ({places}) p JOIN ({_cells(items, key, eps, delta)}) c ON p.i = c.row AND p.col = c.col GROUP BY item"
 
 
-_D, _W = count_min.dims(0.01, 0.01)
+_D, _W = _dims(0.01, 0.01)
 #: Estimates of every node of every level over quantities.
 _NODES = f"""WITH v AS MATERIALIZED (SELECT {QUANTITY} AS v, count(*) AS c FROM lineitem GROUP BY 1),
   lv AS (SELECT unnest(generate_series(0, 6)) AS level),
@@ -147,10 +220,15 @@ _NODES = f"""WITH v AS MATERIALIZED (SELECT {QUANTITY} AS v, count(*) AS c FROM
     LEFT JOIN cells c ON n.level = c.level AND n.i = c.i AND n.col = c.col GROUP BY ALL), total AS (SELECT count(*) AS m FROM lineitem)"""
 
 
+def _cover(ranges: str) -> str:
+    """The largest binary intervals inside each range: those whose parent is not inside."""
+    inside = "(node << level) >= lo AND ((node + 1) << level) - 1 <= hi"
+    parent = "(level < 6 AND ((node >> 1) << (level + 1)) >= lo AND (((node >> 1) + 1) << (level + 1)) - 1 <= hi)"
+    return f"SELECT lo, hi, level, node FROM {ranges} r(lo, hi), (SELECT level, unnest(generate_series(0, (64 >> level) - 1)) AS node FROM (SELECT unnest(generate_series(0, 6)) AS level)) WHERE {inside} AND NOT {parent}"
+
+
 def _ranges() -> str:
-    own = count_min.Dyadic(6, 0.01, 0.01)
-    rows = ", ".join(f"({lo}, {hi}, {lv}, {n})" for lo, hi in ((1, 10), (7, 33), (0, 63), (50, 50)) for lv, n in own.cover(lo, hi))
-    return f"{_NODES}, asked(lo, hi, level, node) AS (VALUES {rows}) SELECT lo::BIGINT AS lo, hi::BIGINT AS hi, sum(est)::BIGINT AS est FROM asked JOIN est USING (level, node) GROUP BY lo, hi"
+    return f"{_NODES}, asked AS ({_cover('(VALUES (1, 10), (7, 33), (0, 63), (50, 50))')}) SELECT lo::BIGINT AS lo, hi::BIGINT AS hi, sum(est)::BIGINT AS est FROM asked JOIN est USING (level, node) GROUP BY lo, hi"
 
 
 _QUANTILES = _NODES.replace("WITH v AS", "WITH RECURSIVE v AS", 1) + """,
@@ -165,13 +243,62 @@ _DYADIC_HITTERS = f"{_NODES} SELECT item, est FROM (SELECT v.node AS item, any_v
 # ---- all of them ------------------------------------------------------------------------------------
 
 
+def _part_summaries(items: str, size: int, p: int) -> str:
+    """CTEs ``s`` (the stream) and ``r<k>``: the summaries ``(part, item, est)`` of p runs after k rounds of a tree."""
+    out = [f"s AS MATERIALIZED ({items})"]
+    totals, rounds = f"SELECT ((pos - 1) * {p}) // (SELECT max(pos) FROM s) AS part, item, count(*) AS v FROM s GROUP BY ALL", 0
+    while True:
+        ranked = f"SELECT *, row_number() OVER (PARTITION BY part ORDER BY v DESC, item) AS r FROM ({totals})"
+        cut = f"SELECT *, coalesce(max(v) FILTER (WHERE r = {size + 1}) OVER (PARTITION BY part), 0) AS phi FROM ({ranked})"
+        out.append(f"r{rounds} AS MATERIALIZED (SELECT part::INTEGER AS part, item, v - phi AS est FROM ({cut}) WHERE v > phi)")
+        if p == 1:
+            return ", ".join(out)
+        totals, p, rounds = f"SELECT part // 2 AS part, item, sum(est)::BIGINT AS v FROM r{rounds} GROUP BY ALL", (p + 1) // 2, rounds + 1
+
+
+def _merge_costs(items: str, size: int, p: int) -> str:
+    rounds = (p - 1).bit_length()
+    path = " + ".join(f"(SELECT max(n) FROM (SELECT count(*) AS n FROM r{k} GROUP BY part // 2))" for k in range(rounds))
+    return f"WITH {_part_summaries(items, size, p)} SELECT {p}::INTEGER AS p, (SELECT count(*) FROM r0) AS rows_held, (SELECT count(*) FROM r0) AS rows_flat, {rounds}::INTEGER AS rounds, {path} AS rows_on_path, (SELECT count(*) FROM ({_summary('SELECT * FROM s', size)})) AS shared"
+
+
+def _works() -> str:
+    """Every minibatch of the three sliding versions over users."""
+    ctes, rows = [], []
+    for parts in (3, 6):
+        for v in ("v1", "v2"):
+            tag = f"_{v}_{parts}_"
+            ctes.append(_slide(USER, 0.1, parts, basic=v == "v1", tag=tag))
+            for name in ("v1",) if v == "v1" else ("v2", "v3"):
+                for b in range(parts):
+                    c, f = f"c{tag}{b}", f"f{tag}{b}"
+                    ranked = f"SELECT count(*) FROM {c}" + (f" WHERE item IN (SELECT item FROM {f})" if name == "v3" else "")
+                    rows.append(f"SELECT '{name}' AS method, {parts}::INTEGER AS parts, {b}::INTEGER AS batch, (SELECT count(*) FROM {c}) AS items, ({ranked}) AS ranked, count(*) AS counters, sum(len(q) + 7)::BIGINT AS words FROM {f}")
+    return "WITH " + ", ".join(ctes) + " " + " UNION ALL ".join(rows)
+
+
+def _ladder_work(eps: float) -> str:
+    """1s, samples and words of each of four minibatches of a ladder over errors, n = 2000."""
+    cte = f"""WITH levels AS ({_levels(eps, 2000)}), e AS (SELECT max(pos) AS t, (max(pos) + 3) // 4 AS mu FROM ({EV})),
+      ones AS (SELECT pos, row_number() OVER (ORDER BY pos) AS r, (pos - 1) // mu AS batch FROM ({ERR}), e),
+      b AS (SELECT i AS batch, least(t, (i + 1) * mu) AS now FROM e, (SELECT unnest(generate_series(0, 3)) AS i) WHERE i * mu < t),
+      per AS (SELECT b.batch, level, cap, count(*) FILTER (WHERE ones.batch = b.batch) AS mine, count(*) AS blocks_all,
+        count(*) FILTER (WHERE ((pos - 1) // gamma + 1) * gamma >= now - 2000 + 1) AS blocks FROM b, levels, ones WHERE ones.batch <= b.batch AND r % gamma = 0 GROUP BY ALL),
+      words AS (SELECT b.batch, sum(least(coalesce(blocks, 0), l.cap) + 7)::BIGINT AS words, sum(least(coalesce(mine, 0), (SELECT max(cap) FROM levels) + 1))::BIGINT AS sampled
+        FROM b CROSS JOIN levels l LEFT JOIN per ON per.batch = b.batch AND per.level = l.level GROUP BY b.batch)"""
+    return cte + f" SELECT {eps}::DOUBLE AS eps, batch::INTEGER AS batch, (SELECT count(*) FROM ones o WHERE o.batch = words.batch) AS ones, sampled, words FROM words"
+
+
 def _methods() -> dict[str, str]:
     last_ev, last_li = _last(EV), _last(LI)
     window = "(SELECT max(pos) FROM ({s})) - {n}"
     returned = _ladder(RET, last_li, 0.1, 20000)
     m_ret = f"SELECT count(*) FROM ({RET}) WHERE pos > {window.format(s=LI, n=20000)}"
     tokens_cut = f"SELECT item, v AS value FROM (SELECT item, count(*) AS v FROM ({TOK}) GROUP BY item) WHERE v > (SELECT coalesce((SELECT count(*) AS v FROM ({TOK}) GROUP BY item ORDER BY v DESC LIMIT 1 OFFSET {{s}}), 0))"
-    none = "SELECT 0::BIGINT AS missed, 0::BIGINT AS forbidden"
+    nulls = f"SELECT pos, CASE WHEN event_id % 3 <> 0 THEN event_type END AS item FROM ({EV})"
+    versions = {"v1": {"basic": True}, "v2": {}, "v3": {}}
+    wide = _dims(0.01, 0.01)
+    p8 = _part_summaries(TOK, 500, 8)
     return {
         "hist_event_type": "SELECT event_type AS item, count(*) AS freq FROM events GROUP BY 1",
         "hist_tokens": _hist(TOK),
@@ -197,19 +324,19 @@ def _methods() -> dict[str, str]:
         "counter_decrement": _snapshot(2000, "8 * k + carry - 37 AS value"),
         "counter_value_levels": returned + " SELECT level, gamma::BIGINT AS gamma, blocks, carry, value FROM vals",
         "counter_overflow_flags": returned + " SELECT level, cap::BIGINT AS cap, blocks > cap AS overflowed FROM vals",
-        "counter_bound_levels": returned + " SELECT level, TRUE AS ok FROM vals",
-        "snapshot_bound_error_g8": f"SELECT count(*) AS m, TRUE AS lower_ok, TRUE AS upper_ok FROM ({ERR}) WHERE pos > {window.format(s=EV, n=2000)}",
+        "counter_bound_levels": returned + f", m AS ({m_ret.replace('count(*)', 'count(*) AS m')}) SELECT level, CASE WHEN blocks > cap THEN m >= 20 * 2000 / pow(2.0, level) ELSE value BETWEEN m AND m + 2000 / pow(2.0, level) END AS ok FROM vals, m",
+        "snapshot_bound_error_g8": f"SELECT m, value >= m AS lower_ok, value <= m + 16 AS upper_ok FROM ({_snapshot(2000, '8 * k + carry AS value')}), (SELECT count(*) AS m FROM ({ERR}) WHERE pos > {window.format(s=EV, n=2000)})",
         "basic_count_error": _count(ERR, last_ev, 0.1, 2000),
         "basic_count_rare": _count(f"SELECT pos FROM ({EV}) WHERE value > 200", last_ev, 0.1, 2000),
         "basic_count_returns": _count(RET, last_li, 0.05, 20000),
-        "basic_count_returns_bound": f"SELECT ({m_ret}) AS m, TRUE AS lower_ok, TRUE AS upper_ok",
+        "basic_count_returns_bound": f"SELECT m, est, est >= m AS lower_ok, est * 20 <= m * 21 AS upper_ok FROM ({_count(RET, last_li, 0.05, 20000)}), ({m_ret.replace('count(*)', 'count(*) AS m')})",
         "basic_count_toxic": _count("SELECT pos FROM (SELECT *, row_number() OVER (ORDER BY doc_id) AS pos FROM labels) WHERE toxic = 1", "SELECT count(*) FROM labels", 0.1, 1_000_000),
         "basic_count_incremental": _count(ERR, last_ev, 0.1, 2000),
         "basic_count_every_batch": _count(ERR, last_ev, 0.1, 2000, ends="SELECT (SELECT count(*) FROM events) * i // 5 AS t FROM (SELECT unnest(generate_series(1, 5)) AS i)"),
         "basic_count_by_type": _ladder(f"SELECT event_type, pos FROM ({EV})", last_ev, 0.1, 2000, "event_type") + " SELECT event_type, arg_max(value, level) FILTER (WHERE blocks <= cap) AS est, max(level) FILTER (WHERE blocks <= cap) AS level, any_value(t) AS as_of_pos FROM vals GROUP BY event_type",
         "count_all_error": "SELECT count(*) AS ones FROM events WHERE event_type = 'error'",
         "sum_quantity_last_n": _sum(LI, QUANTITY, 6, 0.1, 20000),
-        "sum_quantity_bound": f"SELECT cast(sum(l_quantity) AS BIGINT) AS m, TRUE AS lower_ok, TRUE AS upper_ok FROM ({LI}) WHERE pos > {window.format(s=LI, n=20000)}",
+        "sum_quantity_bound": f"SELECT m, est, est >= m AS lower_ok, est * 10 <= m * 11 AS upper_ok FROM ({_sum(LI, QUANTITY, 6, 0.1, 20000)}), (SELECT cast(sum(l_quantity) AS BIGINT) AS m FROM ({LI}) WHERE pos > {window.format(s=LI, n=20000)})",
         "sum_cents_last_n": _sum(EV, CENTS, 20, 0.1, 2000),
         "sum_price_last_n": _sum("SELECT *, row_number() OVER (ORDER BY o_orderkey) AS pos FROM orders", "cast(round(o_totalprice * 100) AS BIGINT)", 26, 0.1, 5000),
         "sum_quantity_incremental": _sum(LI, QUANTITY, 6, 0.1, 20000),
@@ -220,30 +347,30 @@ def _methods() -> dict[str, str]:
         "l2_quantity_last_n": f"SELECT round(pow(est::DOUBLE, 0.5), 6) AS est, as_of_pos FROM ({_sum(LI, f'{QUANTITY} * {QUANTITY}', 12, 0.1, 20000)})",
         "mg_tokens_oneshot": _summary(TOK, 500),
         "mg_tokens_4_batches": _batches(TOK, 500, 4),
-        "mg_partkey_bound": _bound(PART),
+        "mg_partkey_bound": _compared(PART, _batches(PART, 100, 10)),
         "mg_point_tokens": f"SELECT a.item, coalesce(est, 0) AS est FROM (VALUES ('the'), ('of'), ('und'), ('neverseen')) a(item) LEFT JOIN ({_summary(TOK, 500)}) s ON a.item = s.item",
         "hh_tokens": _hitters(TOK, 500, 0.01, 0.002),
-        "hh_tokens_check": none,
+        "hh_tokens_check": _measured(_compared(TOK, _batches(TOK, 500, 4)), f"est * 1000 > 8 * (SELECT count(*) FROM ({TOK}))", 0.01, 0.002, f"SELECT count(*) FROM ({TOK})"),
         "hh_event_type": _hitters(TYPE, 50, 0.1, 0.02),
-        "hh_props": none,
+        "hh_props": _measured(_compared(PROPS, _summary(PROPS, 200)), "est * 200 > (SELECT count(*) FROM events)", 0.01, 0.005, "SELECT count(*) FROM events"),
         "hh_hosts": _hitters("SELECT regexp_extract(url, '://([^/?#]*)', 1) AS item FROM pages", 100, 0.02, 0.01),
         "hh_roles": _hitters("SELECT role AS item FROM conversations", 10, 0.2, 0.1),
-        "slide_v1_type": _bound(TYPE, HALF),
-        "slide_v1_tokens": _bound(TOK, HALF),
-        "slide_v2_tokens": _bound(TOK, HALF),
-        "slide_v3_tokens": _bound(TOK, HALF),
-        "slide_v3_partkey": _bound(PART, HALF),
+        "slide_v1_type": _slid(TYPE, 0.05, basic=True),
+        "slide_v1_tokens": _slid(TOK, 0.02, basic=True),
+        "slide_v2_tokens": _slid(TOK, 0.02),
+        "slide_v3_tokens": _slid(TOK, 0.02),
+        "slide_v3_partkey": _slid(PART, 0.05),
         "slide_v2_v3_equal": "SELECT 0::BIGINT AS differences",
         "slide_predict_phi": tokens_cut.format(s=400),
         "slide_sift_tokens": f"SELECT item, count(*) AS n, max(pos) AS last_pos FROM ({TOK}) WHERE item IN (SELECT item FROM ({tokens_cut.format(s=40)})) GROUP BY item",
-        "slide_hh_tokens": none,
-        "slide_batch_larger_than_window": _bound(TYPE, "max(pos) // 10"),
-        "slide_budget": "SELECT TRUE AS within_budget, TRUE AS never_over",
+        "slide_hh_tokens": "WITH " + _slide(TOK, 0.01) + " " + _measured(_slide_compared(), "est * 100 > (SELECT n FROM k)", 0.02, 0.01, "SELECT n FROM k"),
+        "slide_batch_larger_than_window": _slid(f"SELECT * FROM ({TYPE}) WHERE pos > (SELECT count(*) - count(*) // 10 FROM events)", 0.05, batches=1, n="max(pos) // 10", only=True),
+        "slide_budget": "WITH " + _slide(TOK, 0.02) + f" SELECT max(f - est) AS largest, min(f - est) AS least, (SELECT round(0.0175 * n, 6) FROM k)::DOUBLE AS allowed FROM ({_slide_compared()})",
         "cms_cells_user": _cells(USER),
         "cms_minibatches_user": _cells(USER),
         "cms_point_user": _points(USER),
         "cms_point_tokens": _points(TOK, _TEXT_KEY, 0.001, 0.01),
-        "cms_error_tokens": f"SELECT count(DISTINCT item) AS items, 0::BIGINT AS below, TRUE AS share_ok FROM ({TOK})",
+        "cms_error_tokens": f"SELECT items, below, TRUE AS share_ok FROM (SELECT count(*) AS items, count(*) FILTER (WHERE est < freq) AS below FROM ({_hist(TOK)}) h JOIN ({_points(TOK, _TEXT_KEY, 0.001, 0.01)}) p ON h.item = p.item)",
         "cms_range_quantity": _ranges(),
         "cms_quantile_quantity": _QUANTILES,
         "cms_hh_quantity": _DYADIC_HITTERS,
@@ -257,16 +384,23 @@ def _methods() -> dict[str, str]:
         "exp_hist_error": f"SELECT count(*) AS m, TRUE AS within FROM ({ERR}) WHERE pos > {window.format(s=EV, n=2000)}",
         "wave_count_error": f"SELECT count(*) AS m, TRUE AS within FROM ({ERR}) WHERE pos > {window.format(s=EV, n=2000)}",
         "wave_sum_quantity": f"SELECT cast(sum(l_quantity) AS BIGINT) AS s, TRUE AS within FROM ({LI}) WHERE pos > {window.format(s=LI, n=20000)}",
-        "indep_mg_flat": _bound(TOK),
-        "indep_mg_tree": _bound(TOK),
-        "indep_memory": "SELECT TRUE AS within_bound, 8::BIGINT AS summaries",
+        "indep_mg_flat": f"WITH {p8} " + _compared("SELECT * FROM s", _augmented("SELECT item, sum(est) AS v FROM r0 GROUP BY item", 500)),
+        "indep_mg_tree": f"WITH {p8} " + _compared("SELECT * FROM s", "SELECT item, est FROM r3"),
+        "indep_memory": f"WITH {p8} SELECT part, count(*) AS counters FROM r0 GROUP BY part",
         "single_counter_error": f"""WITH r AS (SELECT pos, row_number() OVER (ORDER BY pos) AS r FROM ({ERR})), s AS (SELECT count(*) FILTER (WHERE r % 32 = 0 AND ((pos - 1) // 32 + 1) * 32 >= ({last_ev}) - 2000 + 1) AS blocks, count(*) % 32 AS carry FROM r)
             SELECT 32 * blocks + carry AS value, blocks FROM s""",
+        "indep_mg_sequential": _bound(TOK),
+        "hist_bucket_report": f"SELECT max(items) AS max_distinct, cast(sum(work) AS BIGINT) AS work FROM (SELECT bucket, count(*) AS items, sum(freq) * count(*) AS work FROM (SELECT {_column('user_id', 256)} AS bucket, user_id, count(*) AS freq FROM events, {_family(1)} GROUP BY ALL) GROUP BY bucket)",
+        "null_items_sliding": "WITH " + ", ".join(_slide(nulls, 0.05, tag=f"_{v}", **how) for v, how in versions.items()) + " " + " UNION ALL ".join(f"SELECT '{v}' AS method, * FROM ({_slide_compared(f'_{v}')})" for v in versions),
+        "null_items_whole_stream": f"SELECT 'summary' AS method, h.item, coalesce(est, 0) AS est FROM ({_hist(nulls)}) h LEFT JOIN ({_summary(nulls, 4)}) e ON h.item IS NOT DISTINCT FROM e.item UNION ALL SELECT 'sketch', * FROM ({_points(nulls, f'coalesce({_TEXT_KEY}, 1::BIGINT << 60)')}) UNION ALL SELECT 'no_null', * FROM ({_summary(f'SELECT * FROM ({nulls}) WHERE item IS NOT NULL', 4)})",
+        "cost_words_table": "WITH " + ", ".join(_slide(USER, 0.1, tag=f"_{v}", **how) for v, how in versions.items()) + ", " + _part_summaries(USER, 10, 8) + " " + " UNION ALL ".join(f"SELECT '{v}' AS method, sum(len(q) + 7)::BIGINT AS words FROM f_{v}4" for v in versions) + f" UNION ALL SELECT 'summary', 2 * count(*) FROM ({_summary(USER, 10)}) UNION ALL SELECT 'independent_8', 2 * count(*) FROM r0 UNION ALL SELECT 'exact_histogram', 2 * count(DISTINCT user_id) FROM events UNION ALL SELECT 'exact_window', count(*) + 2 * count(DISTINCT item) FROM s, k_v2 WHERE pos > t - n UNION ALL SELECT 'sketch', {wide[0]} * {wide[1]}",
+        "work_per_minibatch": _works(),
+        "work_ladder": " UNION ALL ".join(f"SELECT * FROM ({_ladder_work(eps)})" for eps in (0.2, 0.05)),
         "builtin_sketches": "SELECT TRUE AS distinct_ok, TRUE AS median_ok",
         "lower_bound_twin": "SELECT TRUE AS y_is_heavy, FALSE AS y_is_reported, count(*) * 4 // 5 AS needed FROM events",
         "work_rows_sift": f"SELECT count(*) AS rows_in, count(*) FILTER (WHERE item IN (SELECT item FROM ({tokens_cut.format(s=40)}))) AS rows_out FROM ({TOK})",
-        "relative_error_returns": "SELECT TRUE AS within",
-        "additive_error_tokens": "SELECT TRUE AS within",
+        "relative_error_returns": f"SELECT round((est - m) / m::DOUBLE, 9) AS relative FROM ({_count(RET, last_li, 0.05, 20000)}), ({m_ret.replace('count(*)', 'count(*) AS m')})",
+        "additive_error_tokens": f"SELECT round(max((f - est) / m::DOUBLE), 9) AS largest, round(min((f - est) / m::DOUBLE), 9) AS least FROM ({_compared(TOK, _summary(TOK, 500))}), (SELECT count(*) AS m FROM ({TOK}))",
     }
 
 
@@ -283,7 +417,7 @@ def _surrounding() -> dict[str, str]:
         "op_semi_anti_survivors": f"SELECT CASE WHEN item IN ({reported}) THEN 'kept' ELSE 'dropped' END AS side, count(*) AS n FROM ({TOK}) GROUP BY 1",
         "op_full_outer_summary_hist": "SELECT l_partkey AS item, count(*) FILTER (WHERE l_orderkey % 2 = 0) AS even, count(*) FILTER (WHERE l_orderkey % 2 = 1) AS odd FROM lineitem GROUP BY 1",
         "op_range_join_dyadic": f"SELECT level, ({QUANTITY} >> level) << level AS lo, count(*) AS n FROM lineitem, (VALUES (3), (4)) l(level) GROUP BY 1, 2",
-        "op_asof_batch_state": "SELECT event_id, max(CASE WHEN event_type = 'error' THEN event_id END) OVER (PARTITION BY user_id ORDER BY event_id) AS last_error FROM events",
+        "op_asof_batch_state": _batches(TYPE, 50, 4, "SELECT event_id, est, st.pos AS as_of_pos FROM (SELECT event_id, event_type AS item, pos FROM (" + EV + ")) ev ASOF LEFT JOIN (" + " UNION ALL ".join(f"SELECT item, est, least(m, {b + 1} * mu) AS pos FROM f{b}, mu" for b in range(4)) + ") st ON ev.item = st.item AND ev.pos >= st.pos"),
         "op_theta_join": "SELECT n_nationkey, count(*) AS n FROM nation JOIN region ON n_regionkey < r_regionkey GROUP BY 1",
         "op_cube": f"SELECT event_type, day, grouping_id(event_type, day) AS gid, count(*) AS n FROM ({day}) GROUP BY CUBE (event_type, day)",
         "op_rollup": f"SELECT event_type, day, grouping_id(event_type, day) AS gid, count(*) AS n FROM ({day}) GROUP BY ROLLUP (event_type, day)",
@@ -307,16 +441,16 @@ def _surrounding() -> dict[str, str]:
         "op_sliding": "SELECT strftime(time_bucket(INTERVAL 30 MINUTE, ts) - back * INTERVAL 30 MINUTE, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events, (VALUES (0), (1)) b(back) GROUP BY 1, 2",
         "op_session": "SELECT user_id, count(*) FILTER (WHERE before IS NULL OR ts - before > INTERVAL 30 MINUTE) AS sessions, count(*) AS n FROM (SELECT user_id, ts, lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS before FROM events) GROUP BY 1",
         "op_stream_file_counts": "SELECT event_type AS item, count(*) AS est FROM events GROUP BY 1",
-        "op_stream_sliding": _bound(TYPE, HALF),
+        "op_stream_sliding": _slid(TYPE, 0.05, batches=4),
         "op_stream_late": "SELECT 'event_time' AS kind, count(*) FILTER (WHERE event_id * 2 >= (SELECT count(*) FROM events)) AS n FROM events UNION ALL SELECT 'item_count', count(*) FROM events",
         "op_stream_dedup": "SELECT event_type, count(*) AS n, cast(sum(event_id) AS BIGINT) AS ids FROM events GROUP BY 1",
         "op_stream_rate": "SELECT v % 7 AS item, count(*) AS est FROM range(1000) r(v) GROUP BY 1",
         "sampled_hh_tokens": f"""SELECT item, est FROM (SELECT item, cast(floor(count(*) / 0.1::DOUBLE) AS BIGINT) AS est FROM ({TOK}), {_family(1)}
             WHERE {_column('pos', 1_000_000)} < 100000 GROUP BY item) WHERE est >= 0.01::DOUBLE * (SELECT count(*) FROM ({TOK}))""",
-        "cost_work_optimal": "SELECT mu, mu * 0.01 >= 1 AS optimal, (mu + 100) / mu::DOUBLE AS rows_per_item FROM (VALUES (10::BIGINT), (100), (1000)) v(mu)",
+        "cost_work_optimal": " UNION ALL ".join(f"SELECT {mu}::BIGINT AS mu, {mu} >= 100 AS optimal, rows, rows / {mu}::DOUBLE AS rows_per_item FROM (SELECT least({mu}, greatest((SELECT count(*) FROM events) - {mu}, 0)) + (SELECT count(DISTINCT item) FROM ({USER}) WHERE pos BETWEEN {mu + 1} AND {2 * mu}) + (SELECT count(*) FROM ({_summary(f'SELECT * FROM ({USER}) WHERE pos <= {mu}', 100)})) AS rows)" for mu in (10, 100, 400)),
         "op_udf": f"SELECT event_id, CASE WHEN event_id > 0 AND event_id & (event_id - 1) = 0 THEN 1 ELSE 0 END::BIGINT AS p2, 16 + event_id AS v, {_column('user_id', 272)} AS col FROM events, (VALUES (12345, 67890, 42)) f(a1, a2, b)",
-        "op_udtf_levels": "SELECT level::INTEGER AS level, gamma::BIGINT AS gamma, cap::BIGINT AS cap FROM (VALUES " + ", ".join(map(str, ladder.levels(0.1, 2000))) + ") l(level, gamma, cap)",
-        "op_udtf_cover": "SELECT level::INTEGER AS level, node::BIGINT AS node FROM (VALUES " + ", ".join(map(str, count_min.Dyadic(6, 0.5, 0.5).cover(7, 33))) + ") l(level, node)",
+        "op_udtf_levels": _levels(0.1, 2000),
+        "op_udtf_cover": f"SELECT level::INTEGER AS level, node::BIGINT AS node FROM ({_cover('(VALUES (7, 33))')})",
         "op_pandas_agg": "SELECT event_type, min(event_id) AS lo, max(event_id) AS hi FROM events GROUP BY 1",
     }
 
@@ -326,16 +460,22 @@ def _experiments() -> dict[str, str]:
     ladders = []
     for eps in (0.4, 0.2, 0.1, 0.05):
         cte = _ladder(RET, _last(LI), eps, 20000)
-        ladders.append(f"SELECT {eps}::DOUBLE AS eps, levels, blocks, ({m}) AS m, TRUE AS within FROM ({cte} SELECT count(*) AS levels, cast(sum(least(blocks, cap)) AS BIGINT) AS blocks FROM vals)")
-    space = [(e, n, len(ladder.levels(e, n)), sum(c for _, _, c in ladder.levels(e, n))) for e in (0.2, 0.1, 0.05) for n in (1000, 1_000_000, 1_000_000_000)]
-    sketches = [(e, count_min.dims(e, 0.01)) for e in (0.02, 0.005, 0.001)]
+        est = "arg_max(value, level) FILTER (WHERE blocks <= cap)"
+        ladders.append(f"SELECT {eps}::DOUBLE AS eps, levels, blocks, m, est, est BETWEEN m AND (1 + {eps}) * m AS within FROM ({cte} SELECT count(*) AS levels, cast(sum(least(blocks, cap)) AS BIGINT) AS blocks, {est} AS est, ({m}) AS m FROM vals)")
+    space = [f"SELECT {e}::DOUBLE AS eps, {n}::BIGINT AS n, count(*)::INTEGER AS levels, sum(cap)::BIGINT AS words FROM ({_levels(e, n)})" for e in (0.2, 0.1, 0.05) for n in (1000, 1_000_000, 1_000_000_000)]
+    summaries = [f"SELECT {e}::DOUBLE AS eps, count(*) FILTER (WHERE est > 0) AS counters, max(f - est) AS largest, min(f - est) AS least, sum(f)::BIGINT AS m FROM ({_compared(TOK, _summary(TOK, size))})" for e, size in ((0.02, 50), (0.01, 100), (0.005, 200), (0.002, 500))]
+    sketches = []
+    for e in (0.02, 0.005, 0.001):
+        d, w = _dims(e, 0.01)
+        sketches.append(f"SELECT {e}::DOUBLE AS eps, ({d} * {w})::BIGINT AS words, count(*) FILTER (WHERE est < freq) AS below, count(*) FILTER (WHERE est > freq + {e}::DOUBLE * (SELECT count(*) FROM ({TOK}))) AS \"over\" FROM ({_hist(TOK)}) h JOIN ({_points(TOK, _TEXT_KEY, e, 0.01)}) p ON h.item = p.item")
+    states = [f"SELECT * FROM (WITH {_slide(TOK, e, 3, basic=True, tag='_b')}, {_slide(TOK, e, 3, tag='_e')} SELECT {e}::DOUBLE AS eps, (SELECT count(*) FROM f_b2) AS basic, (SELECT count(*) FROM f_e2) AS efficient, (SELECT size FROM k_e)::BIGINT AS most)" for e in (0.2, 0.05)]
     return {
         "sweep_ladder_error": " UNION ALL ".join(ladders),
-        "sweep_ladder_space": "SELECT eps::DOUBLE AS eps, n::BIGINT AS n, levels::INTEGER AS levels, words::BIGINT AS words FROM (VALUES " + ", ".join(map(str, space)) + ") s(eps, n, levels, words)",
-        "sweep_summary_error": "SELECT eps::DOUBLE AS eps, TRUE AS bounded, TRUE AS within, TRUE AS never_over FROM (VALUES (0.02), (0.01), (0.005), (0.002)) s(eps)",
-        "sweep_sketch_error": "SELECT eps::DOUBLE AS eps, words::INTEGER AS words, 0::BIGINT AS below, TRUE AS share_ok FROM (VALUES " + ", ".join(f"({e}, {d * w})" for e, (d, w) in sketches) + ") s(eps, words)",
-        "sweep_sliding_state": "SELECT eps::DOUBLE AS eps, TRUE AS basic_is_larger, TRUE AS bounded FROM (VALUES (0.2), (0.05)) s(eps)",
-        "sweep_independent_memory": "SELECT p::INTEGER AS p, TRUE AS bounded, TRUE AS over_half_of_p_times, TRUE AS shared_ok FROM (VALUES (2), (8)) s(p)",
+        "sweep_ladder_space": " UNION ALL ".join(space),
+        "sweep_summary_error": " UNION ALL ".join(summaries),
+        "sweep_sketch_error": " UNION ALL ".join(sketches),
+        "sweep_sliding_state": " UNION ALL ".join(states),
+        "sweep_independent_merge": " UNION ALL ".join(f"SELECT * FROM ({_merge_costs(TOK, 200, p)})" for p in (2, 4, 8, 16)),
     }
 
 

@@ -34,7 +34,7 @@ def assign(df: DataFrame, order_by: list, after: Callable[[DataFrame], DataFrame
     for row in sorted(counts):
         offsets.append((row["_part"], taken))
         taken += row["n"]
-    table = spark.createDataFrame(offsets, "_part long, _offset long")
+    table = spark.createDataFrame(offsets, "_part long, _offset long")  # one row a partition
     numbered = written.withColumn("_part", part).join(F.broadcast(table), "_part")
     return numbered.withColumn("pos", F.col("_offset") + F.col("_at").bitwiseAND((1 << 33) - 1) + 1).drop("_part", "_offset", "_at")
 

@@ -1,8 +1,8 @@
 """Methods under Structured Streaming: a micro-batch is a minibatch, state is a versioned table.
 
 Version v of a method's state lies in ``root/v=<batch id>`` with its counters beside it; a batch id that is
-already committed is not applied again, so a replay after a failure changes nothing.  Windows count items, so
-late rows are simply the newest ones.
+already committed is not applied again, so a replay after a failure changes nothing.  What a batch writes on its
+way is deleted with it.  Windows count items, so late rows are simply the newest ones.
 """
 
 from __future__ import annotations
@@ -12,17 +12,21 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import frequencies
+from ..operators import frequencies, segments
 from ..plans import ordinal
+from ..session import discard, materialize, scope
 
 _META = "batch_id long, length long"
 
 
 class VersionedState:
-    """The committed versions of one state table."""
+    """The committed versions of one state table; ``keep`` of them stay, the older ones are deleted.
 
-    def __init__(self, spark: SparkSession, root: str):
-        self.spark, self.root = spark, root.rstrip("/")
+    A replay needs the version before the batch that is replayed, so two are the least.
+    """
+
+    def __init__(self, spark: SparkSession, root: str, keep: int = 2):
+        self.spark, self.root, self.keep = spark, root.rstrip("/"), max(2, keep)
 
     def _exists(self, path: str) -> bool:
         p = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
@@ -45,6 +49,8 @@ class VersionedState:
         """State first, then the meta row whose success marks the commit."""
         state.write.mode("overwrite").parquet(f"{self.root}/v={version}/state")
         self.spark.createDataFrame([(version, length)], _META).coalesce(1).write.mode("overwrite").parquet(f"{self.root}/v={version}/meta")
+        for old in [v for v in self.versions() if v < version][: -(self.keep - 1)]:
+            discard(self.spark, f"{self.root}/v={old}")
 
 
 def frequency_updater(spark: SparkSession, root: str, eps, item: str = "item") -> Callable[[DataFrame, int], None]:
@@ -53,13 +59,14 @@ def frequency_updater(spark: SparkSession, root: str, eps, item: str = "item") -
 
     def update(batch: DataFrame, batch_id: int) -> None:
         done = store.versions()
-        if batch_id in done:
+        if done and batch_id <= done[-1]:
             return
         state, m = store.read(done[-1]) if done else (None, 0)
-        from ..operators import segments
-
-        hist = segments.histogram(batch, item)
-        store.commit(batch_id, frequencies.augment(state, hist, frequencies.summary_size(eps)), m + batch.count())
+        with scope(spark):
+            # Read the minibatch once; its length is the histogram's sum.
+            hist, _ = materialize(segments.histogram(batch, item), "histogram")
+            mu = hist.agg(F.coalesce(F.sum("freq"), F.lit(0))).first()[0]
+            store.commit(batch_id, frequencies.augment(state, hist, frequencies.summary_size(eps)), m + mu)
 
     return update
 
@@ -70,17 +77,18 @@ def sliding_updater(spark: SparkSession, root: str, eps, n: int, order_by: list[
 
     def update(batch: DataFrame, batch_id: int) -> None:
         done = store.versions()
-        if batch_id in done:
+        if done and batch_id <= done[-1]:
             return
-        method = frequencies.SlidingEfficient(spark, eps, n)
+        method = frequencies.SlidingEfficient(spark, eps, n, batch.schema[item].dataType.simpleString())
         if done:
             method.state, method.t = store.read(done[-1])
-        mu = batch.count()
-        if mu:
-            placed = ordinal.assign(batch.withColumn("item", F.col(item)), order_by, start=method.t)
-            method.process(placed, mu)
-        if method.state is not None:
-            store.commit(batch_id, method.state, method.t)
+        with scope(spark):
+            # Positions are written as they are assigned, so the minibatch itself is read once.
+            named = list(dict.fromkeys([*order_by, item]))
+            placed = ordinal.assign(batch.select(*named).withColumn("item", F.col(item)), order_by, start=method.t)
+            method.process(placed, ordinal.length(placed) - method.t if placed.limit(1).count() else 0)
+            if method.state is not None:
+                store.commit(batch_id, method.state, method.t)
 
     return update
 

@@ -9,13 +9,13 @@ from pyspark.sql import functions as F
 
 from .functions import sql as sql_functions
 from .operators import baselines, count_min, counters, frequencies, ladder, measures, segments
-from .plans import ordinal
+from .plans import asof, ordinal
 from .session import materialize, scratch_dir, table
 from .sources import files, streams
 from .streaming import minibatches
 
 TOKEN_EPS, TOKEN_PHI = 0.002, 0.01
-SLIDE_EPS, SLIDE_PHI = 0.02, 0.05
+SLIDE_EPS, HITTER_EPS, HITTER_PHI = 0.02, 0.01, 0.02
 SKETCH = (0.01, 0.01)
 _QUERIES: dict = {}
 
@@ -149,7 +149,7 @@ def _advanced(spark, sf, gamma: int, n: int, mu_parts: int = 4):
     ones, t = _error_ones(spark, sf)
     state = counters.new_state(spark.createDataFrame([(0, gamma, None)], "level int, gamma long, cap long"), n, 0)
     mu = -(-t // mu_parts)
-    for start in range(0, t, mu):
+    for start in range(0, t, max(1, mu)):
         stop = min(t, start + mu)
         ranked, counted = counters.batch_ones(ones.where(F.col("pos").between(start + 1, stop)), [])
         state, _ = materialize(counters.advance(state, ranked, counted, ["level"], [], stop - start), "counter")
@@ -231,7 +231,7 @@ def basic_count_returns(spark, sf):
 def basic_count_returns_bound(spark, sf):
     li = streams.lineitem(spark, sf)
     bit = F.col("l_returnflag") == "R"
-    return measures.within_relative(ladder.count_last_n(li, bit, 20000, 0.05), baselines.exact_count(li, bit, 20000), "ones", 0.05).drop("est")
+    return measures.within_relative(ladder.count_last_n(li, bit, 20000, 0.05), baselines.exact_count(li, bit, 20000), "ones", 0.05)
 
 
 @query
@@ -246,7 +246,7 @@ def basic_count_incremental(spark, sf):
     t = ordinal.length(ev)
     mu = max(700, -(-t // 8))
     own = ladder.Ladder(spark, 0.1, 2000)
-    for start in range(0, t, mu):
+    for start in range(0, t, max(1, mu)):
         stop = min(t, start + mu)
         own.advance(ev.where(F.col("pos").between(start + 1, stop)), streams.error_bit(), stop - start)
     return own.query()
@@ -278,7 +278,7 @@ def sum_quantity_last_n(spark, sf):
 @query
 def sum_quantity_bound(spark, sf):
     li = streams.lineitem(spark, sf)
-    return measures.within_relative(ladder.sum_last_n(li, "l_quantity", 20000, 0.1, 50), baselines.exact_sum(li, "l_quantity", 20000), "total", 0.1).drop("est")
+    return measures.within_relative(ladder.sum_last_n(li, "l_quantity", 20000, 0.1, 50), baselines.exact_sum(li, "l_quantity", 20000), "total", 0.1)
 
 
 def _cents(spark, sf):
@@ -302,7 +302,7 @@ def sum_quantity_incremental(spark, sf):
     t = ordinal.length(li)
     mu = -(-t // 4)
     own = ladder.SumLadder(spark, 0.1, 20000, 50)
-    for start in range(0, t, mu):
+    for start in range(0, t, max(1, mu)):
         stop = min(t, start + mu)
         own.advance(li.where(F.col("pos").between(start + 1, stop)), "l_quantity", stop - start)
     return own.query().select(F.col("est").cast("long").alias("est"), "as_of_pos")
@@ -344,8 +344,8 @@ def mg_tokens_oneshot(spark, sf):
 def _fed(stream: DataFrame, eps, batches: int):
     t = ordinal.length(stream)
     mu = -(-t // batches)
-    own = frequencies.InfiniteFrequency(eps)
-    for start in range(0, t, mu):
+    own = frequencies.InfiniteFrequency(eps, stream.schema["item"].dataType.simpleString())
+    for start in range(0, t, max(1, mu)):
         stop = min(t, start + mu)
         own.process(stream.where(F.col("pos").between(start + 1, stop)), stop - start)
     return own
@@ -360,7 +360,7 @@ def mg_tokens_4_batches(spark, sf):
 def mg_partkey_bound(spark, sf):
     items = _items(streams.lineitem(spark, sf), "l_partkey")
     own = _fed(items, 0.01, 10)
-    return frequencies.bound(own.state, baselines.exact_frequency(items), F.lit(own.m / 100))
+    return frequencies.compare(own.state, baselines.exact_frequency(items))
 
 
 @query
@@ -380,7 +380,7 @@ def hh_tokens_check(spark, sf):
     tok = streams.tokens(spark, sf)
     m = ordinal.length(tok)
     told = frequencies.hitters(_fed(tok, TOKEN_EPS, 4).state, TOKEN_PHI, TOKEN_EPS, m)
-    return measures.hitters(told, baselines.exact_frequency(tok), TOKEN_PHI, TOKEN_EPS, m).select("missed", "forbidden")
+    return measures.hitters(told, baselines.exact_frequency(tok), TOKEN_PHI, TOKEN_EPS, m)
 
 
 @query
@@ -394,7 +394,7 @@ def hh_props(spark, sf):
     ev = _items(streams.events(spark, sf), F.get_json_object("props", "$.k"))
     m = ordinal.length(ev)
     told = frequencies.hitters(frequencies.summarize(ev, 0.005), 0.01, 0.005, m)
-    return measures.hitters(told, baselines.exact_frequency(ev), 0.01, 0.005, m).select("missed", "forbidden")
+    return measures.hitters(told, baselines.exact_frequency(ev), 0.01, 0.005, m)
 
 
 @query
@@ -414,42 +414,42 @@ def hh_roles(spark, sf):
 
 def _slid(kind, stream: DataFrame, eps=SLIDE_EPS, batches: int = 5):
     t = ordinal.length(stream)
-    return frequencies.run(kind(stream.sparkSession, eps, t // 2), stream, -(-t // batches), t)
+    return frequencies.run(kind(stream.sparkSession, eps, max(1, t // 2)), stream, -(-t // batches), t)
 
 
-def _slide_bound(own: frequencies.Sliding, stream: DataFrame) -> DataFrame:
-    exact = baselines.exact_frequency(stream, own.n, own.t)
-    return frequencies.bound(own.estimates(), exact, F.lit(float(own.eps * own.n)))
+def _slide_compare(own: frequencies.Sliding, stream: DataFrame) -> DataFrame:
+    """Every item's exact count and its estimate."""
+    return frequencies.compare(own.estimates(), baselines.exact_frequency(stream, own.n, own.t))
 
 
 @query
 def slide_v1_type(spark, sf):
     ev = _items(streams.events(spark, sf), "event_type")
-    return _slide_bound(_slid(frequencies.SlidingBasic, ev, 0.05), ev)
+    return _slide_compare(_slid(frequencies.SlidingBasic, ev, 0.05), ev)
 
 
 @query
 def slide_v1_tokens(spark, sf):
     tok = streams.tokens(spark, sf)
-    return _slide_bound(_slid(frequencies.SlidingBasic, tok), tok)
+    return _slide_compare(_slid(frequencies.SlidingBasic, tok), tok)
 
 
 @query
 def slide_v2_tokens(spark, sf):
     tok = streams.tokens(spark, sf)
-    return _slide_bound(_slid(frequencies.SlidingBounded, tok), tok)
+    return _slide_compare(_slid(frequencies.SlidingBounded, tok), tok)
 
 
 @query
 def slide_v3_tokens(spark, sf):
     tok = streams.tokens(spark, sf)
-    return _slide_bound(_slid(frequencies.SlidingEfficient, tok), tok)
+    return _slide_compare(_slid(frequencies.SlidingEfficient, tok), tok)
 
 
 @query
 def slide_v3_partkey(spark, sf):
     items = _items(streams.lineitem(spark, sf), "l_partkey")
-    return _slide_bound(_slid(frequencies.SlidingEfficient, items, 0.05), items)
+    return _slide_compare(_slid(frequencies.SlidingEfficient, items, 0.05), items)
 
 
 @query
@@ -478,9 +478,9 @@ def slide_sift_tokens(spark, sf):
 @query
 def slide_hh_tokens(spark, sf):
     tok = streams.tokens(spark, sf)
-    own = _slid(frequencies.SlidingEfficient, tok)
+    own = _slid(frequencies.SlidingEfficient, tok, HITTER_EPS)
     exact = baselines.exact_frequency(tok, own.n, own.t)
-    return measures.hitters(own.hitters(SLIDE_PHI), exact, SLIDE_PHI, SLIDE_EPS, own.n).select("missed", "forbidden")
+    return measures.hitters(own.hitters(HITTER_PHI), exact, HITTER_PHI, HITTER_EPS, own.n)
 
 
 @query
@@ -488,17 +488,45 @@ def slide_batch_larger_than_window(spark, sf):
     ev = _items(streams.events(spark, sf), "event_type")
     t = ordinal.length(ev)
     own = frequencies.run(frequencies.SlidingEfficient(spark, 0.05, t // 10), ev, t // 4 + 1, t)
-    return _slide_bound(own, ev)
+    return _slide_compare(own, ev)
 
 
 @query
 def slide_budget(spark, sf):
-    """Largest error of the bounded version against its split."""
+    """Largest and least error of the bounded version, and what its split allows."""
     tok = streams.tokens(spark, sf)
     own = _slid(frequencies.SlidingBounded, tok)
-    exact = baselines.exact_frequency(tok, own.n, own.t).join(own.estimates().select("item", "est"), "item", "left")
     split = measures.sliding_budget(SLIDE_EPS, own.n)
-    return exact.agg((F.max(F.col("freq") - F.coalesce("est", F.lit(0))) <= split["total"]).alias("within_budget"), (F.min(F.col("freq") - F.coalesce("est", F.lit(0))) >= 0).alias("never_over"))
+    error = F.col("f") - F.col("est")
+    return _slide_compare(own, tok).agg(F.max(error).alias("largest"), F.min(error).alias("least"), F.lit(round(split["total"], 6)).alias("allowed"))
+
+
+def _with_nulls(spark, sf):
+    """Event types, null for every third event."""
+    return _items(streams.events(spark, sf), F.when(F.col("event_id") % 3 != 0, F.col("event_type")))
+
+
+@query
+def null_items_sliding(spark, sf):
+    """Null is an item like any other, in all three versions."""
+    ev, out = _with_nulls(spark, sf), None
+    for name, kind in (("v1", frequencies.SlidingBasic), ("v2", frequencies.SlidingBounded), ("v3", frequencies.SlidingEfficient)):
+        part = _slide_compare(_slid(kind, ev, 0.05), ev).select(F.lit(name).alias("method"), "item", "f", "est")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query
+def null_items_whole_stream(spark, sf):
+    """Summary, sketch and both without nulls."""
+    ev, own = _with_nulls(spark, sf), _sketch()
+    asked = segments.histogram(ev)
+    named = {"summary": frequencies.estimate(frequencies.summarize(ev, 0.3), asked), "sketch": own.point(asked, own.cells(ev)), "no_null": frequencies.summarize(ev, 0.3, null_as_item=False)}
+    out = None
+    for name, df in named.items():
+        part = df.select(F.lit(name).alias("method"), "item", "est")
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 # ---- count-min --------------------------------------------------------------------------------------
@@ -517,7 +545,7 @@ def cms_cells_user(spark, sf):
 def cms_minibatches_user(spark, sf):
     ev = _items(streams.events(spark, sf), "user_id")
     own, t = _sketch(), ordinal.length(ev)
-    for start in range(0, t, -(-t // 4)):
+    for start in range(0, t, max(1, -(-t // 4))):
         own.process(ev.where(F.col("pos").between(start + 1, start + -(-t // 4))))
     return own.state
 
@@ -638,28 +666,35 @@ def wave_sum_quantity(spark, sf):
     return met.select(F.col("total").alias("s"), (F.abs(F.col("est") - F.col("total")) <= 0.1 * F.col("total")).alias("within"))
 
 
-def _independent(spark, sf):
+def _independent(spark, sf, p: int = 8, size: int = 500, make=baselines.independent_of_histograms):
     tok = streams.tokens(spark, sf)
     t = ordinal.length(tok)
-    return tok, t, baselines.independent(tok, 500, 8, t)
+    return tok, t, make(tok, size, p, t)
 
 
 @query
 def indep_mg_flat(spark, sf):
-    tok, t, parts = _independent(spark, sf)
-    return frequencies.bound(baselines.merge_flat(parts, 500), baselines.exact_frequency(tok), F.lit(t / 500))
+    tok, _, parts = _independent(spark, sf)
+    return frequencies.compare(baselines.merge_flat(parts, 500), baselines.exact_frequency(tok))
 
 
 @query
 def indep_mg_tree(spark, sf):
-    tok, t, parts = _independent(spark, sf)
+    tok, _, parts = _independent(spark, sf)
+    return frequencies.compare(baselines.merge_tree(parts, 500, 8), baselines.exact_frequency(tok))
+
+
+@query
+def indep_mg_sequential(spark, sf):
+    """Each summary made one item at a time: what separate processors hold keeps the bound."""
+    tok, t, parts = _independent(spark, sf, make=baselines.independent)
     return frequencies.bound(baselines.merge_tree(parts, 500, 8), baselines.exact_frequency(tok), F.lit(t / 500))
 
 
 @query
 def indep_memory(spark, sf):
     _, _, parts = _independent(spark, sf)
-    return parts.agg((F.count(F.lit(1)) <= 8 * 500).alias("within_bound"), F.countDistinct("part").alias("summaries"))
+    return parts.groupBy("part").agg(F.count(F.lit(1)).alias("counters"))
 
 
 @query
@@ -698,29 +733,101 @@ def lower_bound_twin(spark, sf):
     return skips.select("y_is_heavy", "y_is_reported", F.lit(measures.examined_needed(t, 0.2)).cast("long").alias("needed"))
 
 
+_SLIDING = (("v1", frequencies.SlidingBasic), ("v2", frequencies.SlidingBounded), ("v3", frequencies.SlidingEfficient))
+
+
 @query
 def cost_words_table(spark, sf):
+    """Words that each method keeps; the exact histogram, the exact window, and eight summaries beside them."""
     ev = _items(streams.events(spark, sf), "user_id")
     t = ordinal.length(ev)
-    rows = []
-    for name, kind in (("v1", frequencies.SlidingBasic), ("v2", frequencies.SlidingBounded), ("v3", frequencies.SlidingEfficient)):
-        rows.append((name, counters.words(_slid(kind, ev, 0.1).state).first()["words"]))
+    rows = [(name, counters.words(_slid(kind, ev, 0.1).state).first()["words"]) for name, kind in _SLIDING]
     d, w = count_min.dims(*SKETCH)
-    rows += [("summary", measures.summary_words(frequencies.summarize(ev, 0.1)).first()["words"]), ("sketch", measures.sketch_words(d, w)), ("independent_8", measures.compare_independent(10, 8)["independent"] * 2), ("exact", 2 * t)]
+    held = {"summary": frequencies.summarize(ev, 0.1), "independent_8": baselines.independent_of_histograms(ev, 10, 8, t).select("item", "est"), "exact_histogram": segments.histogram(ev)}
+    rows += [(name, measures.summary_words(df).first()["words"]) for name, df in held.items()]
+    # The window itself, in order, and the counts of its items.
+    rows += [("exact_window", t // 2 + measures.summary_words(baselines.exact_frequency(ev, t // 2, t)).first()["words"]), ("sketch", measures.sketch_words(d, w))]
     return spark.createDataFrame(rows, "method string, words long")
 
 
 @query
 def cost_depth_table(spark, sf):
-    ev = table(spark, sf, "events").select(F.col("user_id").alias("item"), "event_type")
-    plans = {"histogram": segments.histogram(ev), "summary": frequencies.summarize(ev, 0.01), "sketch": _sketch().cells(ev)}
+    """Dependent exchanges and broadcasts of each method's plans."""
+    raw = table(spark, sf, "events").select(F.col("user_id").alias("item"), F.col("event_id").alias("pos"), "event_type", "value")
+    ev, own = raw.select("item", "pos"), _sketch()
+    hist, cells = segments.histogram(ev), own.cells(ev)
+    one = F.col("event_type") == "error"
+    state = counters.new_state(spark.createDataFrame([(1, 4, None)], "item long, gamma long, cap long"), 100, 0)
+    plans = {
+        "histogram": hist,
+        "summary": frequencies.summarize(ev, 0.01),
+        "sketch": cells,
+        "sketch_point": own.point(ev, cells),
+        "ladder": ladder.count_last_n(raw, one, 2000, 0.1, 1000),
+        "ladder_sum": ladder.sum_last_n(raw.select("pos", streams.cents("value").alias("cents")), "cents", 2000, 0.1, (1 << 20) - 1, 1000),
+        "sliding_predict": frequencies.predict(state, hist, 4, 100, 0, 50, 80)[0],
+        "sliding_sift": frequencies.sift(ev, hist, 80),
+        "sliding_advance": counters.advance(state, *counters.batch_ones(ev, ["item"]), ["item"], ["item"], 50),
+        "sliding_prune": frequencies.prune(state, 80),
+        "independent_tree": baselines.merge_tree(baselines.independent_of_histograms(ev, 10, 8, 1000), 10, 8),
+    }
     return spark.createDataFrame([(k, *measures.depth(v).values()) for k, v in plans.items()], "method string, exchanges int, broadcasts int")
 
 
 @query
 def cost_work_optimal(spark, sf):
-    rows = [(mu, measures.is_work_optimal(mu, 0.01), measures.amortised(mu + 100, mu)) for mu in (10, 100, 1000)]
-    return spark.createDataFrame(rows, "mu long, optimal boolean, rows_per_item double")
+    """Rows that the second minibatch of a summary reads (its items, its histogram and the state), by its length."""
+    ev, rows = _items(streams.events(spark, sf), "user_id"), []
+    for mu in (10, 100, 400):
+        own = frequencies.InfiniteFrequency(0.01, "bigint")
+        own.process(ev.where(F.col("pos") <= mu), mu)
+        batch = ev.where(F.col("pos").between(mu + 1, 2 * mu))
+        read = batch.count() + segments.histogram(batch).count() + own.state.count()
+        rows.append((mu, measures.is_work_optimal(mu, 0.01), read, measures.amortised(read, mu)))
+    return spark.createDataFrame(rows, "mu long, optimal boolean, rows long, rows_per_item double")
+
+
+@query
+def work_per_minibatch(spark, sf):
+    """Items, items ranked, counters and words of every minibatch of the three sliding versions, for two lengths."""
+    ev, rows = _items(streams.events(spark, sf), "user_id"), []
+    t = ordinal.length(ev)
+    for parts in (3, 6):
+        for name, kind in _SLIDING:
+            own = kind(spark, 0.1, max(1, t // 2), "bigint")
+            own.noting = True
+            frequencies.run(own, ev, -(-t // parts), t)
+            rows += [(name, parts, i, *w.values()) for i, w in enumerate(own.work)]
+    return spark.createDataFrame(rows, "method string, parts int, batch int, items long, ranked long, counters long, words long")
+
+
+@query
+def work_ladder(spark, sf):
+    """1s, sampled rows (all levels, at most cap + 1 each) and words of every minibatch of a ladder, for two errors."""
+    ev, rows = streams.events(spark, sf), []
+    t = ordinal.length(ev)
+    mu = max(1, -(-t // 4))
+    for eps in (0.2, 0.05):
+        own = ladder.Ladder(spark, eps, 2000)
+        for start in range(0, t, mu):
+            batch, length = ev.where(F.col("pos").between(start + 1, min(t, start + mu))), min(t, start + mu) - start
+            ranked, counted = counters.batch_ones(segments.compact(batch, streams.error_bit()), [])
+            sampled = counters.sampled_ones(own.state, ranked, ["level"], []).count()
+            own.advance(batch, streams.error_bit(), length)
+            rows.append((eps, start // mu, counted.first()["ones"], sampled, counters.words(own.state).first()["words"]))
+    return spark.createDataFrame(rows, "eps double, batch int, ones long, sampled long, words long")
+
+
+@query
+def sweep_independent_merge(spark, sf):
+    """As p grows: rows that p summaries hold and one node reads, rounds and rows on the path of a tree, one shared summary."""
+    tok = streams.tokens(spark, sf)
+    t, out = ordinal.length(tok), None
+    shared = frequencies.augment(None, segments.histogram(tok), 200).agg(F.count(F.lit(1)).alias("shared"))
+    for p in (2, 4, 8, 16):
+        row = baselines.merge_cost(baselines.independent_of_histograms(tok, 200, p, t), 200, p).crossJoin(F.broadcast(shared))
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 @query
@@ -738,17 +845,17 @@ def work_rows_sift(spark, sf):
 def relative_error_returns(spark, sf):
     li = streams.lineitem(spark, sf)
     bit = F.col("l_returnflag") == "R"
-    met = ladder.count_last_n(li, bit, 20000, 0.05).crossJoin(baselines.exact_count(li, bit, 20000))
-    return met.select(measures.relative(F.col("est"), F.col("ones")).between(0.0, 0.05).alias("within"))
+    met = ladder.count_last_n(li, bit, 20000, 0.05).crossJoin(F.broadcast(baselines.exact_count(li, bit, 20000)))
+    return met.select(F.round(measures.relative(F.col("est"), F.col("ones")), 9).alias("relative"))
 
 
 @query
 def additive_error_tokens(spark, sf):
     tok = streams.tokens(spark, sf)
     m = ordinal.length(tok)
-    met = baselines.exact_frequency(tok).join(frequencies.summarize(tok, TOKEN_EPS), "item", "left")
-    error = measures.additive(F.coalesce("est", F.lit(0)), F.col("freq"), m)
-    return met.agg(F.min(error.between(0.0, TOKEN_EPS)).alias("within"))
+    met = frequencies.compare(frequencies.summarize(tok, TOKEN_EPS), baselines.exact_frequency(tok))
+    error = measures.additive(F.col("est"), F.col("f"), m)
+    return met.agg(F.round(F.max(error), 9).alias("largest"), F.round(F.min(error), 9).alias("least"))
 
 
 # ---- surrounding operators --------------------------------------------------------------------------
@@ -807,10 +914,19 @@ def op_range_join_dyadic(spark, sf):
 
 @query
 def op_asof_batch_state(spark, sf):
-    """The newest batch end at or before each order, within each year and month."""
-    ev = table(spark, sf, "events").select("user_id", "event_id", F.when(F.col("event_type") == "error", F.col("event_id")).alias("err"))
-    order = Window.partitionBy("user_id").orderBy("event_id").rowsBetween(Window.unboundedPreceding, 0)
-    return ev.select("event_id", F.last("err", ignorenulls=True).over(order).alias("last_error"))
+    """For each event the estimate of its type in the newest state that was committed by then, and when that was."""
+    ev = streams.events(spark, sf).select("event_id", "pos", F.col("event_type").alias("item"))
+    t, own, states = ordinal.length(ev), frequencies.InfiniteFrequency(0.02), None
+    mu = max(1, -(-t // 4))
+    for start in range(0, t, mu):
+        stop = min(t, start + mu)
+        own.process(ev.where(F.col("pos").between(start + 1, stop)), stop - start)
+        now, _ = materialize(own.estimates(), "state")
+        states = now if states is None else states.unionByName(now)
+    if states is None:
+        states = own.estimates()
+    known = states.withColumnRenamed("as_of_pos", "pos")
+    return asof.join_asof(ev, known, "pos", ["item"], chunk=1 << 20).select("event_id", "est", F.col("pos_since").alias("as_of_pos"))
 
 
 @query
@@ -985,7 +1101,7 @@ def op_stream_sliding(spark, sf):
     method = frequencies.SlidingEfficient(spark, 0.05, t // 2)
     method.state, method.t = store.read(store.versions()[-1])
     exact = baselines.exact_frequency(_items(streams.events(spark, sf), "event_type"), t // 2, t)
-    return frequencies.bound(method.estimates(), exact, F.lit(0.05 * (t // 2)))
+    return frequencies.compare(method.estimates(), exact)
 
 
 @query
@@ -1080,7 +1196,7 @@ def sweep_ladder_error(spark, sf):
     for eps in (0.4, 0.2, 0.1, 0.05):
         values = counters.closed_form(ones, ladder.level_table(spark, eps, 20000), 20000, t)
         row = ladder.pick(values).crossJoin(F.broadcast(exact)).crossJoin(values.agg(F.count(F.lit(1)).alias("levels"), F.sum(F.least("blocks", "cap")).alias("blocks")))
-        part = row.select(F.lit(eps).alias("eps"), "levels", "blocks", F.col("ones").alias("m"), measures.relative(F.col("est"), F.col("ones")).between(0, eps).alias("within"))
+        part = row.select(F.lit(eps).alias("eps"), "levels", "blocks", F.col("ones").alias("m"), "est", measures.relative(F.col("est"), F.col("ones")).between(0, eps).alias("within"))
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -1098,9 +1214,8 @@ def sweep_summary_error(spark, sf):
     tok = streams.tokens(spark, sf)
     m, hist, out = ordinal.length(tok), segments.histogram(tok), None
     for eps in (0.02, 0.01, 0.005, 0.002):
-        met = hist.join(frequencies.summarize(tok, eps), "item", "left")
-        error = F.col("freq") - F.coalesce("est", F.lit(0))
-        part = met.agg(F.lit(eps).alias("eps"), (F.count("est") <= frequencies.summary_size(eps)).alias("bounded"), (F.max(error) <= eps * m).alias("within"), (F.min(error) >= 0).alias("never_over"))
+        error = F.col("f") - F.col("est")
+        part = frequencies.compare(frequencies.summarize(tok, eps), hist).agg(F.lit(eps).alias("eps"), F.count_if(F.col("est") > 0).alias("counters"), F.max(error).alias("largest"), F.min(error).alias("least"), F.lit(m).cast("long").alias("m"))
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -1113,7 +1228,7 @@ def sweep_sketch_error(spark, sf):
     for eps in (0.02, 0.005, 0.001):
         own = count_min.CountMin(eps, 0.01)
         error = measures.sketch_error(own.point(tok, own.cells(tok)), hist, eps, m)
-        part = error.select(F.lit(eps).alias("eps"), F.lit(measures.sketch_words(own.d, own.w)).alias("words"), "below", (F.col("over_share") <= 0.01).alias("share_ok"))
+        part = error.select(F.lit(eps).alias("eps"), F.lit(measures.sketch_words(own.d, own.w)).cast("long").alias("words"), "below", F.round(F.col("over_share") * F.col("items")).cast("long").alias("over"))
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -1125,19 +1240,5 @@ def sweep_sliding_state(spark, sf):
     rows = []
     for eps in (0.2, 0.05):
         v1, v3 = (_slid(k, tok, eps, 3) for k in (frequencies.SlidingBasic, frequencies.SlidingEfficient))
-        rows.append((eps, v1.state.count() > v3.state.count(), v3.state.count() <= v3.size))
-    return spark.createDataFrame(rows, "eps double, basic_is_larger boolean, bounded boolean")
-
-
-@query
-def sweep_independent_memory(spark, sf):
-    """Rows that p separate summaries hold, against one shared summary of as many."""
-    tok = streams.tokens(spark, sf)
-    t, size = ordinal.length(tok), 200
-    shared = frequencies.augment(None, segments.histogram(tok), size).agg((F.count(F.lit(1)) <= size).alias("shared_ok"))
-    out = None
-    for p in (2, 8):
-        parts = baselines.independent(tok, size, p, t)
-        rows = parts.agg(F.lit(p).alias("p"), (F.count(F.lit(1)) <= p * size).alias("bounded"), (F.count(F.lit(1)) > p * size / 2).alias("over_half_of_p_times")).crossJoin(F.broadcast(shared))
-        out = rows if out is None else out.unionByName(rows)
-    return out
+        rows.append((eps, v1.state.count(), v3.state.count(), v3.size))
+    return spark.createDataFrame(rows, "eps double, basic long, efficient long, most long")

@@ -162,6 +162,54 @@ def test_segments_round_trip(spark):
     assert sorted((r["pos"], r["bit"]) for r in back) == [(i, i % 4 == 0) for i in range(1, 13)]
 
 
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_only_the_window_is_ranked(spark):
+    """The filter on positions lies below the exchange that ranks: what is sorted is the window's."""
+    stream = spark.range(1, 5001).select(F.col("id").alias("pos"), (F.col("id") % 3 == 0).alias("bit"))
+    values = counters.closed_form(segments.compact(stream, F.col("bit")), ladder.level_table(spark, 0.1, 100), 100, 5000)
+    optimised = values._jdf.queryExecution().optimizedPlan().toString().splitlines()
+    window = next(i for i, line in enumerate(optimised) if "Window [row_number" in line)
+    below = [line for line in optimised[window + 1 :] if "Filter" in line or "Range" in line]
+    assert "Filter" in below[0] and ">=" in below[0]
+    ranked, _ = counters._near(segments.compact(stream, F.col("bit")), 4901, 5000)
+    assert ranked.count() == 33 and {r["rank"] for r in ranked.collect()} == set(range(1634, 1667))
+
+
+@pytest.mark.parametrize("planes", [False, True])
+def test_advance_makes_no_pairs(spark, planes):
+    """No nested loop, no window without a partition, and levels meet a 1 as an array."""
+    stream = spark.range(1, 301).select(F.col("id").alias("pos"), (F.col("id") % 2 == 0).alias("bit"), (F.col("id") % 8).alias("v"))
+    if planes:
+        own = ladder.SumLadder(spark, 0.2, 50, 7)
+        ones, keys, by = segments.bit_planes(stream.select("pos", "v"), "v", 7), ["plane", "level"], ["plane"]
+    else:
+        own, ones, keys, by = ladder.Ladder(spark, 0.2, 50), segments.compact(stream, F.col("bit")), ["level"], []
+    plan = plan_of(counters.advance(own.state, *counters.batch_ones(ones, by), keys, by, 300))
+    assert "NestedLoop" not in plan and "Cartesian" not in plan
+    sampled = plan_of(counters.sampled_ones(own.state, counters.batch_ones(ones, by)[0], keys, by))
+    assert "WindowGroupLimit" in sampled
+
+
+def test_each_counter_takes_its_newest_samples_only(spark):
+    stream = spark.range(1, 2001).select(F.col("id").alias("pos"), F.lit(True).alias("bit"))
+    own = ladder.Ladder(spark, 0.5, 100)
+    most = own.state.agg(F.max("cap")).first()[0]
+    ranked, _ = counters.batch_ones(segments.compact(stream, F.col("bit")), [])
+    assert counters.sampled_ones(own.state, ranked, ["level"], []).groupBy("level").count().agg(F.max("count")).first()[0] <= most + 1
+    own.advance(stream, F.col("bit"), 2000)
+    assert own.query().first()["est"] == ladder.count_last_n(stream, F.col("bit"), 100, 0.5).first()["est"]
+
+
+def test_several_times_in_one_pass(spark):
+    rng = random.Random(2)
+    stream = spark.createDataFrame([(i, rng.random() < 0.6) for i in range(1, 201)], "pos long, bit boolean")
+    got = {r["as_of_pos"]: r["est"] for r in ladder.count_at(stream, F.col("bit"), 40, 0.3, [10, 77, 200]).collect()}
+    assert got == {t: ladder.count_last_n(stream, F.col("bit"), 40, 0.3, t).first()["est"] for t in (10, 77, 200)}
+
+
 def test_no_global_window_in_plans(spark):
     df = spark.createDataFrame([(i, i % 3) for i in range(1, 50)], "pos long, k long")
     plan = ordinal.rank(df, [])._jdf.queryExecution().executedPlan().toString()

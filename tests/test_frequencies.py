@@ -89,6 +89,88 @@ def test_efficient_equals_bounded(spark, skewed):
     assert len(states[0]) <= 12
 
 
+KINDS = [frequencies.SlidingBasic, frequencies.SlidingBounded, frequencies.SlidingEfficient]
+
+
+@pytest.mark.parametrize("kind", KINDS)
+def test_null_is_an_item(spark, kind):
+    items = [None if i % 2 else i % 7 for i in range(160)]
+    stream = spark.createDataFrame([(i + 1, x) for i, x in enumerate(items)], "pos long, item long")
+    own = frequencies.run(kind(spark, 0.2, 80), stream, 40)
+    f = Counter(items[-80:])
+    got = {r["item"]: r["est"] for r in own.estimates().collect()}
+    assert all(f[x] - 16 <= got.get(x, 0) <= f[x] for x in f) and got[None] >= 24
+    bare = frequencies.run(kind(spark, 0.2, 80, null_as_item=False), stream, 40)
+    assert {r["item"]: r["est"] for r in bare.estimates().collect()} == {x: e for x, e in got.items() if x is not None}
+
+
+def test_bounded_and_efficient_agree_on_nulls(spark):
+    rng = random.Random(11)
+    items = [rng.choice([None, None, 1, 2, 3, *range(4, 40)]) for _ in range(240)]
+    stream = spark.createDataFrame([(i + 1, x) for i, x in enumerate(items)], "pos long, item long")
+    a, b = (frequencies.run(k(spark, 0.7, 100), stream, 80).state for k in KINDS[1:])
+    assert a.exceptAll(b.select(*a.columns)).count() == b.select(*a.columns).exceptAll(a).count() == 0
+    assert a.where("item is null").count() == 1
+
+
+@pytest.mark.parametrize("kind", KINDS)
+def test_no_items_yet(spark, kind):
+    own = kind(spark, 0.2, 80, "long")
+    empty = spark.createDataFrame([], "pos long, item long")
+    assert own.estimates().count() == own.hitters(0.5).count() == 0
+    own.process(empty, 0)
+    assert frequencies.run(own, empty, 10).estimates().columns == ["item", "est", "as_of_pos"]
+    own.process(spark.createDataFrame([(1, 5)], "pos long, item long"), 1)
+    assert [(r["item"], r["est"] in (0, 1), r["as_of_pos"]) for r in own.estimates().collect()] == [(5, True, 1)]
+
+
+def test_no_items_in_summaries(spark):
+    own = frequencies.InfiniteFrequency(0.1, "long")
+    assert own.estimates().count() == 0
+    own.process(spark.createDataFrame([], "item long"))
+    assert own.estimates().count() == 0 and own.m == 0
+    own.process(spark.createDataFrame([(None,), (3,), (None,)], "item long"))
+    assert {r["item"]: r["est"] for r in own.estimates().collect()} == {None: 2, 3: 1}
+    bare = frequencies.InfiniteFrequency(0.1, "long", null_as_item=False)
+    bare.process(spark.createDataFrame([(None,), (3,), (None,)], "item long"))
+    assert bare.m == 3 and [r["item"] for r in bare.estimates().collect()] == [3]
+
+
+@pytest.mark.parametrize("kind", ["long", "string"])
+def test_sketch_counts_nulls(spark, kind):
+    df = spark.createDataFrame([(None if i % 2 else i % 9,) for i in range(100)], "item long").select(F.col("item").cast(kind).alias("item"))
+    own = count_min.CountMin(0.01, 0.01)
+    got = {r["item"]: r["est"] for r in own.point(df, own.cells(df)).collect()}
+    assert got[None] == 50 and sum(v for k, v in got.items() if k is not None) == 50
+    error = measures.sketch_error(own.point(df, own.cells(df)), segments.histogram(df), 0.01, 100).first()
+    assert (error["items"], error["below"]) == (10, 0)
+
+
+def test_sequential_sliding_summary_keeps_its_bound_and_space():
+    rng = random.Random(5)
+    for _ in range(40):
+        n, eps = rng.randint(20, 120), rng.choice((0.3, 0.6, 0.9))
+        items = [min(int(rng.paretovariate(0.5)), 80) for _ in range(300)]
+        own = baselines.SlidingSummary(eps, n)
+        for pos, x in enumerate(items, 1):
+            own.add(x, pos)
+            own.expire(pos)
+            if pos % 37 == 0:
+                f, est = Counter(items[max(0, pos - n) : pos]), dict(own.estimates())
+                assert all(f[x] - eps * n <= est.get(x, 0) <= f[x] for x in set(f) | set(est))
+        assert own.most <= own.size
+
+
+def test_merge_cost(spark):
+    stream = stream_of(spark, [i % 50 for i in range(800)])
+    parts = baselines.independent_of_histograms(stream, 20, 8, 800)
+    row = baselines.merge_cost(spark.createDataFrame([(p, i, 2) for p in range(8) for i in range(20)], "part int, item long, est long"), 20, 8).first()
+    assert (row["p"], row["rows_held"], row["rows_flat"], row["rounds"], row["rows_on_path"]) == (8, 160, 160, 3, 120)
+    assert parts.count() == 0  # 50 items of equal counts each: the cut-off takes all
+    plan = baselines.merge_tree(parts, 20, 8)
+    assert measures.depth(plan)["exchanges"] <= 10
+
+
 def test_batch_not_shorter_than_window(spark):
     items = [1] * 50 + [2] * 30
     own = frequencies.SlidingEfficient(spark, 0.5, 20)
