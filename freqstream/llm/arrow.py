@@ -7,11 +7,33 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: Most UTF-8 bytes and rows that one step of an operator handles at once.
 STEP_BYTES, STEP_ROWS = 2 << 20, 1024
 
 
+def col(name: str) -> Column:
+    """The column of just this name, dots and backticks included."""
+    return F.col("`" + name.replace("`", "``") + "`")
+
+
+def map_arrow(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: T.StructType) -> DataFrame:
+    """``df.mapInArrow`` for columns of any name: Spark itself takes dots in a name as a path."""
+    names, made = df.columns, schema.names
+    if not any(c in name for name in (*names, *made) for c in ".`"):
+        return df.mapInArrow(run, schema)
+
+    def renamed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for out in run(b.rename_columns(names) for b in batches):
+            yield out.select(made).rename_columns([f"c{i}" for i in range(len(made))])
+
+    plain = T.StructType([T.StructField(f"c{i}", f.dataType) for i, f in enumerate(schema.fields)])
+    return df.toDF(*[f"c{i}" for i in range(len(names))]).mapInArrow(renamed, plain).toDF(*made)
+
+
 def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """The UTF-8 bytes of a string column and its n+1 offsets; null is empty."""
     column = column.fill_null("") if column.null_count else column

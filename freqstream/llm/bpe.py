@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .arrow import add_columns, per_batch
+from .arrow import add_columns, map_arrow, per_batch
 
 #: Characters of a text that the library gets at once.
 CUT = 1 << 18
@@ -134,7 +134,7 @@ def encode(df: DataFrame, text: str = "text", rank_file: str = "byte_bpe_multi_5
         return add_columns(batch, {text}, new)
 
     made = {"ids": T.BinaryType() if packed else T.ArrayType(T.IntegerType())} | ({"starts": T.ArrayType(T.LongType()), "ends": T.ArrayType(T.LongType())} if offsets else {})
-    return df.mapInArrow(per_batch(step, text), _schema(df, {text}, made))
+    return map_arrow(df, per_batch(step, text), _schema(df, {text}, made))
 
 
 def decode(df: DataFrame, ids: str = "ids", rank_file: str = "byte_bpe_multi_50k.tiktoken") -> DataFrame:
@@ -147,7 +147,7 @@ def decode(df: DataFrame, ids: str = "ids", rank_file: str = "byte_bpe_multi_50k
         values = [np.frombuffer(x or b"", "<u4") for x in column.to_pylist()] if packed else [np.array(x or [], np.int64) for x in column.to_pylist()]
         return add_columns(batch, {ids}, {"decoded": pa.array([own.decode(x) for x in values], pa.binary())})
 
-    return df.mapInArrow(per_batch(step, ids if packed else None), _schema(df, {ids}, {"decoded": T.BinaryType()}))
+    return map_arrow(df, per_batch(step, ids if packed else None), _schema(df, {ids}, {"decoded": T.BinaryType()}))
 
 
 def decode_text(df: DataFrame, ids: str = "ids", rank_file: str = "byte_bpe_multi_50k.tiktoken") -> DataFrame:

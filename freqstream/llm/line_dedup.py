@@ -17,6 +17,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .arrow import col
+
 #: Parts over which a very common key's rows are spread when they meet the list of frequent keys.
 SALTS = 32
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -53,7 +55,7 @@ def drop_common_lines(df: DataFrame, doc: str = "doc_id", text: str = "text", th
     salted = keys.withColumn("_salt", F.pmod(F.xxhash64("_doc", "_pos"), F.lit(SALTS)).cast("int"))
     hits = salted.join(frequent, ["_k1", "_k2", "_salt"], "left_semi")
     drops = hits.groupBy("_doc", "_row").agg(F.sort_array(F.collect_set("_pos")).alias("_drops"))
-    rows = df.select(F.struct(*df.columns).alias("_all"), F.col(doc).alias("_id"), F.coalesce(F.col(text), F.lit("")).alias("_text"), F.xxhash64(text).alias("_hash"))
+    rows = df.select(F.struct(*map(col, df.columns)).alias("_all"), F.col(doc).alias("_id"), F.coalesce(F.col(text), F.lit("")).alias("_text"), F.xxhash64(text).alias("_hash"))
     joined = rows.join(drops, F.col("_id").eqNullSafe(F.col("_doc")) & (F.col("_hash") == F.col("_row")), "left")
     lines, gone = F.col("_lines"), F.coalesce(F.col("_drops"), F.array().cast("array<int>"))
     between = F.transform(

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .arrow import add_columns, per_batch, steps
+from .arrow import add_columns, map_arrow, per_batch, steps
 from .bpe import _schema
 
 EXACT, SKETCH, PIECE = 8, 128, 8
@@ -113,7 +113,7 @@ def fingerprints(df: DataFrame, text: str = "text") -> DataFrame:
         lanes = paragraph_sums(batch.column(text).fill_null("").to_pylist())
         return add_columns(batch, {text}, {"fingerprint": pa.array(shown(*lanes), pa.string())})
 
-    return df.mapInArrow(per_batch(step, text), _schema(df, {text}, {"fingerprint": T.StringType()}))
+    return map_arrow(df, per_batch(step, text), _schema(df, {text}, {"fingerprint": T.StringType()}))
 
 
 def in_reading_order(df: DataFrame, doc: str = "doc_id", text: str = "text") -> DataFrame:

@@ -28,7 +28,7 @@ from pyspark.sql import types as T
 from ..plans.components import components
 from ..session import materialize
 from . import simhash
-from .arrow import add_columns, group_labels, per_batch, whole_groups
+from .arrow import add_columns, col, group_labels, map_arrow, per_batch, whole_groups
 from .bpe import _schema
 
 BANDS, ROWS_OF_BAND = 24, 4
@@ -142,7 +142,7 @@ def _confirm(words: int, least: float):
 def sign(df: DataFrame, text: str = "text", words: int = 5) -> DataFrame:
     """``df`` with ``_fp``, ``_node``, ``_keys`` and ``_size`` of each text, and a number ``_row``; to be written before use."""
     made = {"_fp": T.LongType(), "_node": T.LongType(), "_keys": T.ArrayType(T.LongType()), "_size": T.LongType()}
-    return df.mapInArrow(per_batch(_sign(text, words), text), _schema(df, set(), made)).withColumn("_row", F.monotonically_increasing_id())
+    return map_arrow(df, per_batch(_sign(text, words), text), _schema(df, set(), made)).withColumn("_row", F.monotonically_increasing_id())
 
 
 def _within_radius(signed: DataFrame) -> DataFrame:
@@ -185,4 +185,4 @@ def one_of_each(df: DataFrame, doc: str = "doc_id", text: str = "text", words: i
     nodes = signed.groupBy(F.col("_node").alias("node")).agg(F.min(rank).alias("first"))
     rooted = nodes.join(groups(signed, text, words, least), "node", "left").withColumn("root", F.coalesce("root", "node"))
     stay = rooted.groupBy("root").agg(F.min("first").alias("first")).select(F.col("first.d").alias("_row"))
-    return signed.join(stay, "_row", "left_semi").select(*[f"`{c}`" for c in df.columns])
+    return signed.join(stay, "_row", "left_semi").select(*map(col, df.columns))

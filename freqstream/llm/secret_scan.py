@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from .arrow import add_columns, per_batch, text_bytes
+from .arrow import add_columns, map_arrow, per_batch, text_bytes
 from .bpe import _schema
 
 KINDS = ("assign", "access", "hex", "format")
@@ -418,7 +418,7 @@ def scan(df: DataFrame, text: str = "text", model: FormatModel | None = None, th
 
     span = T.StructType([T.StructField("kind", T.StringType()), T.StructField("start", T.LongType()), T.StructField("end", T.LongType()), T.StructField("format", T.StringType()), T.StructField("score", T.DoubleType())])
     made = {"spans": T.ArrayType(span)} | ({text: T.StringType()} if redact is not None else {})
-    return df.mapInArrow(per_batch(step, text), _schema(df, set(), made))
+    return map_arrow(df, per_batch(step, text), _schema(df, set(), made))
 
 
 def _value(text: str, start: int, kind: int, end: int) -> str:
@@ -464,4 +464,4 @@ def span_digests(df: DataFrame, doc: str = "doc_id", text: str = "text") -> Data
 
     made = {f"n_{k}": T.LongType() for k in KINDS[:3]} | {"base_sha256": T.StringType(), "spans": T.StringType(), "scored": T.StringType()}
     kept = kept.select(doc, "spans")
-    return kept.mapInArrow(per_batch(step, None), _schema(kept, {"spans"}, made))
+    return map_arrow(kept, per_batch(step, None), _schema(kept, {"spans"}, made))

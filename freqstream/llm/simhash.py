@@ -28,7 +28,7 @@ from pyspark.sql import types as T
 from ..plans.components import components
 from ..plans.skew import heavy_keys, join_heavy
 from ..session import materialize
-from .arrow import add_columns, group_labels, per_batch, whole_groups
+from .arrow import add_columns, group_labels, map_arrow, per_batch, whole_groups
 from .bpe import _schema
 
 #: Most fingerprints of one tile.
@@ -68,7 +68,7 @@ def fingerprints(df: DataFrame, text: str = "text", words: int = 3) -> DataFrame
         found = np.array([fingerprint(t or "", words) for t in batch.column(text).to_pylist()], np.uint64)
         return add_columns(batch, {text}, {"fp": pa.array(found.view(np.int64))})
 
-    return df.mapInArrow(per_batch(step, text), _schema(df, {text}, {"fp": T.LongType()}))
+    return map_arrow(df, per_batch(step, text), _schema(df, {text}, {"fp": T.LongType()}))
 
 
 def _blocks(fp: Column, radius: int) -> Column:

@@ -37,7 +37,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .arrow import add_columns, per_batch, steps
+from .arrow import add_columns, col, map_arrow, per_batch, steps
 from .bpe import _path, _schema, byte_characters
 
 #: Entries of a worker's dictionary of piece counts; a full dictionary starts anew.
@@ -121,7 +121,7 @@ def count_tokens_in_tasks(df: DataFrame, text: str = "text", file: str = "byte_b
         n = counter(_path(file)).counts(column.to_pylist())
         return add_columns(batch, {text}, {"n_bytes": pa.compute.binary_length(column).cast(pa.int64()), out: pa.array(n, pa.int64())})
 
-    return df.mapInArrow(per_batch(step, text), _schema(df, {text}, {"n_bytes": T.LongType(), out: T.LongType()}))
+    return map_arrow(df, per_batch(step, text), _schema(df, {text}, {"n_bytes": T.LongType(), out: T.LongType()}))
 
 
 class Block:
@@ -209,7 +209,7 @@ def postings(df: DataFrame, text: str = "text", file: str = "byte_bpe_50k.json",
                     gathered, number = Block(), number + 1
         yield from flush()
 
-    return df.select(*[F.col(f"`{n}`") for n in [*names, text]]).mapInArrow(run, schema)
+    return map_arrow(df.select(*map(col, [*names, text])), run, schema)
 
 
 def _added_up(held: list[tuple[np.ndarray, ...]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -310,4 +310,4 @@ def count_tokens(df: DataFrame, text: str = "text", file: str = "byte_bpe_50k.js
     products = rows.repartition("pre_token", "salt").sortWithinPartitions("pre_token").mapInArrow(_products(file), _typed(rows, block="long", section="integer", at="integer", doc=None, sums="binary"))
     docs = products.repartition("block", "section").sortWithinPartitions("block", "section", "at").mapInArrow(_totals, _typed(rows, doc=None, n="long"))
     names = [c for c in df.columns if c not in (text, n_bytes, out)]
-    return docs.select(*[F.col("doc").getField(c).alias(c) for c in [*names, n_bytes]], F.col("n").alias(out))
+    return docs.select(*[F.col("doc")[c].alias(c) for c in [*names, n_bytes]], F.col("n").alias(out))

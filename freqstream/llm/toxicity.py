@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..session import discard, materialize
-from .arrow import add_columns, per_batch, steps, text_bytes
+from .arrow import add_columns, map_arrow, per_batch, steps, text_bytes
 from .bpe import _schema
 
 #: Most labelled rows that a model is fitted on (rows with the smallest hashes of their id), and most features.
@@ -326,7 +326,7 @@ def score(df: DataFrame, model: Model, text: str = "text", keep_text: bool = Fal
     def step(batch: pa.RecordBatch) -> pa.RecordBatch:
         return add_columns(batch, drop, {"score": pa.array(model.scores(batch.column(text)), pa.float64())})
 
-    return df.mapInArrow(per_batch(step, text), _schema(df, drop, {"score": T.DoubleType()}))
+    return map_arrow(df, per_batch(step, text), _schema(df, drop, {"score": T.DoubleType()}))
 
 
 def crc_remainder(doc_id: int) -> int:

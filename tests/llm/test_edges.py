@@ -10,13 +10,13 @@ from freqstream.session import table
 LONG = "word " * 60_000
 ROWS = [(1, None, None, None, None), (2, "", "en", "s", 0), (3, "a b\nc", "en", None, 5), (4, "same text", "de", "s", 9), (4, "same text", "de", "s", 9), (5, LONG, "fr", "s", len(LONG)), (None, "no id\n\n", "en", "s", 7), (6, "same text", None, "s", 9)]
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
-CLASHES = ["_doc", "_row", "_all", "_lines", "_drops", "_salt", "_hash", "ids", "spans", "score", "fp", "component_id", "length", "bucket", "n_tokens", "n_bytes", "n_lines", "n_dropped", "decoded", "starts", "ends", "fingerprint", "host", "path", "rule", "verdict", "_key", "_range", "_text", "_id", "_pos", "_k1", "_k2", "pos", "_y", "batch_id"]
+CLASHES = ["_doc", "_row", "_all", "_lines", "_drops", "_salt", "_hash", "ids", "spans", "score", "fp", "component_id", "length", "bucket", "n_tokens", "n_bytes", "n_lines", "n_dropped", "decoded", "starts", "ends", "fingerprint", "host", "path", "rule", "verdict", "_key", "_range", "_text", "_id", "_pos", "_k1", "_k2", "pos", "_y", "batch_id", "a.b", "x`y", "doc_id.text"]
 
 
 @pytest.fixture(scope="module")
 def docs(spark):
     df = spark.createDataFrame(ROWS, SCHEMA)
-    return df.select("*", *[F.lit(i).alias(c) for i, c in enumerate(CLASHES)]).repartition(3)
+    return df.repartition(3).select("*", *[F.lit(i).alias(c) for i, c in enumerate(CLASHES)])
 
 
 OPERATORS = {
@@ -33,6 +33,16 @@ OPERATORS = {
 }
 
 
+def test_url_filter_without_rules_and_with_long_urls(spark):
+    long = "http://" + "a." * 20_000 + "com/" + "p" * 500_000
+    urls = spark.createDataFrame([(1, long), (2, "http://a.com/x"), (3, None), (3, None), (None, "://")], "page_id long, url string")
+    none = spark.createDataFrame([], "host string, path string, verdict string")
+    assert [(r["rule"], r["verdict"]) for r in url_filter.judge(urls, none).collect()] == [(None, "allow")] * 5
+    rules = spark.createDataFrame([("com", "/ppp", "block"), ("com", None, "block")], "host string, path string, verdict string").where("path is not null")
+    got = [(r["page_id"], r["rule"], len(r["path"])) for r in url_filter.judge(urls, rules).collect()]
+    assert sorted(got, key=str) == sorted([(1, "com/ppp", 500_001), (2, None, 2), (3, None, 0), (3, None, 0), (None, None, 0)], key=str)
+
+
 @pytest.mark.parametrize("name", OPERATORS)
 def test_all_rows_come_back(docs, name):
     assert OPERATORS[name](docs).count() == len(ROWS)
