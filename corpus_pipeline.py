@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from freqstream.llm import line_dedup, near_copies, packing, secret_scan, toxicity
-from freqstream.session import materialize, table
+from freqstream.session import materialize, scope, table
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 TOXIC_FROM = 0.3
@@ -64,10 +64,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages in order, each result written and read again."""
+    """All stages in order, each result written and read again; what a stage writes on its way goes with it."""
     docs = table(spark, sf_dir, "documents")
     old: list[str] = []
     for name, stage in STAGES[:-1]:
-        docs, path = materialize(stage(spark, docs, sf_dir), name, old)
+        with scope(spark) as keep:
+            docs, path = materialize(stage(spark, docs, sf_dir), name, old)
+            keep(path)
         old = [path]
     return STAGES[-1][1](spark, docs, sf_dir)
