@@ -390,6 +390,11 @@ def _methods() -> dict[str, str]:
         "single_counter_error": f"""WITH r AS (SELECT pos, row_number() OVER (ORDER BY pos) AS r FROM ({ERR})), s AS (SELECT count(*) FILTER (WHERE r % 32 = 0 AND ((pos - 1) // 32 + 1) * 32 >= ({last_ev}) - 2000 + 1) AS blocks, count(*) % 32 AS carry FROM r)
             SELECT 32 * blocks + carry AS value, blocks FROM s""",
         "indep_mg_sequential": _bound(TOK),
+        "slide_v1_keyed_state": f"""WITH s AS ({USER}), k AS (SELECT max(pos) AS t, greatest(1, max(pos) // 50) AS n, greatest(1, greatest(1, max(pos) // 50) // 10) AS gamma FROM s),
+            runs AS (SELECT item, pos, sum(away) OVER (PARTITION BY item ORDER BY pos) AS run FROM (SELECT item, pos, CASE WHEN pos - lag(pos) OVER (PARTITION BY item ORDER BY pos) >= n THEN 1 ELSE 0 END AS away FROM s, k)),
+            ranked AS (SELECT *, row_number() OVER (PARTITION BY item, run ORDER BY pos) AS r, max(run) OVER (PARTITION BY item) AS newest, max(pos) OVER (PARTITION BY item) AS last FROM runs),
+            e AS (SELECT item, greatest(gamma * count(*) FILTER (WHERE r % gamma = 0 AND ((pos - 1) // gamma + 1) * gamma >= t - n + 1) + count(*) % gamma - 2 * (gamma - 1), 0) AS est FROM ranked, k WHERE run = newest AND last > t - n GROUP BY item, gamma)
+            SELECT item, sum(f)::BIGINT AS f, sum(est)::BIGINT AS est FROM (SELECT item, count(*) AS f, 0 AS est FROM s, k WHERE pos > t - n GROUP BY item UNION ALL SELECT item, 0, est FROM e) GROUP BY item""",
         "hist_bucket_report": f"SELECT max(items) AS max_distinct, cast(sum(work) AS BIGINT) AS work FROM (SELECT bucket, count(*) AS items, sum(freq) * count(*) AS work FROM (SELECT {_column('user_id', 256)} AS bucket, user_id, count(*) AS freq FROM events, {_family(1)} GROUP BY ALL) GROUP BY bucket)",
         "null_items_sliding": "WITH " + ", ".join(_slide(nulls, 0.05, tag=f"_{v}", **how) for v, how in versions.items()) + " " + " UNION ALL ".join(f"SELECT '{v}' AS method, * FROM ({_slide_compared(f'_{v}')})" for v in versions),
         "null_items_whole_stream": f"SELECT 'summary' AS method, h.item, coalesce(est, 0) AS est FROM ({_hist(nulls)}) h LEFT JOIN ({_summary(nulls, 4)}) e ON h.item IS NOT DISTINCT FROM e.item UNION ALL SELECT 'sketch', * FROM ({_points(nulls, f'coalesce({_TEXT_KEY}, 1::BIGINT << 60)')}) UNION ALL SELECT 'no_null', * FROM ({_summary(f'SELECT * FROM ({nulls}) WHERE item IS NOT NULL', 4)})",

@@ -12,7 +12,7 @@ from .operators import baselines, count_min, counters, frequencies, ladder, meas
 from .plans import asof, ordinal
 from .session import materialize, scratch_dir, table
 from .sources import files, streams
-from .streaming import minibatches
+from .streaming import keyed, minibatches
 
 TOKEN_EPS, TOKEN_PHI = 0.002, 0.01
 SLIDE_EPS, HITTER_EPS, HITTER_PHI = 0.02, 0.01, 0.02
@@ -1104,6 +1104,22 @@ def op_stream_sliding(spark, sf):
     return frequencies.compare(method.estimates(), exact)
 
 
+@query
+def slide_v1_keyed_state(spark, sf):
+    """The basic version held by the engine's state store, an item's counter a key; users, over a short window."""
+    ev = _items(streams.events(spark, sf), "user_id")
+    t, eps = ordinal.length(ev), 0.2
+    n = max(1, t // 50)
+    gamma = max(1, n // (2 * 5))
+    root = _as_files(spark, ev.withColumn("_part", F.expr(f"cast((pos - 1) * 4 div {max(1, t)} as int)")), "_part", [0, 1, 2, 3])
+    state = f"{scratch_dir(spark)}/keyed-{uuid.uuid4().hex}"
+    changed = keyed.counters(files.file_stream(spark, root, ev.schema), gamma, n)
+    written = changed.writeStream.outputMode("update").foreachBatch(lambda batch, _: batch.write.mode("append").parquet(f"{state}-counters"))
+    written.option("checkpointLocation", f"{state}-checkpoint").trigger(availableNow=True).start().awaitTermination()
+    counted = spark.read.schema("item bigint, q array<long>, carry long, last_pos long").parquet(f"{state}-counters")
+    return frequencies.compare(keyed.estimates(counted, gamma, n, t), baselines.exact_frequency(ev, n, t))
+
+
 @query
 def op_stream_late(spark, sf):
     """The older half of the events arrives last: item-counting methods take it, a watermark drops it."""
