@@ -12,12 +12,19 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..session import materialize
+from .skew import LEAST, SHARE, join_heavy
 
 
-def _hang(links: DataFrame, upper: bool) -> DataFrame:
-    """One star step over directed links (u, v)."""
-    low = links.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-    met = links.join(low, "u")
+def _hang(links: DataFrame, upper: bool, total: int) -> DataFrame:
+    """One star step over directed links (u, v), ``total`` of them at most."""
+    low = links.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).select("u", F.least("u", "m").alias("m"), "n")
+    most = max(LEAST, total // SHARE)
+    if total <= most:
+        met = links.join(low.drop("n"), "u")
+    else:
+        # A star's middle has as many links as its component has nodes.
+        heavy = low.where(F.col("n") > most).select("u", F.ceil(F.col("n") / most).cast("int").alias("parts"))
+        met = join_heavy(links, low.drop("n"), "u", heavy, F.col("v"))
     if upper:
         hung = met.where(F.col("v") > F.col("u")).select(F.col("v").alias("u"), F.col("m").alias("v"))
     else:
@@ -28,13 +35,14 @@ def _hang(links: DataFrame, upper: bool) -> DataFrame:
 def components(links: DataFrame, label: str = "components") -> DataFrame:
     """``(node, root)`` for every node of ``links`` (columns u, v); a root is its component's smallest node."""
     now, path = materialize(links.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), label)
-    state = None
+    state, total = None, now.count()
     while True:
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        larger = _hang(both, True)
+        larger = _hang(both, True, 2 * total)
         down = larger.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
-        now, path = materialize(_hang(down, False), label, [path])
+        now, path = materialize(_hang(down, False, 2 * total), label, [path])
         seen = now.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("u", "v"))).first()
+        total = seen[0]
         if seen == state:
             break
         state = seen
