@@ -6,7 +6,7 @@ import pytest
 
 from freqstream import workloads
 from freqstream.session import materialize, scope, scratch_dir, table
-from freqstream.streaming import minibatches
+from freqstream.streaming import keyed, minibatches
 
 
 def test_replay_of_a_committed_batch_changes_nothing(spark, sf):
@@ -87,3 +87,17 @@ def test_no_private_folder_on_a_cluster():
 
 def test_sliding_stream(spark, sf):
     assert all(r["f"] - 25 <= r["est"] <= r["f"] for r in workloads.queries()["op_stream_sliding"](spark, sf).collect())
+
+
+def test_keyed_state_counts_nulls_and_starts_anew(spark):
+    """Item 1 is away for a whole window and comes back; null is an item."""
+    root = f"{scratch_dir(spark)}/keyed-{uuid.uuid4().hex}"
+    rows = [(p, 1 if p <= 6 or p > 40 else None if p % 2 else 2) for p in range(1, 47)]
+    for part in (rows[:23], rows[23:]):
+        spark.createDataFrame(part, "pos long, item long").coalesce(1).write.mode("append").parquet(f"{root}-in")
+    stream = spark.readStream.schema("pos long, item long").option("maxFilesPerTrigger", 1).parquet(f"{root}-in")
+    changed = keyed.counters(stream, 2, 20).writeStream.outputMode("update").foreachBatch(lambda b, _: b.write.mode("append").parquet(f"{root}-out"))
+    changed.option("checkpointLocation", f"{root}-checkpoint").trigger(availableNow=True).start().awaitTermination()
+    got = {r["item"]: r["est"] for r in keyed.estimates(spark.read.parquet(f"{root}-out"), 2, 20, 46).collect()}
+    assert got.keys() == {1, 2, None}
+    assert got[1] == 4 and all(3 <= got[x] <= 7 for x in (2, None))
