@@ -18,8 +18,9 @@ beam; a query is done when its beam has no unexpanded entry.  Reverse lists are
 entries.  Every beam entry that the error of the codes leaves possible is ranked by the originals; queries whose
 beams are too short, or may have dropped such an entry, are answered by an exact scan in blocks.
 
-A long vector may be in nearly every list.  Nodes that more than a thousandth of all nodes list are hubs, of
-which there are at most a thousand times ``degree``; their rows are dealt over several parts in every exchange.
+A long vector may be in nearly every list.  Nodes that more than a thousandth of all nodes (and ``_HUB``) list are
+hubs, of which there are at most a thousand times ``degree``; their rows are dealt over parts in every exchange.
+Queries that expand one node at once are cut into groups of bounded size.
 
 Defined cases: vectors that are null, all zero, or hold null or non-finite components take no part, neither
 as queries nor as candidates; a shorter vector counts as having zeros beyond its end; with fewer candidates than
@@ -41,10 +42,10 @@ from ..plans.skew import heavy_keys, join_heavy
 from ..session import materialize
 from .arrow import whole_groups
 
-DEGREE, ROUNDS, BEAM, EXPAND = 32, 5, 400, 80
+DEGREE, ROUNDS, BEAM, EXPAND = 32, 5, 400, 200
 _BLOCK, _PROJECTIONS, _JOIN = 512, 3, 20
-#: Most queries that meet one list at once; parts of a hub's candidates.
-_ASKS, _PARTS = 1024, 32
+#: Least rows of a hub, parts of its candidates, and most queries that meet one list at once.
+_HUB, _PARTS, _ASKS = 100_000, 32, 1024
 
 
 def usable(df: DataFrame, vector: str) -> DataFrame:
@@ -200,7 +201,9 @@ def _merge(edges: DataFrame, degree: int, hubs: DataFrame | None = None) -> Data
 
 def _hubs(graph: DataFrame, n: int, degree: int) -> DataFrame | None:
     """``(w, parts)`` of the nodes that more than a thousandth of all nodes list, written; None where there are none."""
-    hubs, _ = materialize(heavy_keys(graph, "w", n), "hubs")
+    if n <= _HUB:
+        return None
+    hubs, _ = materialize(heavy_keys(graph, "w", n, _HUB), "hubs")
     return hubs if hubs.limit(1).count() else None
 
 
@@ -304,6 +307,8 @@ def search(queries: DataFrame, graph: DataFrame, codes: DataFrame, n: int, degre
     asking = queries.join(codes.withColumnRenamed("node", "q"), "q").select("q", F.col("code").alias("qcode"), F.col("scale").alias("qscale"))
     start = asking.select("q", F.col("q").alias("w"), F.lit(float("inf")).alias("s"), F.lit(2).alias("state"))
     beams, path = materialize(start, "beams")
+    # No more than 100,000 nodes can be asked more often than this in one round.
+    most = max(_ASKS, expand * beams.count() // 100_000)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -323,20 +328,11 @@ def search(queries: DataFrame, graph: DataFrame, codes: DataFrame, n: int, degre
     while True:
         least = beams.groupBy("q").agg(F.when(F.count(F.lit(1)) >= beam, F.min("s")).otherwise(F.lit(float("-inf"))).alias("least"))
         front = beams.where("state = 2").select("q", F.col("w").alias("v"))
-        # Many queries may expand one node: its asks are cut into parts, and the lists of the most asked are broadcast.
-        crowds, _ = materialize(front.groupBy("v").agg(F.count(F.lit(1)).alias("asked")).where(F.col("asked") > _ASKS), "crowds")
-        parts = F.ceil(F.coalesce("asked", F.lit(1)) / _ASKS)
-        front = front.join(crowds, "v", "left").select("q", "v", F.pmod(F.xxhash64("q"), parts).alias("part"))
+        crowds = front.groupBy("v").agg(F.count(F.lit(1)).alias("asked")).where(F.col("asked") > most)
+        part = F.pmod(F.xxhash64("q"), F.ceil(F.coalesce("asked", F.lit(1)) / most))
+        front = front.join(F.broadcast(crowds), "v", "left").select("q", "v", part.alias("part"))
         asks = front.join(least, "q").join(asking, "q").groupBy("v", "part").agg(F.collect_list(F.struct("q", "qcode", "qscale", "least")).alias("asks"))
-        sizes = crowds.agg(F.sum("asked"), F.max("asked")).first()
-        most = max(_ASKS, (sizes[0] or 0) // 1000)
-        if sizes[1] and sizes[1] > most:
-            crowded = crowds.where(F.col("asked") > most).select("v")
-            own = F.broadcast(lists.join(F.broadcast(crowded), "v"))
-            met = asks.join(F.broadcast(crowded), "v", "left_anti").join(lists, "v").unionByName(asks.join(own, "v"))
-        else:
-            met = asks.join(lists, "v")
-        found = met.select("list", "asks").mapInArrow(run, _BEAM)
+        found = asks.join(lists, "v").select("list", "asks").mapInArrow(run, _BEAM)
         beams, path = materialize(_merge_beams(beams.unionByName(found), beam, expand), "beams", [path])
         if not beams.where("state = 2").limit(1).count():
             break

@@ -5,7 +5,6 @@ import pytest
 from pyspark.sql import functions as F
 
 from freqstream.llm import nn_descent
-from freqstream.plans import skew
 
 
 def recall(spark, x, step, top=20):
@@ -28,7 +27,7 @@ def test_recall_at_every_size_of_vectors(spark, size):
 
 def test_vectors_of_uneven_norms_make_hubs(spark, monkeypatch):
     """Few long vectors are in nearly every list: their rows are dealt over parts."""
-    monkeypatch.setattr(nn_descent, "heavy_keys", lambda df, key, total: skew.heavy_keys(df, key, total, least=100))
+    monkeypatch.setattr(nn_descent, "_HUB", 100)
     monkeypatch.setattr(nn_descent, "_ASKS", 16)
     rng = np.random.default_rng(8)
     x = rng.standard_normal((1500, 16)) * np.exp(2 * rng.standard_normal(1500))[:, None]
