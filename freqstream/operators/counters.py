@@ -131,16 +131,16 @@ def sampled_ones(state: DataFrame, ranked: DataFrame, keys: list[str], stream: l
         own = state.groupBy(*stream).agg(F.collect_list(level).alias("_levels"))
         met = ranked.alias("r").join(F.broadcast(own).alias("s"), [F.col(f"r.{c}").eqNullSafe(F.col(f"s.{c}")) for c in stream]).select("r.*", "s._levels")
     else:
-        rows = state.select(*inner, "gamma", "carry").collect()
+        rows = state.select(*inner, "gamma", "carry", "cap").collect()  # the levels of one ladder
         kinds = {c: state.schema[c].dataType for c in [*inner, "gamma", "carry"]}
         met = ranked.withColumn("_levels", F.array(*[F.struct(*[F.lit(r[c]).cast(k).alias(c) for c, k in kinds.items()]) for r in rows]))
     kept = met.select(*stream, "pos", F.explode(F.filter("_levels", lambda x: hit(x["carry"], x["gamma"]))).alias("x"))
     fresh = kept.select(*stream, "pos", "x.*").select(*keys, "pos", snapshots.block_of(F.col("pos"), F.col("gamma")).alias("block"))
-    caps = state.agg(F.max("cap"), F.count_if(F.col("cap").isNull())).first()
-    if caps[0] is None or caps[1]:
+    caps = [r["cap"] for r in (state.select("cap").distinct().collect() if stream else rows)]
+    if not caps or None in caps:
         return fresh.select(*keys, "block")
     newest = Window.partitionBy(*keys).orderBy(F.desc("pos"))
-    return fresh.withColumn("_r", F.row_number().over(newest)).where(F.col("_r") <= caps[0] + 1).select(*keys, "block")
+    return fresh.withColumn("_r", F.row_number().over(newest)).where(F.col("_r") <= max(caps) + 1).select(*keys, "block")
 
 
 def advance(state: DataFrame, ranked: DataFrame, counts: DataFrame, keys: list[str], stream: list[str], mu: int) -> DataFrame:
