@@ -101,3 +101,12 @@ def test_keyed_state_counts_nulls_and_starts_anew(spark):
     got = {r["item"]: r["est"] for r in keyed.estimates(spark.read.parquet(f"{root}-out"), 2, 20, 46).collect()}
     assert got.keys() == {1, 2, None}
     assert got[1] == 4 and all(3 <= got[x] <= 7 for x in (2, None))
+
+
+def test_counted_source_releases_the_whole_table(spark, tmp_path):
+    """103 events with gaps between their ids, over four minibatches that do not divide them; an event and a user without id."""
+    ids = [(3 * i, i * i if i else None) for i in range(102)] + [(None, 5)]
+    spark.createDataFrame(ids, "event_id long, user_id long").write.parquet(f"{tmp_path}/events.parquet")
+    got = {r["item"]: r["est"] for r in workloads.queries()["op_stream_rate"](spark, str(tmp_path)).collect()}
+    items = [None if u is None else u % 7 for _, u in ids]
+    assert got == {x: items.count(x) for x in set(items)}
