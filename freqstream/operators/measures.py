@@ -16,7 +16,17 @@ from . import segments
 
 def depth(df: DataFrame) -> dict[str, int]:
     """Dependent steps of a plan: exchanges and broadcasts."""
-    plan = df._jdf.queryExecution().executedPlan().toString()
+    return _steps(df._jdf.queryExecution().executedPlan().toString())
+
+
+def depth_of_run(df: DataFrame) -> dict[str, int]:
+    """The same of the plan that ran (one that is used twice runs once), and the rows, which the tasks count."""
+    ran = df._jdf.queryExecution()
+    rows = ran.toRdd().count()
+    return _steps(ran.executedPlan().toString().split("== Initial Plan ==")[0]) | {"rows": rows}
+
+
+def _steps(plan: str) -> dict[str, int]:
     return {"exchanges": len(re.findall(r"(?<!Broadcast)Exchange (?:hash|range|Single|Round|REPARTITION)", plan)), "broadcasts": len(re.findall("BroadcastExchange", plan))}
 
 
